@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
-from coupled_spark.llm import byte_bpe, exact_dedup, packing, preference, warc
+from coupled_spark.llm import byte_bpe, exact_dedup, language, packing, preference, quality, toxicity, warc
 
 QUERIES = {
     "op1_preference_format": preference.op1_preference_format,
+    "op2_quality_rules": quality.op2_quality_rules,
+    "op3_language_id": language.op3_language_id,
+    "op4_toxicity": toxicity.op4_toxicity,
     "op5_byte_bpe": byte_bpe.op5_byte_bpe,
     "op7_pack_power_of_two": packing.op7_pack_power_of_two,
     "op9_warc_chunks": warc.op9_warc_chunks,
