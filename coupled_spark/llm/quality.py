@@ -107,7 +107,7 @@ RULES = {
     "bare_words": ("10 * n_bare_words > 2 * n_words", "false"),
     "shouting": ("10 * n_exclaimed > 2 * n_words", "false"),
     "stutter": ("10 * n_stuttered > 3 * n_words", "false"),
-    "prose": ("false", "n_words >= 20 and 10 * n_stuttered <= n_words and 100 * n_symbols <= n_words and 10 * n_capitals <= n_letters and 10 * n_letters >= 8 * word_chars"),
+    "prose": ("false", "n_words >= 20 and 10 * n_stuttered <= n_words and 20 * n_symbols <= n_words and 10 * n_capitals <= n_letters and 10 * n_letters >= 8 * word_chars"),
 }
 
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from coupled_spark.llm import byte_bpe, exact_dedup, language, packing, preference, quality, toxicity, warc
+from coupled_spark.llm import byte_bpe, exact_dedup, jaccard, language, packing, preference, quality, toxicity, warc
 
 QUERIES = {
     "op1_preference_format": preference.op1_preference_format,
@@ -11,6 +11,7 @@ QUERIES = {
     "op4_toxicity": toxicity.op4_toxicity,
     "op5_byte_bpe": byte_bpe.op5_byte_bpe,
     "op7_pack_power_of_two": packing.op7_pack_power_of_two,
+    "op8_jaccard_join": jaccard.op8_jaccard_join,
     "op9_warc_chunks": warc.op9_warc_chunks,
     "op10_exact_dedup": exact_dedup.op10_exact_dedup,
 }
