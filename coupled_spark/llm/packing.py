@@ -16,6 +16,7 @@ their own. An empty table gives no pieces. Other columns are not read.
 
 from __future__ import annotations
 
+import os
 import re
 import zlib
 
@@ -43,7 +44,9 @@ class ChunkEncoder:
     that no token and no merge ever spans a blank, a tab or a line end.
     """
 
-    def __init__(self, tokenizer_file: str, remember: int = 400_000):
+    def __init__(self, tokenizer_file: str, remember: int = 600_000):
+        # a task has one core: the library's own threads would only wait for each other
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(tokenizer_file)
@@ -58,7 +61,7 @@ class ChunkEncoder:
         new = list({c for chunks in chunked for c in chunks if c not in known})
         fresh = {}
         for lo in range(0, len(new), 4096):
-            for chunk, e in zip(new[lo : lo + 4096], self.tokenizer.encode_batch(new[lo : lo + 4096], add_special_tokens=False), strict=True):
+            for chunk, e in zip(new[lo : lo + 4096], self.tokenizer.encode_batch_fast(new[lo : lo + 4096], add_special_tokens=False), strict=True):
                 fresh[chunk] = np.asarray(e.ids, dtype="<u4").tobytes()
         room = self.remember - len(known)
         if len(fresh) <= room:
