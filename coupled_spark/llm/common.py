@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import math
 import uuid
 from collections.abc import Callable, Iterable, Iterator
 
@@ -85,3 +86,36 @@ def texts(batch: pa.RecordBatch, column: str) -> list[str]:
 def utf8(column: Column) -> Column:
     """The bytes of a text, null as no bytes."""
     return F.coalesce(column.cast("binary"), F.lit(b""))
+
+
+def _id_filter(rows: DataFrame, ids: DataFrame, id_col: str, max_filter_bits: int) -> DataFrame | None:
+    """``rows`` with ``__maybe``: false only where the identifier is surely not among ``ids``.
+
+    The filter is a bitmap of 16 bits an identifier, joined as one broadcast of
+    ``max_filter_bits`` / 8 bytes at most; None where it would be larger.
+    """
+    bits = max(32768, 1 << math.ceil(math.log2(max(1, 16 * ids.count()))))
+    if bits > max_filter_bits:
+        return None
+    cell = F.pmod(F.xxhash64(id_col), F.lit(bits)) + 1
+    bitmaps = ids.select(cell.alias("c")).groupBy(F.expr("bitmap_bucket_number(c)").alias("__bucket")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(c))").alias("__bitmap"))
+    octet = F.conv(F.hex(F.expr("substring(__bitmap, cast(bitmap_bit_position(__cell) div 8 + 1 as int), 1)")), 16, 10).cast("int")
+    bit = F.expr("shiftleft(1, cast(bitmap_bit_position(__cell) % 8 as int))")
+    placed = rows.withColumn("__cell", cell).withColumn("__at", F.expr("bitmap_bucket_number(__cell)"))
+    tested = placed.join(F.broadcast(bitmaps), F.col("__at") == F.col("__bucket"), "left")
+    return tested.select(*rows.columns, F.coalesce(octet.bitwiseAND(bit) != 0, F.lit(False)).alias("__maybe"))
+
+
+def only_ids(rows: DataFrame, ids: DataFrame, id_col: str = "id", max_filter_bits: int = 1 << 27) -> DataFrame:
+    """Rows that may be among ``ids``: a superset by a bounded bitmap or, beyond it, an exact join."""
+    tested = _id_filter(rows, ids, id_col, max_filter_bits)
+    return rows.join(ids, id_col, "left_semi") if tested is None else tested.filter("__maybe").drop("__maybe")
+
+
+def without_ids(rows: DataFrame, ids: DataFrame, id_col: str = "doc_id", max_filter_bits: int = 1 << 27) -> DataFrame:
+    """Rows that are not among ``ids``, exactly; rows that are surely not stay where they are."""
+    tested = _id_filter(rows, ids, id_col, max_filter_bits)
+    if tested is None:
+        return rows.join(ids, id_col, "left_anti")
+    checked = tested.filter("__maybe").drop("__maybe").join(ids, id_col, "left_anti")
+    return tested.filter("not __maybe").drop("__maybe").unionByName(checked.select(*rows.columns))

@@ -29,7 +29,6 @@ tables give no rows; other columns are not read.
 
 from __future__ import annotations
 
-import math
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -37,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coupled_spark.llm.common import map_arrow, materialise, table, utf8
+from coupled_spark.llm.common import map_arrow, materialise, only_ids, table, utf8
 from coupled_spark.llm.components import connected_components
 from coupled_spark.llm.shingles import set_digest, shingle_sets
 
@@ -108,20 +107,6 @@ def full_sets(docs: DataFrame, shingle: int) -> DataFrame:
     return map_arrow(docs, make, "id long, shingles binary")
 
 
-def only_ids(docs: DataFrame, ids: DataFrame, max_filter_bits: int = 1 << 27) -> DataFrame:
-    """Rows of ``docs`` that may be among ``ids``, by a bitmap of bounded size; beyond it, by an exact join."""
-    n = ids.count()
-    bits = max(32768, 1 << math.ceil(math.log2(max(1, 16 * n))))
-    if bits > max_filter_bits:
-        return docs.join(ids, "id", "left_semi")
-    cell = F.pmod(F.xxhash64("id"), F.lit(bits)) + 1
-    bitmaps = ids.select(cell.alias("cell")).groupBy(F.expr("bitmap_bucket_number(cell)").alias("bucket")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(cell))").alias("bitmap"))
-    octet = F.conv(F.hex(F.expr("substring(bitmap, cast(bitmap_bit_position(cell) div 8 + 1 as int), 1)")), 16, 10).cast("int")
-    bit = F.expr("shiftleft(1, cast(bitmap_bit_position(cell) % 8 as int))")
-    placed = docs.withColumn("cell", cell).withColumn("at", F.expr("bitmap_bucket_number(cell)"))
-    return placed.join(F.broadcast(bitmaps), F.col("at") == F.col("bucket")).filter(octet.bitwiseAND(bit) != 0).select(*docs.columns)
-
-
 class Region:
     """The exact join of one region's members, by pivots and triangle-inequality windows."""
 

@@ -39,8 +39,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coupled_spark.llm.common import map_arrow, materialise, table, utf8
-from coupled_spark.llm.jaccard import only_ids
+from coupled_spark.llm.common import map_arrow, materialise, only_ids, table, utf8
 from coupled_spark.llm.shingles import mix
 
 _rng = np.random.default_rng(20240202)
