@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
-
 from pyspark.sql import DataFrame, SparkSession
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
-ORACLES: dict[str, str] = {}
+from coupled_spark.queries import tensor
+
+QUERIES = {**tensor.QUERIES}
+ORACLES = {**tensor.ORACLES}
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raise NotImplementedError
+    """One coupled update of the customer factor by sparse-first order and reuse."""
+    return tensor.q31(spark, sf_dir)
