@@ -11,15 +11,17 @@ apart than the radius and never meet. The order is exact whatever is thought
 frequent; a hash-sampled sixteenth of the documents tells, and at most
 ``max_frequent`` shingles are listed (a bound on what is sent to tasks).
 
-Regions. A set first visits the region of its smallest pivot alone. Within a
-region distances to the pivot are computed once; members within the radius hang
-on it. A further pivot is drawn from those left over and meets only members
-inside its triangle-inequality window, |d(x,p) - d(y,p)| <= radius, of a fitting
-size and not yet in its component. A region of more than ``max_region`` members
-is split before: pivots drawn by hash make Voronoi regions, a set goes to the
-nearest and, at a boundary, to each whose distance exceeds the nearest by at most
-twice the radius; that repeats on what is still too large. Last, the other
-regions of a set are visited where they still hold more than one component.
+Regions. Within a pivot's region, parity signatures of about a bit a shingle prove
+most members further apart than the radius; what they leave connected makes the
+regions whose whole sets are joined. There, distances to a pivot are computed once;
+members within the radius hang on it. A further pivot is drawn from those left over
+and meets only members inside its triangle-inequality window, |d(x,p) - d(y,p)| <=
+radius, of a fitting size and not yet in its component. A region of more than
+``max_region`` members is split before: pivots drawn by hash make Voronoi cells, a
+set goes to the nearest and, at a boundary, to each whose distance exceeds the
+nearest by at most twice the radius. Where boundaries would copy too much, the
+region is dense: its blocks are joined one by one around shared pivots, and what
+stays outside its largest component then meets every block.
 
 Defined cases: null and empty texts, or texts of blanks, have the empty set and
 are their own component. A text of fewer words than a shingle has one shingle.
@@ -53,6 +55,65 @@ def in_order(s: np.ndarray, frequent: np.ndarray) -> np.ndarray:
     return np.concatenate([s[~often], s[often]])
 
 
+def signature(s: np.ndarray) -> bytes:
+    """Parity of the set's members in each of about |s| cells, as bits.
+
+    Two signatures of equal width differ in no more bits than their sets do in
+    members; a signature is narrowed by folding its halves together.
+    """
+    cells = 1 << max(6, (max(1, len(s)) - 1).bit_length())
+    odd = np.bincount((s & np.uint64(cells - 1)).astype(np.int64), minlength=cells) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").tobytes()
+
+
+def _fold(words: np.ndarray) -> np.ndarray:
+    half = words.shape[-1] // 2
+    return words[..., :half] ^ words[..., half:]
+
+
+def maybe_linked(ids: list[int], n: list[int], sigs: list[bytes], percent: int) -> list[tuple[int, int]]:
+    """Pairs that connect what signatures do not prove to be further apart than the radius.
+
+    A search spreads from each member not reached yet over all that may link; of
+    sets close in size the signatures are as wide, or one twice as wide as the other.
+    """
+    size = np.array(n)
+    width = np.array([len(x) // 8 for x in sigs])
+    place = np.zeros(len(ids), dtype=np.int64)
+    rows: dict[int, np.ndarray] = {}
+    who: dict[int, np.ndarray] = {}
+    for w in np.unique(width):
+        who[w] = np.flatnonzero(width == w)
+        rows[w] = np.frombuffer(b"".join(sigs[i] for i in who[w]), dtype=np.uint64).reshape(-1, w)
+        place[who[w]] = np.arange(len(who[w]))
+    folded = {w: _fold(r) for w, r in rows.items() if w > 1}
+    waiting = {w: np.ones(len(who[w]), dtype=bool) for w in rows}
+    out = []
+    for first in sorted(range(len(ids)), key=lambda i: ids[i]):
+        if not waiting[width[first]][place[first]]:
+            continue
+        waiting[width[first]][place[first]] = False
+        todo = [first]
+        while todo:
+            v = todo.pop()
+            w = width[v]
+            mine = rows[w][place[v]]
+            for other, against, own in ((w, rows, mine), (2 * w, folded, mine), (w // 2, rows, folded[w][place[v]] if w > 1 else mine)):
+                if other not in rows or other < 1 or other == w and against is folded:
+                    continue
+                left = np.flatnonzero(waiting[other])
+                if not len(left):
+                    continue
+                total = size[who[other][left]] + size[v]
+                apart = np.bitwise_count(against[other][left] ^ own).sum(axis=1)
+                near = left[(100 + percent) * apart.astype(np.int64) <= (100 - percent) * total]
+                waiting[other][near] = False
+                for i in who[other][near]:
+                    out.append((ids[first], ids[i]))
+                    todo.append(int(i))
+    return out
+
+
 def _slices(batch: pa.RecordBatch, rows: int = 256) -> Iterator[tuple[pa.Array, list[bytes]]]:
     for lo in range(0, batch.num_rows, rows):
         part = batch.slice(lo, rows)
@@ -77,7 +138,7 @@ def frequent_shingles(docs: DataFrame, shingle: int, max_frequent: int, sample:
 
 
 def show_sets(docs: DataFrame, shingle: int, percent: int, frequent: np.ndarray) -> DataFrame:
-    """``id, n, a, b, tokens``: size, digest and shown shingles of every document."""
+    """``id, n, a, b, tokens, sig``: size, digest, shown shingles and parity signature of every document."""
 
     def make():
         def step(batch):
@@ -87,11 +148,11 @@ def show_sets(docs: DataFrame, shingle: int, percent: int, frequent: np.ndarray)
                 first = [in_order(s, frequent)[: shown(len(s), percent)] for s in sets]
                 offsets = np.cumsum([0] + [len(f) for f in first])
                 tokens = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(np.concatenate(first).view(np.int64)))
-                yield pa.RecordBatch.from_arrays([ids, pa.array([len(s) for s in sets], pa.int64()), pa.array([d[0] for d in digests], pa.int64()), pa.array([d[1] for d in digests], pa.int64()), tokens], names=["id", "n", "a", "b", "tokens"])
+                yield pa.RecordBatch.from_arrays([ids, pa.array([len(s) for s in sets], pa.int64()), pa.array([d[0] for d in digests], pa.int64()), pa.array([d[1] for d in digests], pa.int64()), tokens, pa.array([signature(s) for s in sets], pa.binary())], names=["id", "n", "a", "b", "tokens", "sig"])
 
         return step
 
-    return map_arrow(docs, make, "id long, n long, a long, b long, tokens array<long>")
+    return map_arrow(docs, make, "id long, n long, a long, b long, tokens array<long>, sig binary")
 
 
 def full_sets(docs: DataFrame, shingle: int) -> DataFrame:
@@ -192,70 +253,106 @@ def _distance(a: np.ndarray, b: np.ndarray) -> float:
     return 1 - both / (len(a) + len(b) - both)
 
 
-def split_large(regions: DataFrame, sets: DataFrame, percent: int, max_region: int, rounds: int = 4) -> DataFrame:
-    """Voronoi regions within every region of more than ``max_region`` members.
+def _sizes(regions: DataFrame, max_region: int) -> DataFrame:
+    return regions.groupBy("region").agg(F.count("*").alias("members")).filter(F.col("members") > max_region)
+
 
-    ``regions`` has ``region, id, label``; so has the result. A region's members
-    are dealt over salted tasks, each of which sees the region's few pivots.
+def split_voronoi(regions: DataFrame, sets: DataFrame, percent: int, max_region: int, pivots: int = 16) -> DataFrame:
+    """Voronoi cells ``region, parent, id`` of large regions (``region, id, members``).
+
+    Pivots are drawn by hash. Members are dealt over salted tasks that each see the
+    region's few pivots; a member goes to its nearest pivot's cell and, at a
+    boundary, to all others within twice the radius of the nearest.
     """
     radius = 1 - percent / 100
-    whole = regions
-    for step in range(rounds):
-        sizes = whole.groupBy("region").agg(F.count("*").alias("members")).filter(F.col("members") > max_region)
-        sizes = materialise(sizes, "sizes")
-        if not sizes.head(1):
-            break
-        large = whole.join(F.broadcast(sizes) if sizes.count() < 100_000 else sizes, "region")
-        rest = whole.join(sizes.select("region"), "region", "left_anti")
-        # about 16 pivots a region by hash, and as many salts as keep a task's share under the limit
-        large = large.withColumn("salts", F.ceil(F.col("members") / max_region)).withColumn("draw", F.pmod(F.xxhash64("id", F.lit(step)), F.greatest(F.lit(1), F.floor(F.col("members") / 16).cast("long"))) == 0)
-        held = large.join(sets, "id").select("region", "id", "label", "shingles", "salts", "draw")
-        pivots = held.filter("draw").select("region", F.col("id"), "label", "shingles", F.explode(F.sequence(F.lit(0).cast("long"), F.col("salts") - 1)).alias("salt"), F.lit(True).alias("pivot"))
-        members = held.select("region", "id", "label", "shingles", F.pmod(F.xxhash64("id"), F.col("salts")).alias("salt"), F.lit(False).alias("pivot"))
-        keyed = pivots.unionByName(members).select(F.xxhash64("region", "salt").alias("task"), "region", "id", "label", "shingles", "pivot")
-
-        def work(_, rows, step=step):
-            by_region: dict[int, list[tuple]] = {}
-            for row in rows:
-                by_region.setdefault(row[0], []).append(row)
-            out = []
-            for region, mine in by_region.items():
-                centres = sorted((r[1], np.frombuffer(r[3], dtype=np.uint64)) for r in mine if r[4])
-                for _, rid, label, packed, is_pivot in mine:
-                    if is_pivot:
-                        continue
-                    s = np.frombuffer(packed, dtype=np.uint64)
-                    d = [_distance(s, c) for _, c in centres]
-                    nearest = min(d, default=1.0)
-                    for (pid, _), x in zip(centres, d, strict=True):
-                        # a boundary document is copied to every region that may hold a neighbour of it
-                        if x < 1 and x <= nearest + 2 * radius + 1e-9:
-                            out.append((_mixed(region, pid, step), rid, label))
-                    # neighbours of a document far from all pivots may be far from them, too
-                    if nearest >= 1 - 2 * radius - 1e-9:
-                        out.append((_mixed(region, -1, step), rid, label))
-            return out
-
-        parts = stream_groups(keyed, "task", work, "region long, id long, label long", ["region", "id", "label"])
-        whole = materialise(rest.unionByName(parts), "regions")
-    return whole
-
-
-def _mixed(region: int, pivot: int, step: int) -> int:
+    drawn = F.pmod(F.xxhash64("id", F.lit(1)), F.greatest(F.lit(1), F.floor(F.col("members") / pivots).cast("long"))) == 0
+    held = regions.withColumn("salts", F.ceil(F.col("members") / max_region)).withColumn("draw", drawn).join(sets, "id")
+    centres = held.filter("draw").select("region", "id", "shingles", F.explode(F.sequence(F.lit(0).cast("long"), F.col("salts") - 1)).alias("salt"), F.lit(True).alias("pivot"))
+    members = held.select("region", "id", "shingles", F.pmod(F.xxhash64("id"), F.col("salts")).alias("salt"), F.lit(False).alias("pivot"))
+    keyed = centres.unionByName(members).select(F.xxhash64("region", "salt").alias("task"), "region", "id", "shingles", "pivot")
+
+    def work(_, rows):
+        by_region: dict[int, list[tuple]] = {}
+        for row in rows:
+            by_region.setdefault(row[0], []).append(row)
+        out = []
+        for region, mine in by_region.items():
+            near = sorted((r[1], np.frombuffer(r[2], dtype=np.uint64)) for r in mine if r[3])
+            for _, rid, packed, is_pivot in mine:
+                if is_pivot:
+                    continue
+                s = np.frombuffer(packed, dtype=np.uint64)
+                d = [_distance(s, c) for _, c in near]
+                nearest = min(d, default=1.0)
+                out += [(_cell_id(region, pid), region, rid) for (pid, _), x in zip(near, d, strict=True) if x < 1 and x <= nearest + 2 * radius + 1e-9]
+                # the neighbours of a document far from all pivots may be far from them, too
+                if nearest >= 1 - 2 * radius - 1e-9:
+                    out.append((_cell_id(region, -1), region, rid))
+        return out
+
+    return stream_groups(keyed, "task", work, "region long, parent long, id long", ["region", "parent", "id"])
+
+
+def _cell_id(region: int, pivot: int) -> int:
     import xxhash
 
-    return xxhash.xxh64_intdigest(f"{region}/{pivot}/{step}") - (1 << 63)
+    return xxhash.xxh64_intdigest(f"{region}/{pivot}") - (1 << 63)
 
 
-def join_regions(regions: DataFrame, sets: DataFrame, percent: int, max_region: int) -> DataFrame:
-    """Links ``x, y`` that join components within the regions (``region, id, label``)."""
-    regions = split_large(regions, sets, percent, max_region)
+def _links_of(rows: list[tuple], percent: int) -> list[tuple[int, int]]:
+    seen = {r[0]: r for r in rows}  # a pivot may also be a member of a task
+    rows = list(seen.values())
+    return Region([r[0] for r in rows], [np.frombuffer(r[2], dtype=np.uint64) for r in rows], [r[1] for r in rows], percent).links()
 
-    def work(_, rows):
-        return Region([r[0] for r in rows], [np.frombuffer(r[2], dtype=np.uint64) for r in rows], [r[1] for r in rows], percent).links()
 
-    held = regions.join(sets, "id").select("region", "id", "label", "shingles")
-    return stream_groups(held, "region", work, "x long, y long", ["x", "y"])
+def block_links(regions: DataFrame, sets: DataFrame, percent: int, max_region: int, pivots: int = 16) -> DataFrame:
+    """Links of regions (``region, id, members``) too dense for cells: by blocks, exactly.
+
+    Blocks of a region share its pivots and are joined one by one. Members of the
+    region's largest component need not meet each other again; the few others then
+    meet every block.
+    """
+    half = max(1, max_region // 2)
+    placed = regions.withColumn("blocks", F.ceil(F.col("members") / half)).withColumn("block", F.pmod(F.xxhash64("id", F.lit(2)), F.col("blocks")))
+    drawn = F.pmod(F.xxhash64("id", F.lit(1)), F.greatest(F.lit(1), F.floor(F.col("members") / pivots).cast("long"))) == 0
+    shared = placed.filter(drawn).withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)))
+    keyed = placed.unionByName(shared).select(F.xxhash64("region", "block").alias("task"), "id", F.col("id").alias("label")).distinct()
+    first = materialise(stream_groups(keyed.join(sets, "id").select("task", "id", "label", "shingles"), "task", lambda _, rows: _links_of(rows, percent), "x long, y long", ["x", "y"]), "blocks")
+
+    found = connected_components(first, "x", "y")
+    labelled = placed.join(found, placed["id"] == found["node"], "left").withColumn("label", F.coalesce("component", "id"))
+    main = labelled.groupBy("region", "label").agg(F.count("*").alias("n")).groupBy("region").agg(F.max_by("label", F.struct("n", "label")).alias("main"))
+    labelled = materialise(labelled.join(main, "region").select("region", "id", "block", "blocks", "label", (F.col("label") != F.col("main")).alias("loose")), "labelled")
+    loose = labelled.filter("loose")
+    counts = loose.groupBy("region").agg(F.ceil(F.count("*") / half).alias("parts"))
+    loose = loose.join(counts, "region").withColumn("part", F.pmod(F.xxhash64("id", F.lit(3)), F.col("parts")))
+    every_block = loose.withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)))
+    every_part = labelled.join(counts, "region").withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)))
+    meet = every_block.select("region", "block", "part", "id", "label").unionByName(every_part.select("region", "block", "part", "id", "label")).distinct()
+    keyed = meet.select(F.xxhash64("region", "block", "part").alias("task"), "id", "label")
+    second = stream_groups(keyed.join(sets, "id").select("task", "id", "label", "shingles"), "task", lambda _, rows: _links_of(rows, percent), "x long, y long", ["x", "y"])
+    return first.unionByName(second)
+
+
+def join_regions(regions: DataFrame, sets: DataFrame, percent: int, max_region: int) -> DataFrame:
+    """Links ``x, y`` that join components within the regions (``region, id``)."""
+
+    def plain(some: DataFrame) -> DataFrame:
+        rows = some.select("region", "id", F.col("id").alias("label")).join(sets, "id").select("region", "id", "label", "shingles")
+        return stream_groups(rows, "region", lambda _, rows: _links_of(rows, percent), "x long, y long", ["x", "y"])
+
+    sizes = materialise(_sizes(regions, max_region), "sizes")
+    if not sizes.head(1):
+        return plain(regions)
+    small = regions.join(sizes, "region", "left_anti")
+    large = materialise(regions.join(sizes, "region"), "large")
+    cells = materialise(split_voronoi(large, sets, percent, max_region), "cells")
+    # cells help where boundaries copy little; a dense region, all of it near all pivots, is left whole
+    sums = cells.groupBy("parent", "region").agg(F.count("*").alias("n")).groupBy("parent").agg(F.sum("n").alias("copies"), F.max("n").alias("most"))
+    fine = sizes.join(sums, sizes["region"] == sums["parent"]).filter((F.col("copies") <= 2 * F.col("members")) & (F.col("most") <= max_region)).select("parent")
+    split = cells.join(fine, "parent").select("region", "id")
+    dense = large.join(fine, large["region"] == fine["parent"], "left_anti")
+    return plain(small.select("region", "id").unionByName(split)).unionByName(block_links(dense, sets, percent, max_region))
 
 
 def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", *, shingle: int = 5, percent: int = 80, max_frequent: int = 200_000, max_region: int = 5_000) -> DataFrame:
@@ -263,24 +360,21 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     source = docs.select(F.col(id_col).cast("long").alias("id"), utf8(F.col(text_col)).alias("data"))
     frequent = frequent_shingles(source, shingle, max_frequent)
     seen = materialise(show_sets(source, shingle, percent, frequent), "shown")
-    members = seen.filter("n > 0").groupBy("a", "b", "n").agg(F.min("id").alias("id"), F.min_by("tokens", "id").alias("tokens"))
-    members = materialise(members, "members")
+    members = seen.filter("n > 0").groupBy("a", "b", "n").agg(F.min("id").alias("id"), F.min_by(F.struct("tokens", "sig"), "id").alias("kept"))
+    members = materialise(members.select("a", "b", "n", "id", "kept.tokens", "kept.sig"), "members")
 
+    # regions of the pivots, thinned by signatures to what may link at all
     tokens = members.select("id", F.explode("tokens").alias("token"))
     shared = tokens.groupBy("token").agg(F.min("id").alias("pivot"), F.count("*").alias("n")).filter("n > 1").select("token", "pivot")
     visits = materialise(tokens.join(shared, "token").select("pivot", "id").distinct(), "visits")
-    sets = materialise(full_sets(only_ids(source, visits.select("id").distinct()), shingle), "sets").dropDuplicates(["id"])
-
-    home = visits.groupBy("id").agg(F.min("pivot").alias("region"))
-    home = home.unionByName(home.select(F.col("region").alias("id"), "region")).distinct()
-    links = materialise(join_regions(home.select("region", "id", F.col("id").alias("label")), sets, percent, max_region), "links")
-    first = connected_components(links, "x", "y")
-
-    labelled = visits.join(first, visits["id"] == first["node"], "left").select(F.col("pivot").alias("region"), "id", F.coalesce("component", "id").alias("label"))
-    open_regions = labelled.groupBy("region").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count("*").alias("n")).filter("lo <> hi").select("region")
-    again = materialise(labelled.join(open_regions, "region"), "again")
-    more = join_regions(again, sets, percent, max_region)
-    final = connected_components(links.unionByName(more), "x", "y")
+    hot = _sizes(visits.withColumnRenamed("pivot", "region"), max_region).select(F.col("region").alias("pivot"))
+    signed = visits.join(hot, "pivot", "left_anti").join(members.select("id", "n", "sig"), "id").select("pivot", "id", "n", "sig")
+    near = stream_groups(signed, "pivot", lambda _, rows: maybe_linked([r[0] for r in rows], [r[1] for r in rows], [r[2] for r in rows], percent), "x long, y long", ["x", "y"])
+    near = near.unionByName(visits.join(hot, "pivot").select(F.col("pivot").alias("x"), F.col("id").alias("y")))
+    regions = materialise(connected_components(near, "x", "y").select(F.col("component").alias("region"), F.col("node").alias("id")), "regions")
+
+    sets = materialise(full_sets(only_ids(source, regions.select("id")), shingle), "sets").dropDuplicates(["id"])
+    final = connected_components(join_regions(regions, sets, percent, max_region), "x", "y")
 
     by_set = members.select("a", "b", "n", F.col("id").alias("first_id")).join(final, F.col("first_id") == F.col("node"), "left").select("a", "b", "n", F.coalesce("component", "first_id").alias("component_id"))
     out = seen.select(F.col("id").alias("doc_id"), "n", "a", "b").join(by_set, ["a", "b", "n"], "left")
