@@ -4,10 +4,10 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from coupled_spark.queries import tensor
+from coupled_spark.queries import relational, surface, tensor
 
-QUERIES = {**tensor.QUERIES}
-ORACLES = {**tensor.ORACLES}
+QUERIES = {**tensor.QUERIES, **relational.QUERIES, **surface.QUERIES}
+ORACLES = {**tensor.ORACLES, **relational.ORACLES, **surface.ORACLES}
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -39,9 +39,9 @@ def fold(matrix: DataFrame, like: SparseTensor, mode: str) -> SparseTensor:
     """The inverse of ``matricize`` for a tensor of the modes and lengths of ``like``."""
     others = like.others(mode)
     places, kind = _radix(like, others)
-    digit = "cast((col div {place}) % {length} as bigint) AS {mode}"
+    digit = "cast((col % {span}) div {place} as bigint) AS {mode}"  # a digit fits a long, a whole number may not
     literal = (lambda x: f"{x}L") if kind == "long" else (lambda x: f"cast('{x}' as decimal(38,0))")
-    cols = [F.expr(digit.format(place=literal(p), length=literal(like.length(m)), mode=m)) for m, p in zip(others, places, strict=True)]
+    cols = [F.expr(digit.format(place=literal(p), span=literal(p * like.length(m)), mode=m)) for m, p in zip(others, places, strict=True)]
     return like.with_rows(matrix.select(F.col("row").alias(mode), *cols, "val").select(*like.modes, "val"))
 
 

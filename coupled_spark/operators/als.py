@@ -60,7 +60,7 @@ def sweep(problem: CoupledProblem, factors: FactorSet, grams: dict, strategy: st
     # side factors wait for tensor factors only, never for each other
     if coupled := problem.coupled():
         with ThreadPoolExecutor(max_workers=len(coupled)) as pool:
-            list(pool.map(inheritable_thread_target(one), coupled))
+            list(pool.map(inheritable_thread_target(problem.tensor.df.sparkSession)(one), coupled))
     return None if problem.sides.get(problem.tensor.modes[-1]) else product
 
 

@@ -9,10 +9,14 @@ from pyspark.sql import functions as F
 
 from coupled_spark.model import Factor, SideMatrix
 
-#: Entries whose rank in a column is at most this count as present in it.
+#: An entry counts as present in a column by a rank of at most this, and within its first tenth.
 PRESENT_AT = 50
 
 
+def present_rank(factor: Factor, present_at: int = PRESENT_AT) -> int:
+    return max(1, min(present_at, factor.length // 10))
+
+
 def ranked(factor: Factor, k: int, parts: int = 16) -> DataFrame:
     """``r, idx, val, rank`` of the ``k`` largest entries of every column, ties by index.
 
@@ -26,8 +30,8 @@ def ranked(factor: Factor, k: int, parts: int = 16) -> DataFrame:
 
 
 def presence(factor: Factor, present_at: int = PRESENT_AT) -> DataFrame:
-    """``idx, share``: in which share of columns an entry is among the first ``present_at``."""
-    return ranked(factor, present_at).groupBy("idx").agg((F.count("*") / F.lit(float(factor.rank))).alias("share"))
+    """``idx, share``: in which share of columns an entry is among the first ``present_rank``."""
+    return ranked(factor, present_rank(factor, present_at)).groupBy("idx").agg((F.count("*") / F.lit(float(factor.rank))).alias("share"))
 
 
 def top_entries(factor: Factor, k: int, max_presence: float = 0.8, present_at: int = PRESENT_AT) -> DataFrame:

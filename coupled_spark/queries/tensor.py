@@ -382,12 +382,12 @@ def q41(spark, d):
     return discover.top_concepts(fit.factors.tensor, {"customer": names}, k=5)
 
 
-def ranked_sql(slot: int, rank: int, n: str, k: int) -> str:
+def ranked_sql(slot: int, rank: int, n: str, k: int | str) -> str:
     rows = " UNION ALL ".join(f"SELECT {r} AS r, range AS idx, {f_(slot, r, 'range')} AS val FROM range({n})" for r in range(rank))
     return f"long AS ({rows}), rk AS (SELECT *, row_number() OVER (PARTITION BY r ORDER BY val DESC, idx) AS rank FROM long), top AS (SELECT * FROM rk WHERE rank <= {k})"
 
 
-@query("q42_generic_entries", f"WITH {ranked_sql(0, 4, N_CUST, 50)} SELECT idx, count(*) / 4.0::DOUBLE AS share FROM top GROUP BY idx")
+@query("q42_generic_entries", f"WITH {ranked_sql(0, 4, N_CUST, f'greatest(1, least(50, {N_CUST} // 10))')} SELECT idx, count(*) / 4.0::DOUBLE AS share FROM top GROUP BY idx")
 def q42(spark, d):
     return discover.presence(hash_factor(spark, ingest.table(spark, d, "customer").count(), 4, 0))
 

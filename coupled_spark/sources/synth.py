@@ -32,7 +32,8 @@ def random_problem(spark: SparkSession, length: int, nnz: int | None = None, sid
 def planted(spark: SparkSession, shape: tuple[int, ...], rank: int, side_columns: dict[int, int], noise: float = 0.0, seed: int = 3, seasonal: bool = False) -> tuple[CoupledProblem, list[np.ndarray]]:
     """A small dense problem made from known factors; with ``seasonal`` the last mode has a summer spike and a flat concept."""
     rng = np.random.default_rng(seed)
-    factors = [rng.random((n, rank)) * (rng.random((n, rank)) < 0.5) + 0.05 for n in shape]
+    # every index belongs to one concept above all, so that the concepts can be told apart
+    factors = [0.02 + (0.5 + rng.random((n, rank))) * (np.arange(rank) == rng.permutation(np.arange(n) % rank)[:, None]) for n in shape]
     if seasonal:
         month = np.arange(shape[-1])
         factors[-1][:, 0] = np.where(np.isin(month % 12, (5, 6, 7)), 1.0, 0.05)
