@@ -270,10 +270,11 @@ def identify(docs: DataFrame, *, learn_from: DataFrame | None = None, id_col: st
         spread[r.best, r.len] = spread.get((r.best, r.len), np.zeros(3)) + (r.n, r.h, r.hh)
     limits = [(lang, size, float(h / n + reject_sd * np.sqrt(max(hh / n - (h / n) ** 2, 0)) + slack)) for (lang, size), (n, h, hh) in spread.items()]
     limit = docs.sparkSession.createDataFrame(limits, "best string, len int, most double")  # languages times length bins
+    at_all = limit.groupBy("best").agg(F.max("most").alias("most_at_all"))  # for lengths that no known text has
     table_of = F.array(*[F.lit(float(x)) for x in np.clip(calibrated, 0, 1)])
-    out = scored.withColumn("len", F.expr(_LENGTH_BIN)).join(F.broadcast(limit), ["best", "len"], "left")
+    out = scored.withColumn("len", F.expr(_LENGTH_BIN)).join(F.broadcast(limit), ["best", "len"], "left").join(F.broadcast(at_all), "best", "left")
     score = F.when(F.col("best").isNull(), 0.0).otherwise(F.get(table_of, F.expr(_MARGIN_BIN)))
-    rejected = F.col("best").isNull() | (score < reject_below) | F.coalesce(F.col("entropy") > F.col("most"), F.lit(False))
+    rejected = F.col("best").isNull() | (score < reject_below) | F.coalesce(F.col("entropy") > F.coalesce("most", "most_at_all"), F.lit(False))
     return out.select("doc_id", held_out, F.coalesce("best", F.lit(UNKNOWN)).alias("lang_pred"), score.alias("score"), rejected.alias("rejected"), "entropy")
 
 
