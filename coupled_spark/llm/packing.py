@@ -5,9 +5,8 @@ for what is left, the powers of two of its length in falling order. Pieces of
 equal length share a bucket; each is a sequence by itself, so no sequence
 crosses documents and none needs padding (every length is a power of two).
 
-Sequence ids follow the buckets: pieces are range-partitioned by length, the
-order is written once, and ids are dealt from the written files, so they stay
-the same however often a task is run again.
+Sequence ids follow the buckets, longest first: pieces are range-partitioned and
+sorted by length, numbered in that order, and written once with their numbers.
 
 Defined cases: a null or empty text is the end id alone, one piece of length 1.
 Texts may be of any length. Repeated rows give repeated pieces with sequences of
@@ -117,8 +116,8 @@ def pack(df: DataFrame, tokenizer_file: str, end_id: int = 2, max_len: int = 409
     pieces = cut_pieces(df, tokenizer_file, end_id, max_len, id_col, text_col)
     pieces = materialise(pieces, "pieces")
     bucketed = pieces.repartitionByRange(parts, F.col("length").desc(), F.xxhash64("doc_id", "start")).sortWithinPartitions(F.col("length").desc(), "doc_id", "start")
-    bucketed = materialise(bucketed, "buckets")
-    return bucketed.withColumn("sequence_id", F.monotonically_increasing_id()).withColumn("offset", F.lit(0).cast("long"))
+    numbered = bucketed.withColumn("sequence_id", F.monotonically_increasing_id()).withColumn("offset", F.lit(0).cast("long"))
+    return materialise(numbered, "sequences")
 
 
 def op7_pack_power_of_two(spark: SparkSession, sf_dir: str) -> DataFrame:
