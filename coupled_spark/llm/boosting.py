@@ -71,8 +71,10 @@ class BoostedTrees:
         return self
 
     def margin(self, x: np.ndarray) -> np.ndarray:
-        b, rows = self._binned(x), np.arange(len(x))
         out = np.full(len(x), self.start)
+        if not self.grown or not len(x):
+            return out
+        b, rows = self._binned(x), np.arange(len(x))
         for feature, cut, value in self.grown:
             leaf = np.zeros(len(x), dtype=np.int64)
             for level in range(self.depth):

@@ -13,7 +13,8 @@ is joined by its bucket number, a shuffle of identifiers and digests.
 Defined cases: a null text counts as empty, and all empty texts are one group.
 Of equal texts the row with the largest identifier stays (a null identifier is
 the smallest). Rows that repeat identifier and text both carry the same verdict.
-An empty table gives no rows. Further columns pass through untouched.
+An empty table gives no rows. Further columns pass through untouched, except that
+columns of the result's names are replaced.
 """
 
 from __future__ import annotations

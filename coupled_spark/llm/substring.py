@@ -24,7 +24,8 @@ shuffled.
 
 Defined cases: null texts are empty; texts under ``length`` bytes keep every byte.
 The identifier is taken to name one text: rows that repeat identifier and text are
-repeats of each other and lose what they share. Empty tables give no rows; other
+repeats of each other and lose what they share; rows without an identifier take no
+part and keep every byte. Empty tables give no rows; other
 columns are not read. Cleaned text is cut at whole characters: a character goes
 only if all of its bytes do.
 """
@@ -326,9 +327,9 @@ def keep_characters(data: bytes, spans: list[tuple[int, int]]) -> str:
 
 def with_spans(docs: DataFrame, length: int = 400, gram: int = 32, max_phrases: int = 8_000) -> DataFrame:
     """``id, data, ranges`` of every row of ``docs`` (id, data, and any further columns)."""
-    ranges = repeated_ranges(docs.select("id", "data"), length, gram, max_phrases)
+    ranges = repeated_ranges(docs.select("id", "data").filter("id is not null"), length, gram, max_phrases)
     found = materialise(ranges.distinct().groupBy(F.col("id").alias("range_id")).agg(F.collect_list(F.struct("from", "to")).alias("ranges")), "ranges")
-    marked = docs.join(found, docs["id"].eqNullSafe(found["range_id"]), "left").drop("range_id")
+    marked = docs.join(found, docs["id"] == found["range_id"], "left").drop("range_id")
     return marked.select(*docs.columns, F.coalesce("ranges", F.array().cast("array<struct<from:bigint,to:bigint>>")).alias("ranges"))
 
 

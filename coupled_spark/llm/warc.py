@@ -1,7 +1,7 @@
 """WARC archives as a chunked record table.
 
-A record is never one value: its bytes lie in rows ``(record_id, chunk_no, data,
-running_digest, last)`` of at most ``chunk_bytes`` of payload. Chunk 0 opens with
+A record is never one value: its bytes lie in rows ``(record_key, record_id, chunk_no,
+data, running_digest, last)`` of at most ``chunk_bytes`` of payload. Chunk 0 opens with
 the WARC header block, the last chunk ends with the record's closing blank lines,
 so the ``data`` of the rows in order are the bytes of a valid WARC 1.1 file
 (``export_files`` writes them as gzip members). Each row carries the digest of
@@ -12,11 +12,12 @@ Payload digests come first, in SQL functions; identifiers and digests alone are
 shuffled to find, for each payload of at least ``min_revisit_bytes``, the record
 with the smallest identifier. It becomes a response, the others are revisits that
 name it. Records of a single chunk are read back in place; those of several
-chunks are shuffled by record and streamed in chunk order.
+chunks are shuffled by record and streamed in chunk order. ``record_key`` numbers
+the records of an archive, as identifiers may be missing or repeat.
 
 Defined cases: null html is an empty payload and an ordinary record; a null url
 is written as ``urn:none``. Rows that repeat the smallest identifier of a payload
-are all responses. Empty tables give empty archives. Other columns are ignored.
+are all responses, and so is a row without an identifier. Empty tables give empty archives. Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -33,7 +34,7 @@ from pyspark.sql import functions as F
 
 from coupled_spark.llm.common import map_arrow, materialise, table, utf8
 
-_CHUNKS = "record_id long, chunk_no long, data binary, running_digest string, last boolean"
+_CHUNKS = "record_key long, record_id long, chunk_no long, data binary, running_digest string, last boolean"
 _READ = "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long"
 _EPOCH = "2024-01-01T00:00:00Z"
 _URN = "urn:x-record:"
@@ -43,16 +44,20 @@ def base32(digest: bytes) -> str:
     return base64.b32encode(digest).decode()
 
 
-def header(record_id: int, url: str, digest: str, size: int, refers_to: int | None) -> bytes:
+def urn(record_id: int | None) -> str:
+    return f"<{_URN}{'' if record_id is None else record_id}>"
+
+
+def header(record_id: int | None, url: str, digest: str, size: int, refers_to: int | None) -> bytes:
     kind = "response" if refers_to is None else "revisit"
-    lines = ["WARC/1.1", f"WARC-Type: {kind}", f"WARC-Record-ID: <{_URN}{record_id}>", f"WARC-Date: {_EPOCH}", f"WARC-Target-URI: {re.sub(r'[\x00-\x20]', '', url) or 'urn:none'}", f"WARC-Payload-Digest: sha1:{digest}", f"X-Payload-Length: {size}"]
+    lines = ["WARC/1.1", f"WARC-Type: {kind}", f"WARC-Record-ID: {urn(record_id)}", f"WARC-Date: {_EPOCH}", f"WARC-Target-URI: {re.sub(r'[\x00-\x20]', '', url) or 'urn:none'}", f"WARC-Payload-Digest: sha1:{digest}", f"X-Payload-Length: {size}"]
     if refers_to is not None:
-        lines += ["WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest", f"WARC-Refers-To: <{_URN}{refers_to}>"]
+        lines += ["WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest", f"WARC-Refers-To: {urn(refers_to)}"]
     lines += ["Content-Type: application/octet-stream", f"Content-Length: {size if refers_to is None else 0}"]
     return ("\r\n".join(lines) + "\r\n\r\n").encode()
 
 
-def record_chunks(record_id: int, url: str, payload: memoryview, refers_to: int | None, chunk_bytes: int) -> Iterator[tuple[int, bytes, str, bool]]:
+def record_chunks(record_id: int | None, url: str, payload: memoryview, refers_to: int | None, chunk_bytes: int) -> Iterator[tuple[int, bytes, str, bool]]:
     """Chunk number, bytes, digest so far and whether it is the last, chunk by chunk."""
     whole = hashlib.sha1(usedforsecurity=False)
     for lo in range(0, len(payload), chunk_bytes):
@@ -91,9 +96,9 @@ class RecordReader:
         if base32(self.digest.digest()) != running or last and (self.left or bytes(view[len(body) :]) != b"\r\n\r\n"):
             raise ValueError(f"damaged record {self.fields['WARC-Record-ID']}")
 
-    def result(self) -> tuple[int, int, str, str, int | None]:
+    def result(self) -> tuple[int | None, int, str, str, int | None]:
         f = self.fields
-        number = lambda name: int(f[name].strip("<>").removeprefix(_URN))
+        number = lambda name: int(x) if (x := f[name].strip("<>").removeprefix(_URN)) else None
         said = f["WARC-Payload-Digest"].removeprefix("sha1:")
         if f["WARC-Type"] == "response" and base32(self.digest.digest()) != said:
             raise ValueError(f"payload digest differs in record {f['WARC-Record-ID']}")
@@ -111,16 +116,16 @@ def write_archive(pages: DataFrame, id_col: str = "page_id", url_col: str = "url
     """The chunked record table of ``pages``, written once to the shared folder."""
     revisits = find_revisits(pages, id_col, payload_col, min_revisit_bytes)
     rows = pages.select(F.col(id_col).alias("id"), F.col(url_col).alias("url"), utf8(F.col(payload_col)).alias("payload"))
-    rows = rows.join(revisits, "id", "left").select("id", "url", "payload", "refers_to")
+    rows = rows.join(revisits, "id", "left").select(F.monotonically_increasing_id().alias("key"), "id", "url", "payload", "refers_to")
 
     def make():
         def step(batch):
             out: list[tuple] = []
             held = 0
             payloads = batch.column("payload")
-            for i, (rid, url, refers) in enumerate(zip(batch.column("id").to_pylist(), batch.column("url").to_pylist(), batch.column("refers_to").to_pylist(), strict=True)):
+            for i, (key, rid, url, refers) in enumerate(zip(batch.column("key").to_pylist(), batch.column("id").to_pylist(), batch.column("url").to_pylist(), batch.column("refers_to").to_pylist(), strict=True)):
                 for k, data, running, last in record_chunks(rid, url or "", memoryview(payloads[i].as_buffer()), refers, chunk_bytes):
-                    out.append((rid, k, data, running, last))
+                    out.append((key, rid, k, data, running, last))
                     held += len(data)
                     if held > 8 << 20:
                         yield _chunk_batch(out)
@@ -134,8 +139,8 @@ def write_archive(pages: DataFrame, id_col: str = "page_id", url_col: str = "url
 
 
 def _chunk_batch(rows: list[tuple]) -> pa.RecordBatch:
-    a, b, c, d, e = zip(*rows, strict=True)
-    return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(c, pa.binary()), pa.array(d), pa.array(e)], names=["record_id", "chunk_no", "data", "running_digest", "last"])
+    key, rid, k, data, running, last = zip(*rows, strict=True)
+    return pa.RecordBatch.from_arrays([*[pa.array(x, pa.int64()) for x in (key, rid, k)], pa.array(data, pa.binary()), pa.array(running), pa.array(last)], names=["record_key", "record_id", "chunk_no", "data", "running_digest", "last"])
 
 
 def read_archive(chunks: DataFrame) -> DataFrame:
@@ -156,7 +161,7 @@ def read_archive(chunks: DataFrame) -> DataFrame:
             raise ValueError("an archive ends within a record")
 
     single = chunks.filter("chunk_no = 0 and last")
-    several = chunks.filter("not (chunk_no = 0 and last)").repartition("record_id").sortWithinPartitions("record_id", "chunk_no")
+    several = chunks.filter("not (chunk_no = 0 and last)").repartition("record_key").sortWithinPartitions("record_key", "chunk_no")
     return single.mapInArrow(stream, _READ).unionByName(several.mapInArrow(stream, _READ))
 
 
@@ -181,7 +186,7 @@ def export_files(chunks: DataFrame, folder: str, n_files: int = 1) -> list[str]:
                         member = None
         yield pa.RecordBatch.from_arrays([pa.array([name])], names=["file"])
 
-    ordered = chunks.repartition(n_files, "record_id").sortWithinPartitions("record_id", "chunk_no")
+    ordered = chunks.repartition(n_files, "record_key").sortWithinPartitions("record_key", "chunk_no")
     return [r.file for r in ordered.mapInArrow(write, "file string").collect()]
 
 
