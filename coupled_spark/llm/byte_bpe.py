@@ -25,7 +25,7 @@ from pathlib import Path
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from coupled_spark.llm.common import map_arrow, table, texts
+from coupled_spark.llm.common import map_arrow, slices, table, texts
 
 _SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
@@ -163,8 +163,7 @@ def encode_texts(df: DataFrame, rank_file: str, pattern: str, id_col: str = "doc
         bpe = codec(rank_file, pattern)
 
         def step(batch):
-            for lo in range(0, batch.num_rows, 256):
-                part = batch.slice(lo, 256)
+            for part in slices(batch, text_col):
                 yield pa.RecordBatch.from_arrays([part.column(0).cast(pa.int64()), pa.array([bpe.encode(t) for t in texts(part, text_col)], pa.list_(pa.int32()))], names=["doc_id", "ids"])
 
         return step
@@ -194,8 +193,7 @@ def encode_digests(df: DataFrame, rank_file: str, pattern: str, id_col: str = "d
         decimal = {rank: str(rank) for rank in bpe.token}
 
         def step(batch):
-            for lo in range(0, batch.num_rows, 256):
-                part = batch.slice(lo, 256)
+            for part in slices(batch, text_col):
                 counts, coded, plain = [], [], []
                 for text in texts(part, text_col):
                     ids = bpe.encode(text)

@@ -8,6 +8,7 @@ import uuid
 from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -78,6 +79,22 @@ def map_arrow(
     return df.mapInArrow(run, schema)
 
 
+def slices(batch: pa.RecordBatch, column: str, most: int = 1 << 20) -> Iterator[pa.RecordBatch]:
+    """A batch in runs of rows with about ``most`` bytes of a column, at least one row each.
+
+    What a task holds in numpy follows this, not the number of rows or their lengths.
+    """
+    sizes = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False)
+    lo = held = 0
+    for i, n in enumerate(sizes.tolist()):
+        if held and held + n > most:
+            yield batch.slice(lo, i - lo)
+            lo, held = i, 0
+        held += n
+    if lo < batch.num_rows:
+        yield batch.slice(lo)
+
+
 def texts(batch: pa.RecordBatch, column: str) -> list[str]:
     """A column's strings, null as the empty string."""
     return [x or "" for x in batch.column(column).to_pylist()]

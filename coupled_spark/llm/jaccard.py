@@ -38,7 +38,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coupled_spark.llm.common import map_arrow, materialise, only_ids, table, utf8
+from coupled_spark.llm.common import map_arrow, materialise, only_ids, slices, table, utf8
 from coupled_spark.llm.components import connected_components
 from coupled_spark.llm.shingles import set_digest, shingle_sets
 
@@ -114,9 +114,8 @@ def maybe_linked(ids: list[int], n: list[int], sigs: list[bytes], percent: int)
     return out
 
 
-def _slices(batch: pa.RecordBatch, rows: int = 256) -> Iterator[tuple[pa.Array, list[bytes]]]:
-    for lo in range(0, batch.num_rows, rows):
-        part = batch.slice(lo, rows)
+def _slices(batch: pa.RecordBatch) -> Iterator[tuple[pa.Array, list[bytes]]]:
+    for part in slices(batch, batch.schema.names[1]):
         yield part.column(0).cast(pa.int64()), part.column(1).to_pylist()
 
 
@@ -125,7 +124,7 @@ def frequent_shingles(docs: DataFrame, shingle: int, max_frequent: int, sample:
 
     def make():
         def step(batch):
-            for _, data in _slices(batch, 1024):
+            for _, data in _slices(batch):
                 keys, n = np.unique(np.concatenate(shingle_sets(data, shingle)), return_counts=True)
                 yield pa.RecordBatch.from_arrays([pa.array(keys.view(np.int64)), pa.array(n, pa.int64())], names=["token", "n"])
 
@@ -230,12 +229,13 @@ def stream_groups(df: DataFrame, key: str, work: Callable[[int, list[tuple]], li
         at = None
         for batch in batches:
             out = []
-            for row in zip(*[c.to_pylist() for c in batch.columns], strict=True):
-                if row[0] != at and held:
-                    out += work(at, held)
-                    held = []
-                at = row[0]
-                held.append(row[1:])
+            for lo in range(0, batch.num_rows, 512):
+                for row in zip(*[c.to_pylist() for c in batch.slice(lo, 512).columns], strict=True):
+                    if row[0] != at and held:
+                        out += work(at, held)
+                        held = []
+                    at = row[0]
+                    held.append(row[1:])
             if out:
                 yield _rows(out, names)
         if held and (out := work(at, held)):

@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from coupled_spark.llm.boosting import isotonic
-from coupled_spark.llm.common import fold, map_arrow, materialise, table, texts
+from coupled_spark.llm.common import fold, map_arrow, materialise, slices, table, texts
 
 BOUND, START = 2, 1  # symbols for "between words" and "before the text"
 BITS = 16
@@ -186,12 +186,11 @@ def count_grams(rows: DataFrame, order: int) -> DataFrame:
 
     def make():
         def step(batch):
-            langs = np.array(batch.column("lang").to_pylist(), dtype=object)
-            all_texts = texts(batch, "text")
-            for lang in dict.fromkeys(langs):
-                mine = [all_texts[i] for i in np.flatnonzero(langs == lang)]
-                for lo in range(0, len(mine), 2048):
-                    symbol, _ = symbols(mine[lo : lo + 2048], order)
+            for part in slices(batch, "text", 4 << 20):
+                langs = np.array(part.column("lang").to_pylist(), dtype=object)
+                all_texts = texts(part, "text")
+                for lang in dict.fromkeys(langs):
+                    symbol, _ = symbols([all_texts[i] for i in np.flatnonzero(langs == lang)], order)
                     keys, n = np.unique(grams(symbol, order)[symbol != START], return_counts=True)
                     yield pa.RecordBatch.from_arrays([pa.array([lang] * len(keys), pa.string()), pa.array(keys.view(np.int64)), pa.array(n, pa.int64())], names=["lang", "gram", "n"])
 
@@ -229,8 +228,7 @@ def score_texts(df: DataFrame, models: LanguageModels, id_col: str, text_col: st
 
     def make():
         def step(batch):
-            for lo in range(0, batch.num_rows, 256):
-                part = batch.slice(lo, 256)
+            for part in slices(batch, text_col):
                 h, size, letters = models.entropies(texts(part, text_col))
                 ranked = np.sort(h, axis=1)
                 best = h.argmin(axis=1)

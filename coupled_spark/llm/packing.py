@@ -24,9 +24,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coupled_spark.llm.common import map_arrow, materialise, table, texts
+from coupled_spark.llm.common import map_arrow, materialise, slices, table, texts
 
 _SPLIT = re.compile(r"[ \n\t]+")
+_MARKS = ".,;:!?|"
+# letters under this point are their own normal form, and all but one lower to one letter
+_LATIN_END, _DOTTED_I = "\u0250", "\u0130"
 _SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 
 
@@ -40,39 +43,84 @@ class ChunkEncoder:
     """Encodes text by white-space-free chunks, remembering a bounded number of them.
 
     Exact because the tokenizer drops white space before it looks for words, so
-    that no token and no merge ever spans a blank, a tab or a line end.
+    that no token and no merge ever spans a blank, a tab or a line end. Most new
+    chunks are a Latin word with common marks behind it: the tokenizer lowers such
+    words and takes word and marks apart, so the words are encoded many at a time,
+    blanks between them, and told apart again by the tokens that end a word.
     """
 
-    def __init__(self, tokenizer_file: str, remember: int = 600_000):
+    def __init__(self, tokenizer_file: str, remember: int = 200_000):
         # a task has one core: the library's own threads would only wait for each other
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(tokenizer_file)
         self.tokenizer.encode_special_tokens = True
+        vocabulary = self.tokenizer.get_vocab()
+        self.ends = np.zeros(max(vocabulary.values()) + 1, dtype=bool)
+        for token, rank in vocabulary.items():
+            self.ends[rank] = token.endswith("</w>")
         self.remember = remember
         self.known: dict[str, bytes] = {"": b""}
+        self.words: dict[str, bytes] = {}
+        self.marks: dict[str, bytes] = {"": b""}
+
+    def _encode(self, chunks: list[str]) -> dict[str, bytes]:
+        out = {}
+        for lo in range(0, len(chunks), 4096):
+            part = chunks[lo : lo + 4096]
+            for chunk, e in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
+                out[chunk] = np.asarray(e.ids, dtype="<u4").tobytes()
+        return out
+
+    def _encode_words(self, words: list[str]) -> dict[str, bytes]:
+        out = {}
+        for lo in range(0, len(words), 4096):
+            part = words[lo : lo + 4096]
+            ids = np.asarray(self.tokenizer.encode_batch_fast([" ".join(part)], add_special_tokens=False)[0].ids, dtype="<u4")
+            cuts = (np.flatnonzero(self.ends[ids]) + 1) * 4
+            if len(cuts) != len(part):
+                out |= self._encode(part)
+                continue
+            data, start = ids.tobytes(), 0
+            for word, end in zip(part, cuts.tolist(), strict=True):
+                out[word] = data[start:end]
+                start = end
+        return out
+
+    def _new(self, chunks: set[str]) -> dict[str, bytes]:
+        split, odd, words = [], [], set()
+        for chunk in chunks:
+            stem = chunk.rstrip(_MARKS)
+            if stem.isalpha() and max(stem) < _LATIN_END and _DOTTED_I not in stem:
+                word, marks = stem.lower(), chunk[len(stem) :]
+                split.append((chunk, word, marks))
+                if word not in self.words:
+                    words.add(word)
+                if marks not in self.marks:
+                    self.marks |= self._encode([marks])
+            else:
+                odd.append(chunk)
+        fresh = self._encode_words(list(words))
+        own, marked = self.words, self.marks
+        out = {chunk: (own[word] if word in own else fresh[word]) + marked[marks] for chunk, word, marks in split}
+        if len(own) < self.remember:
+            own |= fresh
+        if len(marked) > 10_000:
+            self.marks = {"": b""}
+        return out | self._encode(odd)
 
     def encode_batch(self, batch: list[str]) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of each text."""
         known = self.known
         chunked = [_SPLIT.split(t) for t in batch]
-        new = list({c for chunks in chunked for c in chunks if c not in known})
-        fresh = {}
-        for lo in range(0, len(new), 4096):
-            for chunk, e in zip(new[lo : lo + 4096], self.tokenizer.encode_batch_fast(new[lo : lo + 4096], add_special_tokens=False), strict=True):
-                fresh[chunk] = np.asarray(e.ids, dtype="<u4").tobytes()
-        room = self.remember - len(known)
-        if len(fresh) <= room:
-            known.update(fresh)
+        fresh = self._new({c for chunks in chunked for c in chunks if c not in known})
+        if len(known) + len(fresh) <= self.remember:
+            known |= fresh
             get = known.__getitem__
         else:
-            def get(c, known=known, fresh=fresh):
-                return known[c] if c in known else fresh[c]
-        out = [b"".join(map(get, chunks)) for chunks in chunked]
-        if 0 < room < len(fresh):
-            known.update(list(fresh.items())[:room])
-        return out
+            get = lambda c: known[c] if c in known else fresh[c]
+        return [b"".join(map(get, chunks)) for chunks in chunked]
 
 
 _encoders: dict[str, ChunkEncoder] = {}
@@ -92,8 +140,7 @@ def cut_pieces(df: DataFrame, tokenizer_file: str, end_id: int = 2, max_len: int
         enc = encoder(tokenizer_file)
 
         def step(batch):
-            for lo in range(0, batch.num_rows, 512):
-                part = batch.slice(lo, 512)
+            for part in slices(batch, text_col, 2 << 20):
                 rows: list[tuple] = []
                 for doc, ids in zip(part.column(0).to_pylist(), enc.encode_batch(texts(part, text_col)), strict=True):
                     view = memoryview(ids + end)

@@ -14,7 +14,7 @@ phrases of every document.
 Order. A phrase that the parse holds twice repeats whole: all its windows go, by
 counts alone. For the rest, phrases of one trigger are brought together, and the
 suffixes of these dictionary phrases are sorted to ``length`` bytes by doubling
-ranks (suffix arrays in numpy, a few MB of phrases at a time). As a window never
+ranks (suffix arrays in numpy, about a MB of phrases at a time). As a window never
 leaves its phrase, ties are settled in the dictionary and the parse adds how often
 each phrase stands in the corpus: both together order all windows of the corpus,
 and equal neighbours in that order are repeats. Triggers that occur once need no
@@ -40,7 +40,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coupled_spark.llm.common import map_arrow, materialise, only_ids, table, utf8
+from coupled_spark.llm.common import map_arrow, materialise, only_ids, slices, table, utf8
 from coupled_spark.llm.shingles import mix
 
 _rng = np.random.default_rng(20240202)
@@ -122,30 +122,16 @@ def parse(docs: list[bytes], length: int, gram: int) -> tuple[np.ndarray, ...]:
     return owner, lo - base[owner], n, hashes[trigger[first]], h.of(lo, hi), h.of(lo, hi, 1)
 
 
-def _slices(batch: pa.RecordBatch, most: int = 2 << 20) -> Iterator[tuple[int, int]]:
-    """Row ranges of a batch of about ``most`` bytes of text (column 1)."""
-    data = batch.column(1)
-    lo = held = 0
-    for i, n in enumerate(pa.compute.binary_length(data).to_pylist()):
-        if held and held + n > most:
-            yield lo, i
-            lo, held = i, 0
-        held += n
-    yield lo, batch.num_rows
-
-
 def phrase_table(docs: DataFrame, length: int, gram: int) -> DataFrame:
     """The parse: ``id, start, n, h, f1, f2`` for every phrase of ``docs`` (id, data)."""
 
     def make():
-        import pyarrow.compute  # noqa: F401
-
         def step(batch):
-            ids = batch.column(0).to_pylist()
-            for lo, hi in _slices(batch):
-                owner, start, n, h, f1, f2 = parse(batch.column(1).slice(lo, hi - lo).to_pylist(), length, gram)
+            for part in slices(batch, "data"):
+                ids = part.column(0).to_pylist()
+                owner, start, n, h, f1, f2 = parse(part.column("data").to_pylist(), length, gram)
                 if len(owner):
-                    yield pa.RecordBatch.from_arrays([pa.array([ids[lo + i] for i in owner], pa.int64()), pa.array(start), pa.array(n), *[pa.array(x.view(np.int64)) for x in (h, f1, f2)]], names=["id", "start", "n", "h", "f1", "f2"])
+                    yield pa.RecordBatch.from_arrays([pa.array([ids[i] for i in owner], pa.int64()), pa.array(start), pa.array(n), *[pa.array(x.view(np.int64)) for x in (h, f1, f2)]], names=["id", "start", "n", "h", "f1", "f2"])
 
         return step
 
@@ -220,8 +206,7 @@ def fetch_phrases(docs: DataFrame, wanted: DataFrame, length: int) -> DataFrame:
 
     def make():
         def step(batch):
-            for lo in range(0, batch.num_rows, 256):
-                part = batch.slice(lo, 256)
+            for part in slices(batch, "data", 4 << 20):
                 rows = []
                 for rid, data, phrases in zip(part.column("id").to_pylist(), part.column("data").to_pylist(), part.column("phrases").to_pylist(), strict=True):
                     rows += [(p["h"], rid, p["start"], p["n"], p["occurrences"], data[p["start"] : p["start"] + p["n"] - 1 + length]) for p in phrases]
@@ -233,7 +218,7 @@ def fetch_phrases(docs: DataFrame, wanted: DataFrame, length: int) -> DataFrame:
     return map_arrow(near, make, _TEXT)
 
 
-def sort_dictionary(texts: DataFrame, length: int, bucket_bytes: int = 2 << 20) -> DataFrame:
+def sort_dictionary(texts: DataFrame, length: int, bucket_bytes: int = 1 << 20) -> DataFrame:
     """Repeated ranges among phrases brought together by trigger; whole triggers fill a bucket."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -246,13 +231,14 @@ def sort_dictionary(texts: DataFrame, length: int, bucket_bytes: int = 2 << 20)
             return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in a], names=["id", "from", "to"])
 
         for batch in batches:
-            for h, *phrase in zip(*[c.to_pylist() for c in batch.columns], strict=True):
-                if h != at and size >= bucket_bytes:
-                    yield flush()
-                    held, size = [], 0
-                at = h
-                held.append(tuple(phrase))
-                size += len(phrase[4])
+            for part in slices(batch, "data"):
+                for h, *phrase in zip(*[c.to_pylist() for c in part.columns], strict=True):
+                    if h != at and size >= bucket_bytes:
+                        yield flush()
+                        held, size = [], 0
+                    at = h
+                    held.append(tuple(phrase))
+                    size += len(phrase[4])
         if held:
             yield flush()
 
@@ -340,9 +326,10 @@ def remove_digests(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     def make():
         def step(batch):
             rows = []
-            for rid, data, ranges in zip(batch.column("id").to_pylist(), batch.column("data").to_pylist(), batch.column("ranges").to_pylist(), strict=True):
-                spans = merge_ranges(ranges)
-                rows.append((rid, len(data), sum(b - a for a, b in spans), len(spans), hashlib.sha256(keep_bytes(data, spans)).hexdigest()))
+            for part in slices(batch, "data", 4 << 20):
+                for rid, data, ranges in zip(part.column("id").to_pylist(), part.column("data").to_pylist(), part.column("ranges").to_pylist(), strict=True):
+                    spans = merge_ranges(ranges)
+                    rows.append((rid, len(data), sum(b - a for a, b in spans), len(spans), hashlib.sha256(keep_bytes(data, spans)).hexdigest()))
             a = list(zip(*rows, strict=True))
             return pa.RecordBatch.from_arrays([*[pa.array(c, pa.int64()) for c in a[:4]], pa.array(a[4])], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
