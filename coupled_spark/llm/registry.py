@@ -19,6 +19,8 @@ QUERIES = {
 
 ORACLES = {
     "op1_preference_format": preference.ORACLE,
+    "op6_suffix_array_dedup": substring.ORACLE,
+    "op8_jaccard_join": jaccard.ORACLE,
     "op9_warc_chunks": warc.ORACLE,
     "op10_exact_dedup": exact_dedup.ORACLE,
 }

@@ -355,3 +355,30 @@ def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 def op6_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return remove_digests(table(spark, sf_dir, "documents"))
+
+
+# bytes as hexadecimal digits, two a byte; windows are compared by MD5
+ORACLE = """
+WITH d AS (
+  SELECT doc_id, lower(hex(encode(coalesce(text, '')))) AS h, octet_length(encode(coalesce(text, ''))) AS n FROM documents
+), b AS (
+  SELECT doc_id, n, 256 * q AS base, substr(h, 512 * q + 1, 1312) AS part FROM (SELECT doc_id, h, n, unnest(range(0, (n - 400) // 256 + 1)) AS q FROM d WHERE n >= 400)
+), w AS (
+  SELECT doc_id, base + j AS k, md5(substr(part, 2 * j + 1, 800)) AS m FROM (SELECT doc_id, base, part, unnest(range(0, least(256, n - 399 - base))) AS j FROM b)
+), c AS (
+  SELECT doc_id, k FROM w WHERE m IN (SELECT m FROM w GROUP BY m HAVING count(*) > 1)
+), g AS (
+  SELECT doc_id, k, CASE WHEN k <= lag(k) OVER o + 400 THEN 0 ELSE 1 END AS fresh FROM c WINDOW o AS (PARTITION BY doc_id ORDER BY k)
+), r AS (
+  SELECT doc_id, run, min(k) AS lo, max(k) + 400 AS hi FROM (SELECT doc_id, k, sum(fresh) OVER (PARTITION BY doc_id ORDER BY k) AS run FROM g) GROUP BY doc_id, run
+), kept AS (
+  SELECT r.doc_id, lo, substr(h, 2 * coalesce(lag(hi) OVER o, 0) + 1, 2 * (lo - coalesce(lag(hi) OVER o, 0))) AS piece FROM r JOIN d ON d.doc_id = r.doc_id WINDOW o AS (PARTITION BY r.doc_id ORDER BY lo)
+), sums AS (
+  SELECT doc_id, sum(hi - lo) AS gone, count(*) AS runs, max(hi) AS last FROM r GROUP BY doc_id
+), joined AS (
+  SELECT doc_id, string_agg(piece, '' ORDER BY lo) AS pieces FROM kept GROUP BY doc_id
+)
+SELECT d.doc_id, n::BIGINT AS n_bytes, coalesce(gone, 0)::BIGINT AS n_removed, coalesce(runs, 0)::BIGINT AS n_spans,
+       sha256(unhex(CASE WHEN gone IS NULL THEN h ELSE pieces || substr(h, 2 * last + 1) END)) AS kept_sha256
+FROM d LEFT JOIN sums ON d.doc_id = sums.doc_id LEFT JOIN joined ON d.doc_id = joined.doc_id
+"""
