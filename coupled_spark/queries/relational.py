@@ -2,14 +2,12 @@
 
 from __future__ import annotations
 
-import uuid
-
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from coupled_spark.queries.tensor import MONTH, T1, T2B, f_, t1, t2b
 from coupled_spark.sources.ingest import coordinate_schema, month_index, table
-from coupled_spark.sources.store import shared_dir
+from coupled_spark.sources.store import scratch
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
@@ -25,10 +23,6 @@ def query(name: str, sql: str | None = None):
     return put
 
 
-def _scratch(spark: SparkSession, label: str) -> str:
-    return f"{shared_dir(spark)}/coupled_spark/{label}-{uuid.uuid4().hex}"
-
-
 # ---- scans and sinks -------------------------------------------------------------------
 
 
@@ -42,7 +36,7 @@ def q61(spark, d):
     cells = t2b(spark, d)
     out = None
     for kind in ("csv", "json", "orc"):
-        path = _scratch(spark, kind)
+        path = scratch(spark, kind)
         cells.df.select(*cells.modes, "val").write.format(kind).save(path)
         back = spark.read.schema(coordinate_schema(cells.modes)).format(kind).load(path).select(F.lit(kind).alias("format"), *cells.modes, "val")
         out = back if out is None else out.unionByName(back)
@@ -51,7 +45,7 @@ def q61(spark, d):
 
 @query("q62_scan_pushdown", f"SELECT {MONTH} AS month, count(*) AS n FROM lineitem WHERE {MONTH} = 5 AND l_quantity > 25 GROUP BY 1")
 def q62(spark, d):
-    path = _scratch(spark, "by-month")
+    path = scratch(spark, "by-month")
     table(spark, d, "lineitem").select("l_quantity", month_index(F.col("l_shipdate")).alias("month")).write.partitionBy("month").parquet(path)
     return spark.read.parquet(path).filter("month = 5 and l_quantity > 25").groupBy(F.col("month").cast("long").alias("month")).agg(F.count("*").alias("n"))
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import atexit
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -14,9 +15,29 @@ def shared_dir(spark: SparkSession) -> str:
     return (spark.conf.get("spark.checkpoint.dir", None) or "/tmp/coupled_spark_shared").rstrip("/")
 
 
+_scratch: list[tuple[SparkSession, str]] = []
+
+
+def scratch(spark: SparkSession, label: str) -> str:
+    """A folder of its own under the shared one, removed when the driver's interpreter ends."""
+    path = f"{shared_dir(spark)}/coupled_spark/{label}-{uuid.uuid4().hex}"
+    _scratch.append((spark, path))
+    return path
+
+
+@atexit.register
+def _clean() -> None:
+    for spark, path in _scratch:
+        try:
+            target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+        except Exception:  # noqa: BLE001  the session may be gone by then
+            return
+
+
 def commit(df: DataFrame, label: str, path: str | None = None) -> DataFrame:
     """Write a version once and go on from what was written: the restart point of a sweep."""
-    path = path or f"{shared_dir(df.sparkSession)}/coupled_spark/{label}-{uuid.uuid4().hex}"
+    path = path or scratch(df.sparkSession, label)
     df.write.mode("overwrite").parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 

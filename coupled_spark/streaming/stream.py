@@ -6,7 +6,6 @@ sinks write Parquet to the shared folder; each run has its own checkpoint.
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Iterator
 
 import pandas as pd
@@ -16,7 +15,7 @@ from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from coupled_spark.model import CoupledProblem, SparseTensor
 from coupled_spark.operators.als import Fit, coupled_als
-from coupled_spark.sources.store import commit, shared_dir
+from coupled_spark.sources.store import commit, scratch
 
 
 def read_events(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -26,14 +25,10 @@ def read_events(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-def _place(spark: SparkSession, label: str) -> str:
-    return f"{shared_dir(spark)}/coupled_spark/{label}-{uuid.uuid4().hex}"
-
-
 def drain(stream: DataFrame, mode: str, label: str) -> DataFrame:
     """Run what is there to its end. Complete and update results are kept by their last batch."""
     spark = stream.sparkSession
-    out, kept = _place(spark, label), _place(spark, f"{label}-state")
+    out, kept = scratch(spark, label), scratch(spark, f"{label}-state")
     writer = stream.writeStream.outputMode(mode).option("checkpointLocation", kept).trigger(availableNow=True)
     if mode == "append":
         writer.format("parquet").option("path", out).start().awaitTermination()
@@ -108,7 +103,7 @@ def merge_increments(spark: SparkSession, sf_dir: str, batch_days: int = 10, ran
     from coupled_spark.sources.ingest import user_type_day
 
     whole = user_type_day(spark, sf_dir)
-    place = _place(spark, "increments")
+    place = scratch(spark, "increments")
     whole.df.withColumn("batch", F.floor(F.col("day") / batch_days)).repartition("batch").write.partitionBy("batch").parquet(place)
     schema = spark.read.parquet(place).schema
     fits: list[Fit] = []
@@ -125,5 +120,5 @@ def merge_increments(spark: SparkSession, sf_dir: str, batch_days: int = 10, ran
         fits.append(coupled_als(CoupledProblem(tensor), rank, max_iter=1, init=fits[-1].factors if fits else "hash"))
 
     s = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(place)
-    s.writeStream.foreachBatch(merge).option("checkpointLocation", _place(spark, "merge-state")).trigger(availableNow=True).start().awaitTermination()
+    s.writeStream.foreachBatch(merge).option("checkpointLocation", scratch(spark, "merge-state")).trigger(availableNow=True).start().awaitTermination()
     return fits
