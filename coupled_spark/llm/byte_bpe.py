@@ -25,7 +25,7 @@ from pathlib import Path
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from coupled_spark.llm.common import map_arrow, slices, table, texts
+from coupled_spark.llm.common import hold, map_arrow, slices, table, texts
 
 _SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
@@ -146,14 +146,9 @@ class BacktrackingBPE:
         return b"".join(map(self.token.__getitem__, ids))
 
 
-_codecs: dict[tuple[str, str], BacktrackingBPE] = {}
-
-
 def codec(rank_file: str, pattern: str) -> BacktrackingBPE:
     """One codec a worker process, so what it remembers serves later tasks too."""
-    if (rank_file, pattern) not in _codecs:
-        _codecs[rank_file, pattern] = BacktrackingBPE(load_ranks(rank_file), pattern)
-    return _codecs[rank_file, pattern]
+    return hold(("bpe", rank_file, pattern), lambda: BacktrackingBPE(load_ranks(rank_file), pattern))
 
 
 def encode_texts(df: DataFrame, rank_file: str, pattern: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -168,6 +163,7 @@ def encode_texts(df: DataFrame, rank_file: str, pattern: str, id_col: str = "doc
 
         return step
 
+    make.holds = True
     return map_arrow(df.select(id_col, text_col), make, "doc_id long, ids array<int>")
 
 
@@ -182,6 +178,7 @@ def decode_ids(df: DataFrame, rank_file: str, pattern: str, id_col: str = "doc_i
 
         return step
 
+    make.holds = True
     return map_arrow(df.select(id_col, ids_col), make, "doc_id long, data binary")
 
 
@@ -204,6 +201,7 @@ def encode_digests(df: DataFrame, rank_file: str, pattern: str, id_col: str = "d
 
         return step
 
+    make.holds = True
     return map_arrow(df.select(id_col, text_col), make, _SCHEMA)
 
 

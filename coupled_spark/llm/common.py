@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
 import math
 import uuid
 from collections.abc import Callable, Iterable, Iterator
@@ -59,6 +60,34 @@ def fold(id_col: str = "doc_id") -> Column:
     return F.pmod(F.crc32(F.col(id_col).cast("string").cast("binary")), F.lit(4)).cast("int")
 
 
+#: What a worker process keeps from task to task: one operator's object at a time.
+_held: dict = {}
+_BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
+def hold(key, build: Callable):
+    """An object that is dear to build, kept for later tasks until another operator comes along."""
+    if key not in _held:
+        _held.clear()
+        _held[key] = build()
+    return _held[key]
+
+
+def give_back() -> None:
+    """Hand freed memory back to the system: workers outlive their tasks."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # not every C library has it
+        return
+
+
+def small_batches(spark: SparkSession, rows: int = 1024) -> None:
+    """Texts may be long: a batch is to hold a few MB of them, not 10,000 rows."""
+    if int(spark.conf.get(_BATCH_ROWS)) > rows or int(spark.conf.get(_BATCH_ROWS)) <= 0:
+        spark.conf.set(_BATCH_ROWS, str(rows))
+
+
 def map_arrow(
     df: DataFrame,
     make: Callable[[], Callable[[pa.RecordBatch], Iterable[pa.RecordBatch] | pa.RecordBatch]],
@@ -67,7 +96,10 @@ def map_arrow(
     """Run a batch function over Arrow batches; ``make`` builds its state once a task."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        before = set(_held)
         step = make()
+        if set(_held) == before and not getattr(make, "holds", False):
+            _held.clear()
         for batch in batches:
             if batch.num_rows:
                 out = step(batch)
@@ -75,7 +107,10 @@ def map_arrow(
                     yield out
                 else:
                     yield from out
+        del step
+        give_back()
 
+    small_batches(df.sparkSession)
     return df.mapInArrow(run, schema)
 
 

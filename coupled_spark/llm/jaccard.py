@@ -38,11 +38,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coupled_spark.llm.common import map_arrow, materialise, only_ids, slices, table, utf8
+from coupled_spark.llm.common import give_back, map_arrow, materialise, only_ids, slices, table, utf8
 from coupled_spark.llm.components import connected_components
 from coupled_spark.llm.shingles import set_digest, shingle_sets
 
 
+#: Bytes of text whose shingles are made at once.
+_SLICE = 500_000
+
+
 def shown(n: int, percent: int) -> int:
     """How many shingles of a set of ``n`` must be shown for a similarity of ``percent``."""
     return n - -(-percent * n // 100) + 1 if n else 0
@@ -115,7 +119,7 @@ def maybe_linked(ids: list[int], n: list[int], sigs: list[bytes], percent: int)
 
 
 def _slices(batch: pa.RecordBatch) -> Iterator[tuple[pa.Array, list[bytes]]]:
-    for part in slices(batch, batch.schema.names[1]):
+    for part in slices(batch, batch.schema.names[1], _SLICE):
         yield part.column(0).cast(pa.int64()), part.column(1).to_pylist()
 
 
@@ -240,6 +244,8 @@ def stream_groups(df: DataFrame, key: str, work: Callable[[int, list[tuple]], li
                 yield _rows(out, names)
         if held and (out := work(at, held)):
             yield _rows(out, names)
+        held.clear()
+        give_back()
 
     return df.repartition(key).sortWithinPartitions(key).mapInArrow(run, schema)
 

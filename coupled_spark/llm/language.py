@@ -186,7 +186,7 @@ def count_grams(rows: DataFrame, order: int) -> DataFrame:
 
     def make():
         def step(batch):
-            for part in slices(batch, "text", 4 << 20):
+            for part in slices(batch, "text", 2 << 20):
                 langs = np.array(part.column("lang").to_pylist(), dtype=object)
                 all_texts = texts(part, "text")
                 for lang in dict.fromkeys(langs):

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coupled_spark.llm.common import map_arrow, materialise, slices, table, texts
+from coupled_spark.llm.common import hold, map_arrow, materialise, slices, table, texts
 
 _SPLIT = re.compile(r"[ \n\t]+")
 _MARKS = ".,;:!?|"
@@ -123,14 +123,9 @@ class ChunkEncoder:
         return [b"".join(map(get, chunks)) for chunks in chunked]
 
 
-_encoders: dict[str, ChunkEncoder] = {}
-
-
 def encoder(tokenizer_file: str) -> ChunkEncoder:
     """One encoder a worker process, so what it remembers serves later tasks too."""
-    if tokenizer_file not in _encoders:
-        _encoders[tokenizer_file] = ChunkEncoder(tokenizer_file)
-    return _encoders[tokenizer_file]
+    return hold(("packing", tokenizer_file), lambda: ChunkEncoder(tokenizer_file))
 
 
 def cut_pieces(df: DataFrame, tokenizer_file: str, end_id: int = 2, max_len: int = 4096, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -152,6 +147,7 @@ def cut_pieces(df: DataFrame, tokenizer_file: str, end_id: int = 2, max_len: int
 
         return step
 
+    make.holds = True
     return map_arrow(df.select(id_col, text_col), make, _SCHEMA)
 
 

@@ -14,7 +14,7 @@ phrases of every document.
 Order. A phrase that the parse holds twice repeats whole: all its windows go, by
 counts alone. For the rest, phrases of one trigger are brought together, and the
 suffixes of these dictionary phrases are sorted to ``length`` bytes by doubling
-ranks (suffix arrays in numpy, about a MB of phrases at a time). As a window never
+ranks (suffix arrays in numpy, about half a MB of phrases at a time). As a window never
 leaves its phrase, ties are settled in the dictionary and the parse adds how often
 each phrase stands in the corpus: both together order all windows of the corpus,
 and equal neighbours in that order are repeats. Triggers that occur once need no
@@ -40,13 +40,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coupled_spark.llm.common import map_arrow, materialise, only_ids, slices, table, utf8
+from coupled_spark.llm.common import give_back, map_arrow, materialise, only_ids, slices, table, utf8
 from coupled_spark.llm.shingles import mix
 
 _rng = np.random.default_rng(20240202)
 _BYTES = [_rng.integers(1, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1) for _ in range(2)]
 _BASES = (0xD1342543DE82EF95, 0xAF251AF3B0F025B5)
 _PLACE = np.uint64((1 << 34) - 1)  # place of a gram within a slice, below its hash
+#: Bytes of text that are parsed, or of phrases that are sorted, at once.
+_SLICE = 500_000
 _tables: dict[int, list[np.ndarray]] = {}
 
 
@@ -127,7 +129,7 @@ def phrase_table(docs: DataFrame, length: int, gram: int) -> DataFrame:
 
     def make():
         def step(batch):
-            for part in slices(batch, "data"):
+            for part in slices(batch, "data", _SLICE):
                 ids = part.column(0).to_pylist()
                 owner, start, n, h, f1, f2 = parse(part.column("data").to_pylist(), length, gram)
                 if len(owner):
@@ -218,7 +220,7 @@ def fetch_phrases(docs: DataFrame, wanted: DataFrame, length: int) -> DataFrame:
     return map_arrow(near, make, _TEXT)
 
 
-def sort_dictionary(texts: DataFrame, length: int, bucket_bytes: int = 1 << 20) -> DataFrame:
+def sort_dictionary(texts: DataFrame, length: int, bucket_bytes: int = _SLICE) -> DataFrame:
     """Repeated ranges among phrases brought together by trigger; whole triggers fill a bucket."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -241,6 +243,8 @@ def sort_dictionary(texts: DataFrame, length: int, bucket_bytes: int = 1 << 20)
                     size += len(phrase[4])
         if held:
             yield flush()
+        held = []
+        give_back()
 
     return texts.repartition("h").sortWithinPartitions("h").mapInArrow(run, _RANGE)
 
