@@ -12,10 +12,13 @@ isotonic probability that this is right, given the margin to the second language
 and the length. A text is rejected when that probability is low, or when its
 cross-entropy is far above what its language shows at that length.
 
-Bounds: the tables hold at most ``max_grams`` grams, the most frequent by count
-(documented model size, the same at every input size); documents are all counted.
-Texts move nowhere; what is shuffled are gram counts, and a scored row is a few
-numbers, written once so that calibration sees every document.
+Bounds: no gram is dropped. Up to ``max_grams`` grams the models are built by the
+driver and sent whole. Beyond, joins over the counts give every gram that the texts
+hold its log probabilities, the same numbers, and the texts are read once for each
+``max_grams`` of these; a text's sums of all passes meet by identifier and digest.
+Memory then stays as it is, and time grows with the number of passes.
+Texts move nowhere; what is shuffled are gram counts and sums, and a scored row is a
+few numbers, written once so that calibration sees every document.
 
 Defined cases: null texts and texts without a letter are ``und``, score 0 and
 rejected. Null languages are not learned from. Without any learnable document all
@@ -200,18 +203,13 @@ def count_grams(rows: DataFrame, order: int) -> DataFrame:
     return counted.groupBy("lang", "gram").agg(F.sum("n").alias("n"))
 
 
-def learn(rows: DataFrame, *, order: int = 4, max_grams: int = 600_000) -> LanguageModels | None:
-    counted = materialise(count_grams(rows.filter(F.col("lang").isNotNull() & F.col("text").isNotNull()), order), "grams")
-    least, total = 1, counted.count()
-    if total > max_grams:
-        # the rarest grams give way until the tables fit: how many grams have each count decides
-        left = total
-        for r in counted.groupBy("n").agg(F.count("*").alias("grams")).orderBy("n").collect():
-            if left <= max_grams:
-                break
-            left -= r.grams
-            least = r.n + 1
-    got = counted.filter(F.col("n") >= least).toArrow()
+def count_learnable(rows: DataFrame, order: int) -> DataFrame:
+    return materialise(count_grams(rows.filter(F.col("lang").isNotNull() & F.col("text").isNotNull()), order), "grams")
+
+
+def learn(counted: DataFrame, order: int) -> LanguageModels | None:
+    """The models of all languages in the driver's memory, for counts of bounded size."""
+    got = counted.toArrow()
     if not got.num_rows:
         return None
     langs, keys, n = np.array(got.column("lang").to_pylist(), dtype=object), got.column("gram").to_numpy().view(np.uint64), got.column("n").to_numpy()
@@ -223,6 +221,59 @@ def learn(rows: DataFrame, *, order: int = 4, max_grams: int = 600_000) -> Langu
     return build(counts, order)
 
 
+def _distinct_grams(docs: DataFrame, text_col: str, order: int) -> DataFrame:
+    """``gram``: every gram that a text holds, whatever its language."""
+    plain = docs.select(F.col(text_col).alias("text"), F.lit("").alias("lang"))
+    return count_grams(plain.filter("text is not null"), order).select("gram")
+
+
+def _low(key: str, n: int):
+    return F.col(key).bitwiseAND(F.lit((1 << (BITS * n)) - 1)) if n < 64 // BITS else F.col(key)
+
+
+def log_probabilities(counted: DataFrame, wanted: DataFrame, languages: list[str], order: int) -> DataFrame:
+    """``gram, logp``: each wanted gram's log probabilities, one a language, by joins alone.
+
+    As a seen gram's suffix is seen too, one formula serves all: the discounted share
+    (nothing where the gram is new) and, by the context's weight (1 where the context
+    is new), the probability of the suffix.
+    """
+    spark = counted.sparkSession
+    numbered = spark.createDataFrame(list(enumerate(languages)), "li int, lang string")
+    levels = {order: counted.join(F.broadcast(numbered), "lang").select("li", F.col("gram").alias("k"), F.col("n").alias("c"))}
+    for n in range(order - 1, 0, -1):
+        levels[n] = materialise(levels[n + 1].groupBy("li", _low("k", n).alias("k")).agg(F.count("*").alias("c")), "level")
+    floor = 1.0 / (levels[1].select("k").distinct().count() + 1)
+    lower = None
+    for n in range(1, order + 1):
+        once, twice = F.sum((F.col("c") == 1).cast("long")), F.sum((F.col("c") == 2).cast("long"))
+        share = F.greatest(F.lit(0.1), F.least(F.lit(0.95), once / (once + 2 * twice)))
+        discount = spark.createDataFrame(levels[n].groupBy("li").agg(F.when(once > 0, share).otherwise(0.5).alias("d")).collect(), "li int, d double")
+        contexts = levels[n].groupBy("li", F.shiftrightunsigned("k", BITS).alias("ctx")).agg(F.sum("c").alias("total"), F.count("*").alias("kinds"))
+        asked = wanted.select(_low("gram", n).alias("k")).distinct().crossJoin(F.broadcast(numbered.select("li"))).join(F.broadcast(discount), "li")
+        asked = asked.withColumn("ctx", F.shiftrightunsigned("k", BITS)).join(levels[n], ["li", "k"], "left")
+        asked = asked.join(F.broadcast(contexts) if n == 1 else contexts, ["li", "ctx"], "left")
+        if lower is None:
+            asked = asked.withColumn("below", F.lit(floor))
+        else:
+            asked = asked.withColumn("suffix", _low("k", n - 1)).join(lower.select("li", F.col("k").alias("suffix"), F.col("p").alias("below")), ["li", "suffix"])
+        own = F.coalesce(F.greatest(F.coalesce("c", F.lit(0)) - F.col("d"), F.lit(0.0)) / F.col("total"), F.lit(0.0))
+        p = own + F.coalesce(F.col("d") * F.col("kinds") / F.col("total"), F.lit(1.0)) * F.col("below")
+        lower = materialise(asked.select("li", "k", p.alias("p")), "level")
+    return lower.groupBy(F.col("k").alias("gram")).agg(F.array(*[F.max(F.when(F.col("li") == j, F.log("p"))).cast("float") for j in range(len(languages))]).alias("logp"))
+
+
+_SCORED = "doc_id long, best string, entropy double, margin double, n_symbols long"
+
+
+def _scored(ids: pa.Array, h: np.ndarray, size: np.ndarray, letters: np.ndarray, languages: list[str]) -> pa.RecordBatch:
+    ranked = np.sort(h, axis=1)
+    best = h.argmin(axis=1)
+    margin = (ranked[:, 1] - ranked[:, 0]) * np.sqrt(size) if h.shape[1] > 1 else np.sqrt(size)
+    named = [languages[b] if n else None for b, n in zip(best, letters, strict=True)]
+    return pa.RecordBatch.from_arrays([ids.cast(pa.int64()), pa.array(named, pa.string()), pa.array(ranked[:, 0]), pa.array(margin), pa.array(size, pa.int64())], names=["doc_id", "best", "entropy", "margin", "n_symbols"])
+
+
 def score_texts(df: DataFrame, models: LanguageModels, id_col: str, text_col: str) -> DataFrame:
     """``doc_id, best, entropy, margin, n_symbols``; best is null for texts without a letter."""
 
@@ -230,15 +281,62 @@ def score_texts(df: DataFrame, models: LanguageModels, id_col: str, text_col: st
         def step(batch):
             for part in slices(batch, text_col):
                 h, size, letters = models.entropies(texts(part, text_col))
-                ranked = np.sort(h, axis=1)
-                best = h.argmin(axis=1)
-                margin = (ranked[:, 1] - ranked[:, 0]) * np.sqrt(size) if h.shape[1] > 1 else np.sqrt(size)
-                named = [models.languages[b] if n else None for b, n in zip(best, letters, strict=True)]
-                yield pa.RecordBatch.from_arrays([part.column(0).cast(pa.int64()), pa.array(named, pa.string()), pa.array(ranked[:, 0]), pa.array(margin), pa.array(size, pa.int64())], names=["doc_id", "best", "entropy", "margin", "n_symbols"])
+                yield _scored(part.column(0), h, size, letters, models.languages)
+
+        return step
+
+    return map_arrow(df.select(id_col, text_col), make, _SCORED)
+
+
+def _sums(rows: DataFrame, keys: np.ndarray, logp: np.ndarray, order: int, first: bool) -> DataFrame:
+    """Sums of the log probabilities in one part of the table; the first pass alone brings what is counted once."""
+
+    def make():
+        def step(batch):
+            for part in slices(batch, "text"):
+                symbol, owner = symbols(texts(part, "text"), order)
+                real = symbol != START
+                gram, owner, letter = grams(symbol, order)[real], owner[real], symbol[real] != BOUND
+                at, seen = _find(keys, gram)
+                at, held, n = at[seen], owner[seen], part.num_rows
+                total = np.stack([np.bincount(held, logp[at, j], n) for j in range(logp.shape[1])], axis=1)
+                once = [np.ones(n), np.bincount(owner, minlength=n), np.bincount(owner, letter, n)] if first else [np.zeros(n)] * 3
+                sums = pa.ListArray.from_arrays(pa.array(np.arange(n + 1, dtype=np.int32) * logp.shape[1]), pa.array(total.ravel()))
+                yield pa.RecordBatch.from_arrays([part.column(0).cast(pa.int64()), part.column(1), sums, *[pa.array(x.astype(np.int64)) for x in once]], names=["doc_id", "digest", "sums", "rows", "size", "letters"])
+
+        return step
+
+    return map_arrow(rows, make, "doc_id long, digest string, sums array<double>, rows long, size long, letters long")
+
+
+def score_by_parts(docs: DataFrame, counted: DataFrame, id_col: str, text_col: str, order: int, max_grams: int) -> DataFrame:
+    """As ``score_texts``, for models of any size: a pass over the texts for each ``max_grams`` grams."""
+    languages = sorted(r.lang for r in counted.select("lang").distinct().collect())
+    wanted = materialise(_distinct_grams(docs, text_col, order), "wanted")
+    passes = max(1, -(-wanted.count() // max_grams))
+    part_of = F.pmod(F.xxhash64("gram"), F.lit(passes)).cast("int")
+    known = materialise(log_probabilities(counted, wanted, languages, order).withColumn("part", part_of).repartitionByRange("part", "gram"), "log-probabilities")
+    rows = docs.select(F.col(id_col).alias("id"), F.md5(F.col(text_col).cast("binary")).alias("digest"), F.col(text_col).alias("text"))
+    found = None
+    for k in range(passes):
+        got = known.filter(F.col("part") == k).toArrow()
+        keys = got.column("gram").to_numpy().view(np.uint64)
+        logp = got.column("logp").combine_chunks().flatten().to_numpy().reshape(-1, len(languages))
+        by_key = np.argsort(keys)
+        sums = materialise(_sums(rows, keys[by_key], logp[by_key], order, k == 0), "sums")
+        found = sums if found is None else found.unionByName(sums)
+    whole = found.groupBy("doc_id", "digest").agg(F.array(*[F.sum(F.col("sums")[j]) for j in range(len(languages))]).alias("sums"), *[F.sum(c).alias(c) for c in ("rows", "size", "letters")])
+    each = whole.select("doc_id", F.expr("transform(sums, x -> x / rows)").alias("sums"), F.expr("size div rows").alias("size"), "letters", F.explode(F.expr("sequence(1, rows)")))
+
+    def make():
+        def step(batch):
+            total = batch.column(1).flatten().to_numpy(zero_copy_only=False).reshape(batch.num_rows, len(languages))
+            size = batch.column(2).to_numpy()
+            return _scored(batch.column(0), -total / np.maximum(size, 1)[:, None], size, batch.column(3).to_numpy(), languages)
 
         return step
 
-    return map_arrow(df.select(id_col, text_col), make, "doc_id long, best string, entropy double, margin double, n_symbols long")
+    return map_arrow(each.drop("col"), make, _SCORED)
 
 
 _MARGIN_BIN = "cast(least(95, floor(8 * log2(1 + margin))) as int)"
@@ -250,10 +348,13 @@ def identify(docs: DataFrame, *, learn_from: DataFrame | None = None, id_col: st
     base = docs if learn_from is None else learn_from
     known = base.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang")).filter((fold("id") != 2) & F.col("lang").isNotNull())
     held_out = (fold("doc_id") == 2).alias("held_out")
-    models = learn(known, order=order, max_grams=max_grams)
-    if models is None:
+    counted = count_learnable(known, order)
+    small = counted.count() <= max_grams
+    models = learn(counted, order) if small else None
+    if small and models is None:
         return docs.select(F.col(id_col).cast("long").alias("doc_id")).select("doc_id", held_out, F.lit(UNKNOWN).alias("lang_pred"), F.lit(0.0).alias("score"), F.lit(True).alias("rejected"), F.lit(None).cast("double").alias("entropy"))
-    scored = materialise(score_texts(docs, models, id_col, text_col), "languages")
+    scores = score_texts(docs, models, id_col, text_col) if small else score_by_parts(docs, counted, id_col, text_col, order, max_grams)
+    scored = materialise(scores, "languages")
     truth = known.select(F.col("id").alias("doc_id"), "lang").distinct()
     judged = scored.filter("best is not null").join(truth, "doc_id").withColumn("bin", F.expr(_MARGIN_BIN)).withColumn("len", F.expr(_LENGTH_BIN))
     tally = judged.groupBy("best", "len", "bin").agg(F.count("*").alias("n"), F.sum((F.col("best") == F.col("lang")).cast("long")).alias("right"), F.sum("entropy").alias("h"), F.sum(F.col("entropy") ** 2).alias("hh")).collect()

@@ -5,6 +5,7 @@ from coupled_spark.llm.boosting import BoostedTrees, isotonic
 from coupled_spark.llm.language import build, grams, identify, symbols
 from coupled_spark.llm.quality import base_failed, count_text, estimate, judge, quality, repeated_cover
 from coupled_spark.llm.toxicity import HIT, WordCoder, fit, score
+from pyspark.sql import functions as F
 
 
 def brute_cover(words, k=8):
@@ -70,6 +71,19 @@ def test_languages_are_told_apart(spark, docs_of):
     assert [q.lang_pred for q in identify(docs_of([(1, "abc", None)])).collect()] == ["und"]
 
 
+def test_models_beyond_one_table_lose_no_gram(spark, docs_of):
+    r = random.Random(8)
+    hot = [(i, speak(r, ["ka", "mo", "ti", "lu", "ne"], 60), "hot") for i in range(150)]
+    rare = [(1000 + i, speak(r, ["sch", "er", "ung"], 6), "rare") for i in range(6)]
+    rows = [*hot, *rare, hot[3], (7, "another text of a known number", "hot"), (2000, None, "hot"), (2001, "12 !", None), (2002, "日本語の", None), (None, hot[5][1], None)]
+    key = lambda q: (str(q.doc_id), q.n, q.lang_pred)
+    whole, parts = (sorted((q for q in identify(docs_of(rows), max_grams=most).withColumn("n", F.round(F.col("entropy"), 4)).collect()), key=key) for most in (600_000, 200))
+    assert len(whole) == len(parts) == len(rows)
+    for a, b in zip(whole, parts, strict=True):
+        assert a[:3] == b[:3] and a.rejected == b.rejected and abs(a.score - b.score) < 1e-6 and abs(a.entropy - b.entropy) < 1e-4
+    assert all(q.lang_pred == "rare" for q in parts if q.doc_id and 1000 <= q.doc_id < 1006)
+
+
 def test_a_small_model_still_sums_to_one():
     symbol, _ = symbols(["abra cadabra", "abracad"], 3)
     keys, n = np.unique(grams(symbol, 3)[symbol != 1], return_counts=True)
