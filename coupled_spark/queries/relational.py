@@ -377,6 +377,28 @@ for _name, _op, _f in (
     query(_name, f"{A} {_op} {B}")(lambda spark, d, f=_f: f(*_keys(spark, d)))
 
 
+def _whole_keys(spark, d):
+    return table(spark, d, "customer").select(F.col("c_nationkey").alias("k")), table(spark, d, "supplier").select(F.col("s_nationkey").alias("k"))
+
+
+def _customers_and_users(spark, d):
+    return table(spark, d, "customer").select(F.col("c_custkey").alias("k")), table(spark, d, "events").select(F.col("user_id").alias("k"))
+
+
+# The set operations above see 59 customers; these see all. The nations of all customers and suppliers
+# are the same, so EXCEPT takes customers without events.
+NATIONS, ACTIVE = ("SELECT c_nationkey AS k FROM customer", "SELECT s_nationkey AS k FROM supplier"), ("SELECT c_custkey AS k FROM customer", "SELECT user_id AS k FROM events")
+for _name, _op, _f, _pair, _sides in (
+    ("q112_union_all_whole", "UNION ALL", lambda a, b: a.unionByName(b), NATIONS, _whole_keys),
+    ("q113_union_distinct_whole", "UNION", lambda a, b: a.unionByName(b).distinct(), NATIONS, _whole_keys),
+    ("q114_intersect_whole", "INTERSECT", lambda a, b: a.intersect(b), NATIONS, _whole_keys),
+    ("q114b_intersect_all_whole", "INTERSECT ALL", lambda a, b: a.intersectAll(b), NATIONS, _whole_keys),
+    ("q115_except_whole", "EXCEPT", lambda a, b: a.subtract(b), ACTIVE, _customers_and_users),
+    ("q116_except_all_whole", "EXCEPT ALL", lambda a, b: a.exceptAll(b), NATIONS, _whole_keys),
+):
+    query(_name, f" {_op} ".join(_pair))(lambda spark, d, f=_f, sides=_sides: f(*sides(spark, d)))
+
+
 # ---- scalar functions ------------------------------------------------------------------------
 
 
