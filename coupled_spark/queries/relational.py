@@ -121,6 +121,15 @@ for _name, _how, _sql in (("q73_join_left", "left", "LEFT"), ("q74_join_full", "
     query(_name, f"SELECT c_custkey, o_orderkey FROM {CO.format(_sql)}")(lambda spark, d, how=_how: _customer_orders(spark, d, how).select("c_custkey", "o_orderkey"))
 
 
+# The outer joins above leave out customers and orders by their keys; these keep all. Rows without a partner come from the price.
+for _name, _how, _sql in (("q73_join_left_whole", "left", "LEFT"), ("q74_join_full_whole", "full", "FULL"), ("q74b_join_right_whole", "right", "RIGHT")):
+
+    @query(_name, f"SELECT c_custkey, o_orderkey FROM customer {_sql} JOIN orders ON c_custkey = o_custkey AND o_totalprice > 300000")
+    def _outer_whole(spark, d, how=_how):
+        c, o = table(spark, d, "customer"), table(spark, d, "orders")
+        return c.join(o, (c.c_custkey == o.o_custkey) & (o.o_totalprice > 300000), how).select("c_custkey", "o_orderkey")
+
+
 @query("q75_join_semi", "SELECT event_id FROM events WHERE user_id IN (SELECT c_custkey FROM customer WHERE c_nationkey < 5)")
 def q75(spark, d):
     e, c = table(spark, d, "events"), table(spark, d, "customer").filter("c_nationkey < 5")

@@ -32,3 +32,14 @@ def test_set_operations_take_every_customer(spark, op):
         assert len(got) == size("customer") + size("supplier")
     if op == "q116_except_all":
         assert len(got) >= size("customer") - size("supplier")
+
+
+@pytest.mark.parametrize("join", ["q73_join_left", "q74_join_full", "q74b_join_right"])
+def test_outer_joins_keep_every_row(spark, join):
+    got, want = both(spark, f"{join}_whole")
+    assert got == want
+    customers, orders = {c for c, _ in got if c is not None}, [o for _, o in got if o is not None]
+    if join != "q74b_join_right":
+        assert len(customers) == size("customer") and any(o is None for _, o in got)
+    if join != "q73_join_left":
+        assert len(orders) == len(set(orders)) == size("orders") and any(c is None for c, _ in got)
