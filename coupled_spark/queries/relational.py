@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from coupled_spark.queries.tensor import MONTH, T1, T2B, f_, t1, t2b
-from coupled_spark.sources.ingest import coordinate_schema, month_index, table
+from coupled_spark.sources.ingest import coordinate_schema, month_index, places_at_scale, table
 from coupled_spark.sources.store import scratch
 
 QUERIES: dict = {}
@@ -354,6 +354,13 @@ def q108(spark, d):
     return first.withColumn("place", F.row_number().over(Window.orderBy(F.asc_nulls_last("n"), "c_custkey")).cast("long"))
 
 
+@query("q108_sort_nulls_whole", "SELECT c_custkey, n, row_number() OVER (ORDER BY n ASC NULLS LAST, c_custkey) AS place FROM customer LEFT JOIN (SELECT user_id, count(*) AS n FROM events GROUP BY 1) u ON c_custkey = user_id")
+def q108_whole(spark, d):
+    u = table(spark, d, "events").groupBy("user_id").agg(F.count("*").alias("n"))
+    c = table(spark, d, "customer").join(u, F.col("c_custkey") == F.col("user_id"), "left").select("c_custkey", "n")
+    return places_at_scale(c, "place", F.asc_nulls_last("n"), F.asc("c_custkey"))
+
+
 @query("q109_limit_topk", "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 10")
 def q109(spark, d):
     return table(spark, d, "orders").select("o_orderkey", "o_totalprice").orderBy(F.desc("o_totalprice"), "o_orderkey").limit(10)

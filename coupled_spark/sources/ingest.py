@@ -42,6 +42,22 @@ def dictionary_at_scale(df: DataFrame, key: str) -> DataFrame:
     return spread.withColumn("rank", rank).join(F.broadcast(offset), "part").select((F.col("before") + F.col("rank")).alias("idx"), "key")
 
 
+def places_at_scale(df: DataFrame, name: str, *order: Column) -> DataFrame:
+    """``df`` with each row's place from 1 up in a total order, nulls as ``order`` puts them; without one task that sorts all rows."""
+    from coupled_spark.sources.store import commit
+
+    spark = df.sparkSession
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    spread = commit(df.repartitionByRange(parts, *order).withColumn("__part", F.spark_partition_id()), "places")
+    offsets, total = [], 0
+    for part, n in sorted((r["__part"], r.n) for r in spread.groupBy("__part").agg(F.count("*").alias("n")).collect()):
+        offsets.append((part, total))
+        total += n
+    offset = spark.createDataFrame(offsets, "__part int, __before long")
+    rank = F.row_number().over(Window.partitionBy("__part").orderBy(*order))
+    return spread.withColumn("__rank", rank).join(F.broadcast(offset), "__part").select(*df.columns, (F.col("__before") + F.col("__rank")).alias(name))
+
+
 def customer_part_month(spark: SparkSession, sf_dir: str, agg: str = "sum") -> SparseTensor:
     lines = table(spark, sf_dir, "lineitem").select("l_orderkey", F.col("l_partkey").alias("part"), month_index(F.col("l_shipdate")).alias("month"), "l_quantity")
     orders = table(spark, sf_dir, "orders").select("o_orderkey", F.col("o_custkey").alias("customer"))

@@ -43,3 +43,11 @@ def test_outer_joins_keep_every_row(spark, join):
         assert len(customers) == size("customer") and any(o is None for _, o in got)
     if join != "q73_join_left":
         assert len(orders) == len(set(orders)) == size("orders") and any(c is None for c, _ in got)
+
+
+def test_null_placement_shows_the_nulls(spark):
+    got, want = both(spark, "q108_sort_nulls_whole")
+    assert got == want and len(got) == size("customer")
+    by_place = [n for _, n, _ in sorted(got, key=lambda r: r[2])]
+    nulls = by_place.count(None)
+    assert 0 < nulls < len(got) and by_place[-nulls:] == [None] * nulls
