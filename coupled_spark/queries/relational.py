@@ -254,6 +254,21 @@ def q91b(spark, d):
     return q91(spark, d).unpivot("type", ["n0", "n1", "n2"], "name", "val").filter("val is not null")
 
 
+#: The pivot above names three nations; this one names all 25.
+ALL_NATIONS = range(25)
+
+
+@query("q91_pivot_whole", f"WITH {T2B} SELECT type, " + ", ".join(f"sum(val) FILTER (nation = {n}) AS n{n}" for n in ALL_NATIONS) + " FROM t2b GROUP BY type")
+def q91_whole(spark, d):
+    wide = t2b(spark, d).df.groupBy("type").pivot("nation", list(ALL_NATIONS)).agg(F.sum("val"))
+    return wide.select("type", *[F.col(str(n)).alias(f"n{n}") for n in ALL_NATIONS])
+
+
+@query("q91b_unpivot_whole", f"WITH {T2B} SELECT type, 'n' || nation AS name, sum(val) AS val FROM t2b GROUP BY ALL")
+def q91b_whole(spark, d):
+    return q91_whole(spark, d).unpivot("type", [f"n{n}" for n in ALL_NATIONS], "name", "val").filter("val is not null")
+
+
 @query("q92_approx_distinct")
 def q92(spark, d):
     return table(spark, d, "lineitem").agg(F.approx_count_distinct("l_partkey").alias("parts"), F.approx_count_distinct("l_orderkey").alias("orders"))

@@ -51,3 +51,11 @@ def test_null_placement_shows_the_nulls(spark):
     by_place = [n for _, n, _ in sorted(got, key=lambda r: r[2])]
     nulls = by_place.count(None)
     assert 0 < nulls < len(got) and by_place[-nulls:] == [None] * nulls
+
+
+@pytest.mark.parametrize("name", ["q91_pivot_whole", "q91b_unpivot_whole"])
+def test_pivot_names_every_nation(spark, name):
+    got, want = both(spark, name)
+    assert got == want
+    cells = sum(v is not None for r in got for v in r[:-1]) if name == "q91_pivot_whole" else len(got)
+    assert cells == 6 * 25
