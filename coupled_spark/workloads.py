@@ -59,12 +59,12 @@ def methods(problem: CoupledProblem, rank: int = RANK) -> dict[str, Callable[[],
     }
 
 
-def sweep_length(spark: SparkSession, lengths: Iterable[int] = (1_000, 10_000, 100_000), rivals: int = 1_000) -> list[RunRecord]:
-    """Random cubes of ten nonzeros an index with a square matrix on the first mode; competitors up to ``rivals``."""
+def sweep_length(spark: SparkSession, lengths: Iterable[int] = (1_000, 10_000, 100_000)) -> list[RunRecord]:
+    """Random cubes of ten nonzeros an index with a square matrix on the first mode; competitors refuse by their own limits."""
     out = []
     for n in lengths:
         p = stored(random_problem(spark, n))
-        out += [timed("length", m, n, run) for m, run in methods(p).items() if m == "reuse" or n <= rivals]
+        out += [timed("length", m, n, run) for m, run in methods(p).items()]
     return out
 
 
@@ -75,24 +75,23 @@ def sweep_density(spark: SparkSession, sf_dir: str, percents: Iterable[int] = (1
         keep = F.pmod(F.col("customer") * 31 + F.col("part") * 7 + F.col("month"), F.lit(100)) < p
         thin = SideMatrix(side.df.filter(F.pmod(F.col("i") * 31 + F.col("j") * 7, F.lit(100)) < p), side.n_columns)
         problem = stored(CoupledProblem(whole.with_rows(whole.df.filter(keep)), {"customer": [thin]}))
-        out.append(timed("density", "reuse", p, lambda problem=problem: one_sweep(problem)))
+        out += [timed("density", m, p, run) for m, run in methods(problem).items()]
     return out
 
 
 def sweep_rank(spark: SparkSession, sf_dir: str, ranks: Iterable[int] = (10, 20, 40, 80, 160)) -> list[RunRecord]:
     p = stored(CoupledProblem(ingest.customer_part_month(spark, sf_dir), {"customer": [ingest.customer_nation(spark, sf_dir)]}))
-    return [timed("rank", "reuse", r, lambda r=r: one_sweep(p, r)) for r in ranks]
+    return [timed("rank", m, r, run) for r in ranks for m, run in methods(p, r).items()]
 
 
 def sweep_order(spark: SparkSession, sf_dir: str, orders: Iterable[int] = (3, 4, 5, 6), max_strata: int = 64) -> list[RunRecord]:
-    """Orders 3 to 6 without side data; block descent is refused where its strata could not end."""
+    """Orders 3 to 6 without side data; block descent refuses by itself where its strata could not end."""
     out = []
     for n in orders:
         tensor = ingest.customer_part_month(spark, sf_dir) if n == 3 else ingest.higher_order(spark, sf_dir, n)
         p = stored(CoupledProblem(tensor))
         out.append(timed("order", "reuse", n, lambda p=p: one_sweep(p)))
-        if 4 ** (n - 1) > max_strata:
-            out.append(timed("order", "block_sgd", n, lambda p=p: len(block_sgd(p, RANK, blocks=4, epochs=1, max_strata=max_strata)[1])))
+        out.append(timed("order", "block_sgd", n, lambda p=p: len(block_sgd(p, RANK, blocks=4, epochs=1, max_strata=max_strata)[1])))
     return out
 
 
@@ -139,4 +138,4 @@ def sweep_machines(sf_dir: str, cores: Iterable[int] = (1, 2, 4)) -> list[RunRec
 
 def all_sweeps(spark: SparkSession, sf_dir: str) -> list[RunRecord]:
     sizes = [sf_dir.replace("sf0.1", s) for s in ("sf0.001", "sf0.01", "sf0.1")] if sf_dir.endswith("sf0.1") else [sf_dir]
-    return [*sweep_length(spark), *sweep_density(spark, sf_dir), *sweep_rank(spark, sf_dir), *sweep_order(spark, sf_dir), *sweep_plain(spark, sizes), *sweep_mttkrp(spark, sf_dir), *sweep_ordering(spark, sf_dir), *sweep_gram(spark)]
+    return [*sweep_length(spark), *sweep_density(spark, sf_dir), *sweep_rank(spark, sf_dir), *sweep_order(spark, sf_dir), *sweep_machines(sf_dir), *sweep_plain(spark, sizes), *sweep_mttkrp(spark, sf_dir), *sweep_ordering(spark, sf_dir), *sweep_gram(spark)]

@@ -1,3 +1,5 @@
+import os
+
 import pytest
 
 from coupled_spark import workloads
@@ -7,12 +9,34 @@ from coupled_spark.sources.random_source import RandomTensorSource
 from coupled_spark.sources.store import load_tensor, save_bucketed, save_tensor
 from coupled_spark.sources.synth import random_problem
 
+DATA = "/root/testdata/sf0.001"
+
 
 def test_sweeps_run(spark):
     records = workloads.sweep_length(spark, (60,)) + workloads.sweep_gram(spark, 100, 3)
     assert {r.method for r in records if r.status == "ok"} == {"reuse", "block_sgd", "gradient_opt", "native", "per_partition", "per_row", "self_join"}
 
 
+@pytest.mark.skipif(not os.path.isdir(DATA), reason="test tables are not here")
+def test_competitors_run_in_every_sweep(spark):
+    three = {"reuse", "block_sgd", "gradient_opt"}
+    for records in (workloads.sweep_density(spark, DATA, (10,)), workloads.sweep_rank(spark, DATA, (2,))):
+        assert {r.method for r in records if r.status == "ok"} == three
+    by = {(r.method, r.size): r.status for r in workloads.sweep_order(spark, DATA, (3, 5))}
+    assert by["block_sgd", 3] == "ok" and by["block_sgd", 5].startswith("refused") and by["reuse", 5] == "ok"
+
+
+def test_all_sweeps_take_machines(monkeypatch):
+    for name in [n for n in vars(workloads) if n.startswith("sweep_")]:
+        monkeypatch.setattr(workloads, name, lambda *a, name=name: [name])
+    assert "sweep_machines" in workloads.all_sweeps(None, DATA)
+
+
+@pytest.mark.skipif(not os.path.isdir(DATA), reason="test tables are not here")
+def test_machines_end_well():
+    assert [(r.size, r.status) for r in workloads.sweep_machines(DATA, (1,))] == [(1, "ok")]
+
+
 def test_out_of_memory_and_refusals_are_recorded(spark):
     problem = random_problem(spark, 50, 100, order=4)
     run = workloads.methods(CoupledProblem(problem.tensor, problem.sides), 2)
