@@ -162,6 +162,9 @@ def q170(spark, d):
 
 # ---- discovery workloads, and the tensors they read ------------------------------------------------
 
+#: Sweeps of every fit here.
+SWEEPS = 5
+
 
 def publications(spark, d) -> CoupledProblem:
     """Part by supplier by the supplier's nation, as papers, authors and institutions; parts by category."""
@@ -206,7 +209,7 @@ def disc_reviews_input(spark, d):
     return _side_rows(p.sides["customer"][0], "links").unionByName(_side_rows(p.sides["part"][0], "category"))
 
 
-def _concepts(spark, problem: CoupledProblem, labels: dict[str, DataFrame], rank: int = 3, sweeps: int = 2, k: int = 5) -> DataFrame:
+def _concepts(spark, problem: CoupledProblem, labels: dict[str, DataFrame], rank: int = 3, sweeps: int = SWEEPS, k: int = 5) -> DataFrame:
     fit = coupled_als(problem, rank, max_iter=sweeps)
     return discover.top_concepts(fit.factors.tensor, labels, k)
 
@@ -222,7 +225,7 @@ query("q_disc_reviews")(lambda spark, d: _concepts(spark, reviews(spark, d), {"p
 
 @query("q_temporal_profile")
 def temporal_profile(spark, d):
-    fit = coupled_als(problem_cn(spark, d), 2, max_iter=2)
+    fit = coupled_als(problem_cn(spark, d), 2, max_iter=SWEEPS)
     return discover.temporal_profile(fit.factors.tensor["month"])
 
 
@@ -234,7 +237,7 @@ def extra_events_input(spark, d):
 @query("q_extra_events")
 def extra_events(spark, d):
     users = SideMatrix(table(spark, d, "customer").join(table(spark, d, "events").select(F.col("user_id").alias("c_custkey")).distinct(), "c_custkey", "left_semi").select(F.col("c_custkey").alias("i"), F.col("c_nationkey").cast("long").alias("j"), F.lit(1.0).alias("val")), 25)
-    return coupled_als(CoupledProblem(t3(spark, d), {"user": [users]}), 3, max_iter=2).history_frame(spark)
+    return coupled_als(CoupledProblem(t3(spark, d), {"user": [users]}), 3, max_iter=SWEEPS).history_frame(spark)
 
 
 def _token_tensor(rows: DataFrame, modes: tuple[str, ...]) -> SparseTensor:
@@ -258,7 +261,7 @@ def extra_docs(spark, d):
     labels = table(spark, d, "labels")
     both = labels.select(F.col("doc_id").alias("i"), F.explode(F.array(F.struct(F.lit(0).cast("long").alias("j"), F.col("quality").cast("double").alias("val")), F.struct(F.lit(1).cast("long").alias("j"), F.col("toxic").cast("double").alias("val")))).alias("c")).select("i", "c.j", "c.val").filter("val <> 0")
     tensor = SparseTensor(extra_docs_input(spark, d), ("doc", "token", "source"))
-    return coupled_als(CoupledProblem(tensor, {"doc": [SideMatrix(both, 2)]}), 2, max_iter=1).history_frame(spark)
+    return coupled_als(CoupledProblem(tensor, {"doc": [SideMatrix(both, 2)]}), 2, max_iter=SWEEPS).history_frame(spark)
 
 
 @query("q_extra_convs_input", "WITH tok AS (SELECT conv_id, role, unnest(regexp_split_to_array(lower(text), '[^a-z0-9]+')) AS token FROM conversations), names AS (SELECT token, row_number() OVER (ORDER BY token) - 1 AS id FROM (SELECT DISTINCT token FROM tok) WHERE token <> ''), roles AS (SELECT role, row_number() OVER (ORDER BY role) - 1 AS rid FROM (SELECT DISTINCT role FROM conversations)) SELECT conv_id AS conv, rid AS role, id AS token, CAST(count(*) AS DOUBLE) AS val FROM tok JOIN names USING (token) JOIN roles USING (role) GROUP BY ALL")
@@ -269,7 +272,7 @@ def extra_convs_input(spark, d):
     return _token_tensor(rows, ("conv", "role", "token")).df
 
 
-query("q_extra_convs")(lambda spark, d: coupled_als(CoupledProblem(SparseTensor(extra_convs_input(spark, d), ("conv", "role", "token"))), 2, max_iter=1).history_frame(spark))
+query("q_extra_convs")(lambda spark, d: coupled_als(CoupledProblem(SparseTensor(extra_convs_input(spark, d), ("conv", "role", "token"))), 2, max_iter=SWEEPS).history_frame(spark))
 
 PAGE = "SELECT page_id, regexp_extract(url, '^[a-z]+://([^/]+)', 1) AS domain, regexp_extract(url, '^[a-z]+://[^/]+/([^/?#]*)', 1) AS path FROM pages"
 
@@ -283,7 +286,7 @@ def extra_pages_input(spark, d):
     return SparseTensor.from_frame(rows, ("page", "domain", "path"), "one", "max").df
 
 
-query("q_extra_pages")(lambda spark, d: coupled_als(CoupledProblem(SparseTensor(extra_pages_input(spark, d), ("page", "domain", "path"))), 2, max_iter=1).history_frame(spark))
+query("q_extra_pages")(lambda spark, d: coupled_als(CoupledProblem(SparseTensor(extra_pages_input(spark, d), ("page", "domain", "path"))), 2, max_iter=SWEEPS).history_frame(spark))
 
 
 @query("q_extra_embed_input", "SELECT vec_id AS vec, dim, round(v::DOUBLE, 6) AS val FROM (SELECT vec_id, unnest(range(len(embedding))) AS dim, unnest(embedding) AS v FROM embeddings) WHERE v <> 0")
@@ -296,4 +299,4 @@ def extra_embed_input(spark, d):
 def extra_embed(spark, d):
     """A tensor of two modes: plain matrix factorization, coupled with the labels."""
     labels = SideMatrix(table(spark, d, "embeddings").select(F.col("vec_id").alias("i"), F.col("label").cast("long").alias("j"), F.lit(1.0).alias("val")), 10)
-    return coupled_als(CoupledProblem(SparseTensor(extra_embed_input(spark, d), ("vec", "dim")), {"vec": [labels]}), 3, max_iter=2).history_frame(spark)
+    return coupled_als(CoupledProblem(SparseTensor(extra_embed_input(spark, d), ("vec", "dim")), {"vec": [labels]}), 3, max_iter=SWEEPS).history_frame(spark)

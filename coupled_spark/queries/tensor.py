@@ -351,12 +351,12 @@ def q36(spark, d):
     return reduce(DataFrame.unionByName, parts)
 
 
-query("q37_als_fit_history")(lambda spark, d: coupled_als(problem_cn(spark, d), 3, max_iter=3).history_frame(spark))
+query("q37_als_fit_history")(lambda spark, d: coupled_als(problem_cn(spark, d), 3, max_iter=5).history_frame(spark))
 
 
 @query("q38_cp_als")
 def q38(spark, d):
-    fit = cp_als(t2b(spark, d), 3, max_iter=3)
+    fit = cp_als(t2b(spark, d), 3, max_iter=5)
     return spark.createDataFrame([(r, float(n), fit.history[-1]["total"]) for r, n in enumerate(fit.norms)], "r int, norm double, loss double")
 
 
@@ -462,7 +462,7 @@ def q50(spark, d):
 
 @query("q51_block_sgd")
 def q51(spark, d):
-    _, history = baselines.block_sgd(CoupledProblem(t2b(spark, d)), 2, blocks=2, epochs=1)
+    _, history = baselines.block_sgd(CoupledProblem(t2b(spark, d)), 2, blocks=2, epochs=5)
     return spark.createDataFrame([(h["epoch"], h["loss"], h["strata"], h["rows_moved"]) for h in history], "epoch int, loss double, strata int, rows_moved long")
 
 
