@@ -16,17 +16,16 @@ their own. An empty table gives no pieces. Other columns are not read.
 from __future__ import annotations
 
 import os
-import re
 import zlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coupled_spark.llm.common import hold, map_arrow, materialise, slices, table, texts
+from coupled_spark.llm.common import hold, map_arrow, materialise, slices, table
 
-_SPLIT = re.compile(r"[ \n\t]+")
 _MARKS = ".,;:!?|"
 # letters under this point are their own normal form, and all but one lower to one letter
 _LATIN_END, _DOTTED_I = "\u0250", "\u0130"
@@ -49,7 +48,7 @@ class ChunkEncoder:
     blanks between them, and told apart again by the tokens that end a word.
     """
 
-    def __init__(self, tokenizer_file: str, remember: int = 200_000):
+    def __init__(self, tokenizer_file: str, remember: int = 500_000):
         # a task has one core: the library's own threads would only wait for each other
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
@@ -88,7 +87,7 @@ class ChunkEncoder:
                 start = end
         return out
 
-    def _new(self, chunks: set[str]) -> dict[str, bytes]:
+    def _new(self, chunks: list[str]) -> dict[str, bytes]:
         split, odd, words = [], [], set()
         for chunk in chunks:
             stem = chunk.rstrip(_MARKS)
@@ -110,17 +109,30 @@ class ChunkEncoder:
             self.marks = {"": b""}
         return out | self._encode(odd)
 
+    def encode_column(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts of a column in one array, and where each text's ids end.
+
+        Chunks are split and numbered by Arrow; Python sees a slice's distinct chunks only.
+        """
+        split = pc.ascii_split_whitespace(pc.fill_null(column, ""))
+        numbered = split.flatten().dictionary_encode()
+        chunks = numbered.dictionary.to_pylist()
+        found = list(map(self.known.get, chunks))
+        if missing := [i for i, ids in enumerate(found) if ids is None]:
+            fresh = self._new([chunks[i] for i in missing])
+            for i in missing:
+                found[i] = fresh[chunks[i]]
+            if len(self.known) + len(fresh) <= self.remember:
+                self.known |= fresh
+        bounds = np.concatenate([[0], np.cumsum(np.fromiter(map(len, found), np.int64, len(found)) // 4)])
+        own = pa.ListArray.from_arrays(pa.array(bounds, pa.int32()), pa.array(np.frombuffer(b"".join(found), dtype="<u4")))
+        placed = own.take(numbered.indices)
+        return placed.flatten().to_numpy(), placed.offsets.to_numpy()[split.offsets.to_numpy()[1:]].astype(np.int64)
+
     def encode_batch(self, batch: list[str]) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of each text."""
-        known = self.known
-        chunked = [_SPLIT.split(t) for t in batch]
-        fresh = self._new({c for chunks in chunked for c in chunks if c not in known})
-        if len(known) + len(fresh) <= self.remember:
-            known |= fresh
-            get = known.__getitem__
-        else:
-            get = lambda c: known[c] if c in known else fresh[c]
-        return [b"".join(map(get, chunks)) for chunks in chunked]
+        ids, ends = self.encode_column(pa.array(batch, pa.string()))
+        return [part.tobytes() for part in np.split(ids, ends[:-1])] if batch else []
 
 
 def encoder(tokenizer_file: str) -> ChunkEncoder:
@@ -129,20 +141,20 @@ def encoder(tokenizer_file: str) -> ChunkEncoder:
 
 
 def cut_pieces(df: DataFrame, tokenizer_file: str, end_id: int = 2, max_len: int = 4096, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    end = np.asarray([end_id], dtype="<u4").tobytes()
-
     def make():
         enc = encoder(tokenizer_file)
 
         def step(batch):
-            for part in slices(batch, text_col, 2 << 20):
+            for part in slices(batch, text_col, 4 << 20):
+                ids, ends = enc.encode_column(part.column(1))
+                view = memoryview(np.insert(ids, ends, end_id).astype("<u4", copy=False)).cast("B")
                 rows: list[tuple] = []
-                for doc, ids in zip(part.column(0).to_pylist(), enc.encode_batch(texts(part, text_col)), strict=True):
-                    view = memoryview(ids + end)
-                    total, start = len(view) // 4, 0
+                at = 0
+                for doc, end in zip(part.column(0).to_pylist(), (ends + np.arange(1, len(ends) + 1)).tolist(), strict=True):
+                    total, start = end - at, 0
                     for n in binary_lengths(total, max_len):
-                        rows.append((doc, start, n, zlib.crc32(view[4 * start : 4 * (start + n)]), total))
-                        start += n
+                        rows.append((doc, start, n, zlib.crc32(view[4 * at : 4 * (at + n)]), total))
+                        start, at = start + n, at + n
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows, strict=True)], names=["doc_id", "start", "length", "ids_crc32", "doc_tokens"])
 
         return step
