@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coupled_spark.llm.common import map_arrow, materialise, table, utf8
+from coupled_spark.llm.common import map_arrow, materialise, maybe_ids, settle, table, utf8
 
 _CHUNKS = "record_key long, record_id long, chunk_no long, data binary, running_digest string, last boolean"
 _READ = "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long"
@@ -105,18 +105,37 @@ class RecordReader:
         return number("WARC-Record-ID"), int(f["X-Payload-Length"]), said, f["WARC-Type"], number("WARC-Refers-To") if "WARC-Refers-To" in f else None
 
 
+#: So many revisits (16 bytes each) are broadcast; more are joined with the records that may be among them.
+_BROADCAST_REVISITS = 500_000
+
+
 def find_revisits(pages: DataFrame, id_col: str, payload_col: str, min_revisit_bytes: int) -> DataFrame:
     """``id, refers_to`` of every record whose payload an earlier identifier has."""
     digests = pages.select(F.col(id_col).alias("id"), utf8(F.col(payload_col)).alias("p")).select("id", F.unhex(F.sha1("p")).alias("digest"), F.octet_length("p").alias("size")).filter(F.col("size") >= min_revisit_bytes)
-    firsts = digests.groupBy("digest").agg(F.min("id").alias("refers_to"), F.count("*").alias("n")).filter("n > 1")
+    digests = materialise(digests, "payload-digests")
+    # both sides of the join are tables, so that a payload of very many records can be split
+    firsts = materialise(digests.groupBy("digest").agg(F.min("id").alias("refers_to"), F.count("*").alias("n")).filter("n > 1"), "first-records")
     return digests.join(firsts, "digest").filter("id <> refers_to").select("id", "refers_to").distinct()
 
 
+def _with_references(rows: DataFrame, revisits: DataFrame) -> DataFrame:
+    """``rows`` with ``refers_to``: no payload is shuffled but, past the broadcast, those of likely revisits."""
+    if revisits.count() <= _BROADCAST_REVISITS:
+        return rows.join(F.broadcast(revisits), "id", "left")
+    none = F.lit(None).cast("long").alias("refers_to")
+    tested = maybe_ids(rows, revisits.select("id"), "id")
+    return tested.filter("__maybe").drop("__maybe").join(revisits, "id", "left").unionByName(tested.filter("not __maybe").select(*rows.columns, none))
+
+
 def write_archive(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", payload_col: str = "html", *, min_revisit_bytes: int = 0, chunk_bytes: int = 1 << 16) -> DataFrame:
     """The chunked record table of ``pages``, written once to the shared folder."""
-    revisits = find_revisits(pages, id_col, payload_col, min_revisit_bytes)
+    return settle(lambda: _chunk_rows(pages, id_col, url_col, payload_col, min_revisit_bytes, chunk_bytes), "warc")
+
+
+def _chunk_rows(pages: DataFrame, id_col: str, url_col: str, payload_col: str, min_revisit_bytes: int, chunk_bytes: int) -> DataFrame:
+    revisits = materialise(find_revisits(pages, id_col, payload_col, min_revisit_bytes), "revisits")
     rows = pages.select(F.col(id_col).alias("id"), F.col(url_col).alias("url"), utf8(F.col(payload_col)).alias("payload"))
-    rows = rows.join(revisits, "id", "left").select(F.monotonically_increasing_id().alias("key"), "id", "url", "payload", "refers_to")
+    rows = _with_references(rows, revisits).select(F.monotonically_increasing_id().alias("key"), "id", "url", "payload", "refers_to")
 
     def make():
         def step(batch):
@@ -135,7 +154,7 @@ def write_archive(pages: DataFrame, id_col: str = "page_id", url_col: str = "url
 
         return step
 
-    return materialise(map_arrow(rows, make, _CHUNKS), "warc")
+    return map_arrow(rows, make, _CHUNKS)
 
 
 def _chunk_batch(rows: list[tuple]) -> pa.RecordBatch:
