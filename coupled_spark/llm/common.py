@@ -4,9 +4,12 @@ from __future__ import annotations
 
 import atexit
 import ctypes
+import gc
 import math
 import uuid
 from collections.abc import Callable, Iterable, Iterator
+from contextlib import contextmanager
+from functools import reduce
 
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -14,6 +17,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _LOCAL_FALLBACK = "/tmp/coupled_spark_shared"
+BUCKET_BITS = 32768  # fixed by Spark's bitmap functions
 _written: list[tuple[SparkSession, str]] = []
 
 
@@ -22,11 +26,17 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one only where none is set."""
+    """The folder that driver and executors share; a local one only where all run in one process."""
     found = spark.conf.get("spark.checkpoint.dir", None)
+    if not found and not _one_process(spark.sparkContext.master):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
     return (found or _LOCAL_FALLBACK).rstrip("/")
 
 
+def _one_process(master: str) -> bool:
+    return master == "local" or master.startswith("local[")
+
+
 def _remove(spark: SparkSession, path: str) -> None:
     jvm = spark.sparkContext._jvm
     target = jvm.org.apache.hadoop.fs.Path(path)
@@ -50,11 +60,32 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/coupled_spark/{label}-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
     _written.append((spark, path))
+    with small_batches(spark):
+        df.write.option("compression", "zstd").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def settle(make: Callable[[], DataFrame], label: str) -> DataFrame:
+    """Write the frame that ``make`` gives, and delete all that ``make`` has written on the way.
+
+    The driver's garbage is collected as well, for the shuffles of deleted steps go with it.
+    """
+    before = len(_written)
+    out = materialise(make(), label)
+    done, _written[before:] = _written[before:-1], _written[-1:]
+    for spark, path in done:
+        _remove(spark, path)
+    gc.collect()
+    out.sparkSession.sparkContext._jvm.System.gc()
+    return out
+
+
+def plain(names: Iterable[str]) -> list[Column]:
+    """Columns by their names as they are, dots included."""
+    return [F.col(f"`{n.replace('`', '``')}`") for n in names]
+
+
 def fold(id_col: str = "doc_id") -> Column:
     """crc32 of the decimal identifier modulo 4; fold 2 is held out everywhere."""
     return F.pmod(F.crc32(F.col(id_col).cast("string").cast("binary")), F.lit(4)).cast("int")
@@ -82,10 +113,16 @@ def give_back() -> None:
         return
 
 
-def small_batches(spark: SparkSession, rows: int = 1024) -> None:
-    """Texts may be long: a batch is to hold a few MB of them, not 10,000 rows."""
-    if int(spark.conf.get(_BATCH_ROWS)) > rows or int(spark.conf.get(_BATCH_ROWS)) <= 0:
+@contextmanager
+def small_batches(spark: SparkSession, rows: int = 1024) -> Iterator[None]:
+    """Texts may be long: while a table is written, a batch holds a few MB of them, not 10,000 rows."""
+    before = spark.conf.get(_BATCH_ROWS)
+    if not 0 < int(before) <= rows:
         spark.conf.set(_BATCH_ROWS, str(rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(_BATCH_ROWS, before)
 
 
 def map_arrow(
@@ -110,7 +147,6 @@ def map_arrow(
         del step
         give_back()
 
-    small_batches(df.sparkSession)
     return df.mapInArrow(run, schema)
 
 
@@ -140,26 +176,57 @@ def utf8(column: Column) -> Column:
     return F.coalesce(column.cast("binary"), F.lit(b""))
 
 
-def _id_filter(rows: DataFrame, ids: DataFrame, id_col: str, max_filter_bits: int) -> DataFrame | None:
-    """``rows`` with ``__maybe``: false only where the identifier is surely not among ``ids``.
+#: A filter's bitmaps are broadcast in at most so many parts, each of a bounded size.
+FILTER_PARTS = 8
+
+
+def filter_bits(n_rows: int, bits_per_row: int = 16) -> int:
+    return max(BUCKET_BITS, 1 << math.ceil(math.log2(max(1, n_rows * bits_per_row))))
+
 
-    The filter is a bitmap of 16 bits an identifier, joined as one broadcast of
-    ``max_filter_bits`` / 8 bytes at most; None where it would be larger.
+def with_bit(rows: DataFrame, bitmaps: DataFrame, cell: Column, bits: int, part_bits: int, name: str) -> DataFrame:
+    """``rows`` with ``name``: whether the bit of ``cell`` (from 1) is set in ``bitmaps`` (bucket, bitmap).
+
+    The bitmaps are broadcast in parts of ``part_bits`` / 8 bytes at most; of more than
+    ``FILTER_PARTS`` such parts none is broadcast, and rows meet their bucket by a shuffle.
     """
-    bits = max(32768, 1 << math.ceil(math.log2(max(1, 16 * ids.count()))))
-    if bits > max_filter_bits:
-        return None
-    cell = F.pmod(F.xxhash64(id_col), F.lit(bits)) + 1
-    bitmaps = ids.select(cell.alias("c")).groupBy(F.expr("bitmap_bucket_number(c)").alias("__bucket")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(c))").alias("__bitmap"))
+    parts = -(-bits // part_bits)
     octet = F.conv(F.hex(F.expr("substring(__bitmap, cast(bitmap_bit_position(__cell) div 8 + 1 as int), 1)")), 16, 10).cast("int")
     bit = F.expr("shiftleft(1, cast(bitmap_bit_position(__cell) % 8 as int))")
-    placed = rows.withColumn("__cell", cell).withColumn("__at", F.expr("bitmap_bucket_number(__cell)"))
-    tested = placed.join(F.broadcast(bitmaps), F.col("__at") == F.col("__bucket"), "left")
-    return tested.select(*rows.columns, F.coalesce(octet.bitwiseAND(bit) != 0, F.lit(False)).alias("__maybe"))
+    own = [*rows.columns]
+    out = rows.withColumn("__cell", cell).withColumn("__at", F.expr("bitmap_bucket_number(__cell)")).withColumn("__set", F.lit(False))
+    per_part = max(1, part_bits // BUCKET_BITS)
+    for k in range(parts if parts <= FILTER_PARTS else 1):
+        some = bitmaps.select(F.col("bucket").alias("__bucket"), F.col("bitmap").alias("__bitmap"))
+        if parts > 1:
+            some = some.filter((F.col("__bucket") - 1).between(k * per_part, (k + 1) * per_part - 1)) if parts <= FILTER_PARTS else some
+        joined = out.join(F.broadcast(some) if parts <= FILTER_PARTS else some, F.col("__at") == F.col("__bucket"), "left")
+        now = F.col("__set") | (F.col("__bitmap").isNotNull() & (octet.bitwiseAND(bit) != 0))
+        out = joined.withColumn("__set", F.coalesce(now, F.lit(False))).drop("__bucket", "__bitmap")
+    return out.select(*plain(own), F.col("__set").alias(name))
+
+
+def _id_filter(rows: DataFrame, ids: DataFrame, id_col: str, part_bits: int) -> DataFrame | None:
+    """``rows`` with ``__maybe``: false only where the identifier is surely not among ``ids``.
+
+    A bitmap of 16 bits an identifier; None where it would not be broadcast.
+    """
+    bits = filter_bits(ids.count())
+    if bits > FILTER_PARTS * part_bits:
+        return None
+    cell = F.pmod(F.xxhash64(*plain([id_col])), F.lit(bits)) + 1
+    bitmaps = ids.select(cell.alias("c")).groupBy(F.expr("bitmap_bucket_number(c)").alias("bucket")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(c))").alias("bitmap"))
+    return with_bit(rows, bitmaps, cell, bits, part_bits, "__maybe")
+
+
+def maybe_ids(rows: DataFrame, ids: DataFrame, id_col: str, max_filter_bits: int = 1 << 27) -> DataFrame:
+    """``rows`` with ``__maybe``; true for all where the filter would be too large."""
+    tested = _id_filter(rows, ids, id_col, max_filter_bits)
+    return rows.withColumn("__maybe", F.lit(True)) if tested is None else tested
 
 
 def only_ids(rows: DataFrame, ids: DataFrame, id_col: str = "id", max_filter_bits: int = 1 << 27) -> DataFrame:
-    """Rows that may be among ``ids``: a superset by a bounded bitmap or, beyond it, an exact join."""
+    """Rows that may be among ``ids``: a superset by bounded bitmaps or, beyond them, an exact join."""
     tested = _id_filter(rows, ids, id_col, max_filter_bits)
     return rows.join(ids, id_col, "left_semi") if tested is None else tested.filter("__maybe").drop("__maybe")
 
@@ -170,4 +237,18 @@ def without_ids(rows: DataFrame, ids: DataFrame, id_col: str = "doc_id", max_fil
     if tested is None:
         return rows.join(ids, id_col, "left_anti")
     checked = tested.filter("__maybe").drop("__maybe").join(ids, id_col, "left_anti")
-    return tested.filter("not __maybe").drop("__maybe").unionByName(checked.select(*rows.columns))
+    return tested.filter("not __maybe").drop("__maybe").unionByName(checked.select(*plain(rows.columns)))
+
+
+def without_keys(rows: DataFrame, keys: DataFrame, of: dict[str, Column], part_bits: int = 1 << 27) -> DataFrame:
+    """Rows whose values of ``of`` (by the names in ``keys``) are not among ``keys``; a null equals a null.
+
+    The first of the keys is tested by bounded bitmaps: rows that cannot be among them do not move.
+    """
+    own, (first, *_) = rows.columns, of
+    marked = rows.select(*plain(own), of[first].alias("__first"))
+    tested = maybe_ids(marked, keys.select(F.col(first).alias("__first")), "__first", part_bits)
+    near = tested.filter("__maybe").select(*plain(own), *[c.alias(f"{k}_own") for k, c in of.items()])
+    alike = reduce(lambda a, b: a & b, [F.col(f"{k}_own").eqNullSafe(F.col(k)) for k in of])
+    checked = near.join(keys, alike, "left_anti").select(*plain(own))
+    return tested.filter("not __maybe").select(*plain(own)).unionByName(checked)

@@ -1,49 +1,71 @@
 """Exact deduplication by two Bloom passes, in DataFrame functions alone.
 
-Pass one counts how many rows fall on each cell of a Bloom filter and keeps, as
-bitmaps, the cells that two rows or more have hit. Pass two tests every row: a
-row with a cell that nobody else hit is unique and goes straight through; only
-the others are shuffled, by digest, to be grouped exactly. Texts never move,
-their SHA-256 does.
-
-The filter has about ``bits_per_row`` bits for each row. As one broadcast table
-its size is proven (``max_broadcast_bits`` / 8 bytes at most); a larger filter
-is joined by its bucket number, a shuffle of identifiers and digests.
+Identifiers and SHA-256 digests are written once; texts never move. Pass one counts
+how many rows fall on each cell of a Bloom filter and keeps, as bitmaps, the cells
+that two rows or more have hit. Pass two tests every row: a row with a cell that
+nobody else hit is unique and goes straight through; only the others are shuffled,
+by digest, to be grouped exactly. Groups are summed before they are shuffled, and
+their verdicts come back by a broadcast of checked size or by a join whose hot keys
+adaptive execution can split, as both of its sides are read from storage.
+
+The filter has about ``bits_per_row`` bits for each row. It is broadcast in up to
+eight parts of ``max_broadcast_bits`` / 8 bytes; a larger one is joined by its bucket
+number, a shuffle of identifiers and digests.
 
 Defined cases: a null text counts as empty, and all empty texts are one group.
 Of equal texts the row with the largest identifier stays (a null identifier is
 the smallest). Rows that repeat identifier and text both carry the same verdict.
-An empty table gives no rows. Further columns pass through untouched, except that
-columns of the result's names are replaced.
+An empty table gives no rows. ``exact_dedup`` passes further columns through, except
+that columns of the result's names are replaced; ``drop_copies`` returns all columns
+as they came, whatever their names.
 """
 
 from __future__ import annotations
 
-import math
-
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coupled_spark.llm.common import table, utf8
-
-BUCKET_BITS = 32768  # fixed by Spark's bitmap functions
+from coupled_spark.llm.common import filter_bits, materialise, plain, settle, table, utf8, with_bit, without_keys
 
-
-def filter_bits(n_rows: int, bits_per_row: int = 16) -> int:
-    return max(BUCKET_BITS, 1 << math.ceil(math.log2(max(1, n_rows * bits_per_row))))
+_VERDICT = ("keep_id", "group_size", "kept", "text_sha256")
+#: Verdicts of so many groups (about 70 bytes each) are broadcast; of more they are joined.
+_BROADCAST_GROUPS = 200_000
 
 
 def _cell(seed: int, bits: int):
     return F.pmod(F.xxhash64(F.col("__digest"), F.lit(seed)), F.lit(bits)) + 1
 
 
+def _digest(text_col: str):
+    return F.unhex(F.sha2(utf8(*plain([text_col])), 256))
+
+
 def repeated_cells(digests: DataFrame, bits: int, hashes: int) -> DataFrame:
-    """Bitmaps, by hash function and bucket, of the cells hit at least twice."""
+    """Bitmaps, by hash function and bucket, of the cells hit at least twice; counts are summed before they are shuffled."""
     cells = digests.select(F.explode(F.array(*[F.struct(F.lit(k).alias("k"), _cell(k, bits).alias("cell")) for k in range(hashes)])).alias("c"))
     crowded = cells.groupBy("c.k", "c.cell").agg(F.count("*").alias("hits")).filter("hits > 1")
     return crowded.groupBy("k", F.expr("bitmap_bucket_number(cell)").alias("bucket")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(cell))").alias("bitmap"))
 
 
+def _judged(rows: DataFrame, keys: DataFrame, bits_per_row: int, hashes: int, max_broadcast_bits: int) -> DataFrame:
+    """``rows`` (with ``__id`` and ``__digest``) and the verdicts that ``keys``, the same two columns of the same rows, give."""
+    bits = filter_bits(keys.count(), bits_per_row)
+    bitmaps = materialise(repeated_cells(keys.select("__digest"), bits, hashes), "cells")
+
+    def tested(some: DataFrame) -> DataFrame:
+        for k in range(hashes):
+            some = with_bit(some, bitmaps.filter(F.col("k") == k), _cell(k, bits), bits, max_broadcast_bits, f"__hit{k}")
+        return some.withColumn("__hit", F.expr(" and ".join(f"__hit{k}" for k in range(hashes)))).drop(*[f"__hit{k}" for k in range(hashes)])
+
+    groups = tested(keys).filter("__hit").groupBy(F.col("__digest").alias("__group")).agg(F.max("__id").alias("__keep"), F.count("*").alias("__size"))
+    groups = materialise(groups.filter("__size > 1"), "groups")
+    near = F.broadcast(groups) if groups.count() <= _BROADCAST_GROUPS else groups
+    seen = tested(rows)
+    settled = seen.filter("__hit").join(near, F.col("__digest") == F.col("__group"), "left").drop("__group")
+    through = seen.filter("not __hit").select("*", F.lit(None).cast(groups.schema["__keep"].dataType).alias("__keep"), F.lit(None).cast("long").alias("__size"))
+    return settled.unionByName(through)
+
+
 def exact_dedup(
     df: DataFrame,
     id_col: str = "doc_id",
@@ -54,38 +76,44 @@ def exact_dedup(
     max_broadcast_bits: int = 1 << 27,
 ) -> DataFrame:
     """Every input row with ``keep_id``, ``group_size``, ``kept`` and ``text_sha256``."""
-    spark = df.sparkSession
-    own = [c for c in df.columns if c not in ("keep_id", "group_size", "kept", "text_sha256")]
-    rows = df.select(*[F.col(f"`{c}`") for c in own], F.sha2(utf8(F.col(text_col)), 256).alias("__digest"))
-    bits = filter_bits(df.count(), bits_per_row)
-    bitmaps = repeated_cells(rows.select("__digest"), bits, hashes)
-
-    tested = rows
-    for k in range(hashes):
-        part = bitmaps.filter(F.col("k") == k).select(F.col("bucket").alias("__bucket"), F.col("bitmap").alias("__bitmap"))
-        if bits <= max_broadcast_bits:
-            part = F.broadcast(part)
-        octet = F.conv(F.hex(F.expr("substring(__bitmap, cast(bitmap_bit_position(__cell) div 8 + 1 as int), 1)")), 16, 10).cast("int")
-        bit = F.expr("shiftleft(1, cast(bitmap_bit_position(__cell) % 8 as int))")
-        hit = F.col("__bitmap").isNotNull() & (octet.bitwiseAND(bit) != 0)
-        tested = (
-            tested.withColumn("__cell", _cell(k, bits))
-            .withColumn("__at", F.expr("bitmap_bucket_number(__cell)"))
-            .join(part, F.col("__at") == F.col("__bucket"), "left")
-            .withColumn("__hit", F.coalesce(hit, F.lit(False)) & (F.col("__hit") if k else F.lit(True)))
-            .drop("__cell", "__at", "__bucket", "__bitmap")
-        )
-    maybe, single = tested.filter("__hit"), tested.filter("not __hit")
-
-    groups = maybe.groupBy(F.col("__digest").alias("__group")).agg(F.max(id_col).alias("keep_id"), F.count("*").alias("group_size"))
-    settled = maybe.join(groups, F.col("__digest") == F.col("__group")).select(*[F.col(f"`{c}`") for c in own], "keep_id", "group_size", F.col(id_col).eqNullSafe(F.col("keep_id")).alias("kept"), F.col("__digest").alias("text_sha256"))
-    through = single.select(*[F.col(f"`{c}`") for c in own], F.col(id_col).alias("keep_id"), F.lit(1).cast("long").alias("group_size"), F.lit(True).alias("kept"), F.col("__digest").alias("text_sha256"))
-    return settled.unionByName(through)
+    own = [c for c in df.columns if c not in _VERDICT]
+    keys = _keys(df, id_col, text_col)
+    rows = df.select(*plain(own), F.col(f"`{id_col}`").alias("__id"), _digest(text_col).alias("__digest"))
+    return _judged(rows, keys, bits_per_row, hashes, max_broadcast_bits).select(*plain(own), *_verdict())
+
+
+def exact_verdicts(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", *, bits_per_row: int = 16, hashes: int = 2, max_broadcast_bits: int = 1 << 27) -> DataFrame:
+    """``doc_id, keep_id, group_size, kept, text_sha256`` of every row: texts are read once."""
+    keys = _keys(df, id_col, text_col)
+    return _judged(keys, keys, bits_per_row, hashes, max_broadcast_bits).select(F.col("__id").alias("doc_id"), *_verdict())
+
+
+def _keys(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    return materialise(df.select(F.col(f"`{id_col}`").alias("__id"), _digest(text_col).alias("__digest")), "digests")
+
+
+def _verdict() -> list[Column]:
+    alone = F.col("__size").isNull()
+    return [
+        F.when(alone, F.col("__id")).otherwise(F.col("__keep")).alias("keep_id"),
+        F.coalesce("__size", F.lit(1).cast("long")).alias("group_size"),
+        (alone | F.col("__id").eqNullSafe(F.col("__keep"))).alias("kept"),
+        F.lower(F.hex("__digest")).alias("text_sha256"),
+    ]
+
+
+def drop_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
+    """``df`` without the rows that are not kept; rows that are surely not among them stay where they are."""
+
+    def dropped() -> DataFrame:
+        found = exact_verdicts(df, id_col, text_col, **options).filter("not kept")
+        return found.select(F.col("doc_id").alias("__id"), F.unhex("text_sha256").alias("__digest")).distinct()
+
+    return without_keys(df, settle(dropped, "copies"), {"__id": F.col(f"`{id_col}`"), "__digest": _digest(text_col)})
 
 
 def op10_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    return exact_dedup(docs).select("doc_id", "keep_id", "group_size", "kept", "text_sha256")
+    return settle(lambda: exact_verdicts(table(spark, sf_dir, "documents")), "exact")
 
 
 ORACLE = """

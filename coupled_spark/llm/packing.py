@@ -24,7 +24,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coupled_spark.llm.common import hold, map_arrow, materialise, slices, table
+from coupled_spark.llm.common import hold, map_arrow, materialise, settle, slices, table
 
 _MARKS = ".,;:!?|"
 # letters under this point are their own normal form, and all but one lower to one letter
@@ -168,11 +168,13 @@ def pack(df: DataFrame, tokenizer_file: str, end_id: int = 2, max_len: int = 409
     if max_len < 1 or max_len & (max_len - 1):
         raise ValueError("max_len must be a power of two")
     parts = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    pieces = cut_pieces(df, tokenizer_file, end_id, max_len, id_col, text_col)
-    pieces = materialise(pieces, "pieces")
-    bucketed = pieces.repartitionByRange(parts, F.col("length").desc(), F.xxhash64("doc_id", "start")).sortWithinPartitions(F.col("length").desc(), "doc_id", "start")
-    numbered = bucketed.withColumn("sequence_id", F.monotonically_increasing_id()).withColumn("offset", F.lit(0).cast("long"))
-    return materialise(numbered, "sequences")
+
+    def numbered() -> DataFrame:
+        pieces = materialise(cut_pieces(df, tokenizer_file, end_id, max_len, id_col, text_col), "pieces")
+        bucketed = pieces.repartitionByRange(parts, F.col("length").desc(), F.xxhash64("doc_id", "start")).sortWithinPartitions(F.col("length").desc(), "doc_id", "start")
+        return bucketed.withColumn("sequence_id", F.monotonically_increasing_id()).withColumn("offset", F.lit(0).cast("long"))
+
+    return settle(numbered, "sequences")
 
 
 def op7_pack_power_of_two(spark: SparkSession, sf_dir: str) -> DataFrame:

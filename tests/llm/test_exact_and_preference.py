@@ -1,6 +1,7 @@
 import hashlib
 
-from coupled_spark.llm.exact_dedup import exact_dedup, filter_bits, repeated_cells
+from coupled_spark.llm.common import filter_bits
+from coupled_spark.llm.exact_dedup import drop_copies, exact_dedup, exact_verdicts, repeated_cells
 from coupled_spark.llm.preference import format_preferences
 from pyspark.sql import functions as F
 
@@ -24,6 +25,24 @@ def test_exact_is_native_and_keeps_columns(spark, docs_of):
     assert exact_dedup(docs_of([])).count() == 0
 
 
+def test_copies_go_and_clashing_columns_keep_their_values(spark):
+    rows = [(1, "a", "own"), (2, "a", "mine"), (2, "b", "other text"), (None, "a", "null id"), (None, "c", "alone"), (2, "a", "again")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, kept string").selectExpr("*", "kept AS keep_id", "kept AS group_size", "kept AS text_sha256", "kept AS `a.b`")
+    for options in ({}, {"max_broadcast_bits": 1}, {"bits_per_row": 1}):
+        out = drop_copies(df, **options)
+        assert out.columns == df.columns
+        assert sorted(map(str, out.collect())) == sorted(map(str, [r for r in df.collect() if (r.doc_id, r.text) not in {(1, "a"), (None, "a")}]))
+    narrow = exact_verdicts(df)
+    assert narrow.count() == 6 and sorted(r.doc_id or 0 for r in narrow.filter("not kept").collect()) == [0, 1]
+    assert drop_copies(df.limit(0)).count() == 0
+
+
+def test_a_filter_in_parts_hides_no_copy(spark, docs_of):
+    rows = [(i, f"text {i % 4000}") for i in range(6000)]
+    got = exact_verdicts(docs_of(rows), max_broadcast_bits=32768)
+    assert got.filter("group_size = 2").count() == 4000 and got.filter("not kept").count() == 2000
+
+
 def test_filter_lists_cells_hit_twice(spark):
     d = spark.createDataFrame([("a",), ("a",), ("b",)], "__digest string")
     assert repeated_cells(d, filter_bits(3), 1).count() == 1
