@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from coupled_spark.llm.common import materialise, table, without_ids
-from coupled_spark.llm.exact_dedup import exact_dedup
+from coupled_spark.llm.exact_dedup import drop_copies
 from coupled_spark.llm.jaccard import jaccard_components
 from coupled_spark.llm.language import identify
 from coupled_spark.llm.packing import pack
@@ -35,7 +35,7 @@ def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 def exact_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of equal texts the document with the largest identifier."""
-    return exact_dedup(docs).filter("kept").select(*docs.columns)
+    return drop_copies(docs)
 
 
 def jaccard_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
