@@ -13,13 +13,16 @@ frequent; a hash-sampled sixteenth of the documents tells, and at most
 
 Regions. Within a pivot's region, parity signatures of about a bit a shingle prove
 most members further apart than the radius; what they leave connected makes the
-regions whose whole sets are joined. There, distances to a pivot are computed once;
-members within the radius hang on it. A further pivot is drawn from those left over
-and meets only members inside its triangle-inequality window, |d(x,p) - d(y,p)| <=
+regions whose whole sets are joined. A region's first pivot measures all members;
+those within the radius hang on it. If more than a few are left over, further pivots
+are drawn from them and the region falls into Voronoi cells: a set goes to its nearest
+pivot's cell and, at a boundary, to each whose distance exceeds the nearest by at most
+twice the radius. Cells are joined in the same way, recursively, until they are small
+or dense (all of them near all pivots). There each member left over is a pivot in
+turn and meets only members inside its triangle-inequality window, |d(x,p) - d(y,p)| <=
 radius, of a fitting size and not yet in its component. A region of more than
-``max_region`` members is split before: pivots drawn by hash make Voronoi cells, a
-set goes to the nearest and, at a boundary, to each whose distance exceeds the
-nearest by at most twice the radius. Where boundaries would copy too much, the
+``max_region`` members is split into cells by tasks of their own, cells that are still
+large again with fresh pivots; where boundaries would copy too much, the
 region is dense: its blocks are joined one by one around shared pivots, and what
 stays outside its largest component then meets every block.
 
@@ -38,7 +41,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coupled_spark.llm.common import give_back, map_arrow, materialise, only_ids, slices, table, utf8
+from coupled_spark.llm.common import give_back, map_arrow, materialise, only_ids, settle, slices, table, utf8
 from coupled_spark.llm.components import connected_components
 from coupled_spark.llm.shingles import set_digest, shingle_sets
 
@@ -172,9 +175,10 @@ def full_sets(docs: DataFrame, shingle: int) -> DataFrame:
 
 
 class Region:
-    """The exact join of one region's members, by pivots and triangle-inequality windows."""
+    """The exact join of one region's members, by pivots, their Voronoi cells and triangle-inequality windows."""
 
-    def __init__(self, ids: list[int], sets: list[np.ndarray], labels: list[int], percent: int):
+    def __init__(self, ids: list[int], sets: list[np.ndarray], labels: list[int], percent: int, leaf: int = 16, pivots: int = 8):
+        self.leaf, self.pivots, self.radius = leaf, pivots, 1 - percent / 100 + 1e-9
         order = sorted(range(len(ids)), key=lambda i: ids[i])
         self.ids, self.sets, self.percent = [ids[i] for i in order], [sets[i] for i in order], percent
         self.size = np.array([len(s) for s in self.sets])
@@ -194,35 +198,46 @@ class Region:
         total = np.concatenate([[0], np.cumsum(hit)])
         return total[ends] - total[ends - self.size[members]]
 
+    def meet(self, p: int, members: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Distances of ``members`` from ``p``, and which of them link with it: these join its component."""
+        both = self.overlaps(p, members)
+        union = self.size[members] + self.size[p] - both
+        linked = 100 * both >= self.percent * union
+        for i in members[linked]:
+            if self.group[i] != self.group[p]:
+                self.found.append((self.ids[p], self.ids[i]))
+                self.group[self.group == self.group[i]] = self.group[p]
+        return 1 - both / union, linked
+
     def links(self) -> list[tuple[int, int]]:
         """Links that join components: at most one fewer than members."""
-        found, n, percent = [], len(self.ids), self.percent
-        radius = 1 - percent / 100 + 1e-9
-        todo = list(range(n))
-        near: np.ndarray | None = None
-        while todo:
-            p = todo.pop(0)
-            fits = (100 * self.size >= percent * self.size[p]) & (100 * self.size[p] >= percent * self.size)
-            if near is None:
-                members = np.arange(n)
-            else:
-                window = np.abs(near - near[p]) <= radius
-                members = np.flatnonzero(fits & window & (self.group != self.group[p]))
-            if not len(members):
-                continue
-            both = self.overlaps(p, members)
-            union = self.size[members] + self.size[p] - both
-            linked = members[100 * both >= percent * union]
-            for i in linked:
-                if self.group[i] != self.group[p]:
-                    found.append((self.ids[p], self.ids[i]))
-                    self.group[self.group == self.group[i]] = self.group[p]
-            if near is None:
-                near = 1 - both / union
-                # members within the radius hang on the pivot: a later pivot is one that does not
-                done = set(linked.tolist())
-                todo = [i for i in todo if i not in done]
-        return found
+        self.found: list[tuple[int, int]] = []
+        cells = [np.arange(len(self.ids))]
+        while cells:
+            cells += self.join(cells.pop())
+        return self.found
+
+    def join(self, cell: np.ndarray) -> list[np.ndarray]:
+        """Join one cell, or split it: then its own cells are returned."""
+        near, linked = self.meet(cell[0], cell)
+        left = np.flatnonzero(~linked)
+        if len(left) > self.leaf:
+            drawn = cell[left[:: -(-len(left) // self.pivots)]]
+            apart = np.stack([near, *[self.meet(p, cell)[0] for p in drawn]])
+            least = apart.min(axis=0)
+            inside = (apart <= least + 2 * self.radius) & (apart < 1)
+            # the neighbours of a set far from all pivots may be far from them, too
+            inside = np.vstack([inside, least >= 1 - 2 * self.radius])
+            size = inside.sum(axis=1)
+            if size.max() <= 0.9 * len(cell) and size.sum() <= 2 * len(cell):
+                return [cell[row] for row in inside if row.sum() > 1]
+        for i in left:
+            p = cell[i]
+            fits = (100 * self.size[cell] >= self.percent * self.size[p]) & (100 * self.size[p] >= self.percent * self.size[cell])
+            members = cell[fits & (np.abs(near - near[i]) <= self.radius) & (self.group[cell] != self.group[p])]
+            if len(members):
+                self.meet(p, members)
+        return []
 
 
 def stream_groups(df: DataFrame, key: str, work: Callable[[int, list[tuple]], list[tuple]], schema: str, names: list[str]) -> DataFrame:
@@ -263,15 +278,15 @@ def _sizes(regions: DataFrame, max_region: int) -> DataFrame:
     return regions.groupBy("region").agg(F.count("*").alias("members")).filter(F.col("members") > max_region)
 
 
-def split_voronoi(regions: DataFrame, sets: DataFrame, percent: int, max_region: int, pivots: int = 16) -> DataFrame:
+def split_voronoi(regions: DataFrame, sets: DataFrame, percent: int, max_region: int, depth: int = 0, pivots: int = 16) -> DataFrame:
     """Voronoi cells ``region, parent, id`` of large regions (``region, id, members``).
 
-    Pivots are drawn by hash. Members are dealt over salted tasks that each see the
+    Pivots are drawn by hash, others at each depth. Members are dealt over salted tasks that each see the
     region's few pivots; a member goes to its nearest pivot's cell and, at a
     boundary, to all others within twice the radius of the nearest.
     """
     radius = 1 - percent / 100
-    drawn = F.pmod(F.xxhash64("id", F.lit(1)), F.greatest(F.lit(1), F.floor(F.col("members") / pivots).cast("long"))) == 0
+    drawn = F.pmod(F.xxhash64("id", F.lit(10 + depth)), F.greatest(F.lit(1), F.floor(F.col("members") / pivots).cast("long"))) == 0
     held = regions.withColumn("salts", F.ceil(F.col("members") / max_region)).withColumn("draw", drawn).join(sets, "id")
     centres = held.filter("draw").select("region", "id", "shingles", F.explode(F.sequence(F.lit(0).cast("long"), F.col("salts") - 1)).alias("salt"), F.lit(True).alias("pivot"))
     members = held.select("region", "id", "shingles", F.pmod(F.xxhash64("id"), F.col("salts")).alias("salt"), F.lit(False).alias("pivot"))
@@ -340,28 +355,32 @@ def block_links(regions: DataFrame, sets: DataFrame, percent: int, max_region: i
     return first.unionByName(second)
 
 
-def join_regions(regions: DataFrame, sets: DataFrame, percent: int, max_region: int) -> DataFrame:
-    """Links ``x, y`` that join components within the regions (``region, id``)."""
+def join_regions(regions: DataFrame, sets: DataFrame, percent: int, max_region: int, depth: int = 0, deepest: int = 8) -> DataFrame:
+    """Links ``x, y`` that join components within the regions (``region, id``); large cells of large regions are split again."""
 
-    def plain(some: DataFrame) -> DataFrame:
+    def whole(some: DataFrame) -> DataFrame:
         rows = some.select("region", "id", F.col("id").alias("label")).join(sets, "id").select("region", "id", "label", "shingles")
         return stream_groups(rows, "region", lambda _, rows: _links_of(rows, percent), "x long, y long", ["x", "y"])
 
     sizes = materialise(_sizes(regions, max_region), "sizes")
     if not sizes.head(1):
-        return plain(regions)
-    small = regions.join(sizes, "region", "left_anti")
-    large = materialise(regions.join(sizes, "region"), "large")
-    cells = materialise(split_voronoi(large, sets, percent, max_region), "cells")
-    # cells help where boundaries copy little; a dense region, all of it near all pivots, is left whole
+        return whole(regions)
+    small = regions.join(sizes, "region", "left_anti").select("region", "id")
+    large = materialise(regions.select("region", "id").join(sizes, "region"), "large")
+    cells = materialise(split_voronoi(large, sets, percent, max_region, depth), "cells")
+    # cells help where boundaries copy little and each is smaller than the region; a dense region is left whole
     sums = cells.groupBy("parent", "region").agg(F.count("*").alias("n")).groupBy("parent").agg(F.sum("n").alias("copies"), F.max("n").alias("most"))
-    fine = sizes.join(sums, sizes["region"] == sums["parent"]).filter((F.col("copies") <= 2 * F.col("members")) & (F.col("most") <= max_region)).select("parent")
+    fine = sizes.join(sums, sizes["region"] == sums["parent"]).filter((F.col("copies") <= 2 * F.col("members")) & (F.col("most") <= 0.9 * F.col("members")))
+    fine = materialise((fine if depth < deepest else fine.filter("most < 0")).select("parent"), "fine")
     split = cells.join(fine, "parent").select("region", "id")
     dense = large.join(fine, large["region"] == fine["parent"], "left_anti")
-    return plain(small.select("region", "id").unionByName(split)).unionByName(block_links(dense, sets, percent, max_region))
+    out = whole(small)
+    if fine.head(1):
+        out = out.unionByName(join_regions(split, sets, percent, max_region, depth + 1, deepest))
+    return out.unionByName(block_links(dense, sets, percent, max_region)) if dense.head(1) else out
 
 
-def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", *, shingle: int = 5, percent: int = 80, max_frequent: int = 200_000, max_region: int = 5_000) -> DataFrame:
+def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", *, shingle: int = 5, percent: int = 80, max_frequent: int = 200_000, max_region: int = 2_000) -> DataFrame:
     """``doc_id, n_shingles, component_id`` of every document."""
     source = docs.select(F.col(id_col).cast("long").alias("id"), utf8(F.col(text_col)).alias("data"))
     frequent = frequent_shingles(source, shingle, max_frequent)
@@ -388,7 +407,7 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
 
 def op8_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return jaccard_components(table(spark, sf_dir, "documents"))
+    return settle(lambda: jaccard_components(table(spark, sf_dir, "documents")), "components")
 
 
 ORACLE = r"""

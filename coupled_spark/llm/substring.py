@@ -3,25 +3,30 @@
 A byte goes if a string of ``length`` bytes that covers it also starts anywhere
 else in the corpus. Strings lie within documents; copies may overlap.
 
-Parsing. A rolling hash of ``gram`` bytes runs over every document. In each window
-of ``length`` bytes the smallest hash (the leftmost of equals) is the trigger;
-the windows with one trigger follow each other and together make a phrase. Phrases
-overlap by ``length - 1`` bytes, so each window lies whole in exactly one phrase,
-and equal windows have equal triggers wherever they stand. The dictionary holds
-the distinct phrases with their numbers of occurrences, the parse is the list of
-phrases of every document.
+Parsing. A rolling hash of ``gram`` bytes runs over every document. The smallest hash
+in a window of ``length`` bytes is the window's trigger; neighbouring windows of equal
+triggers make a phrase (of at most ``length`` windows, so that periodic text has few
+phrases, too). Phrases overlap by ``length - 1`` bytes, so each window lies whole in
+exactly one phrase, and equal windows have equal triggers wherever they stand. The
+dictionary holds the distinct phrases with their numbers of occurrences, the parse is
+the list of phrases of every document.
 
 Order. A phrase that the parse holds twice repeats whole: all its windows go, by
 counts alone. For the rest, phrases of one trigger are brought together, and the
 suffixes of these dictionary phrases are sorted to ``length`` bytes by doubling
 ranks (suffix arrays in numpy, about half a MB of phrases at a time). As a window never
-leaves its phrase, ties are settled in the dictionary and the parse adds how often
-each phrase stands in the corpus: both together order all windows of the corpus,
+leaves its phrase, the order of the parse can settle no tie: ties are settled in the
+dictionary and the parse adds how often each phrase stands in the corpus. Both
+together order all windows of the corpus to ``length`` bytes,
 and equal neighbours in that order are repeats. Triggers that occur once need no
 text at all. A trigger with more than ``max_phrases`` different phrases does not
 go to one task: its windows are counted by 128-bit digests, summed before they are
 shuffled.
 
+Triggers that occur twice are told by bitmaps of bounded size, which let a few others
+through; joins read both sides from storage, so that a passage of very many documents
+is split over tasks.
+
 Defined cases: null texts are empty; texts under ``length`` bytes keep every byte.
 The identifier is taken to name one text: rows that repeat identifier and text are
 repeats of each other and lose what they share; rows without an identifier take no
@@ -40,13 +45,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coupled_spark.llm.common import give_back, map_arrow, materialise, only_ids, slices, table, utf8
+from coupled_spark.llm.common import FILTER_PARTS, filter_bits, give_back, map_arrow, materialise, maybe_ids, only_ids, plain, settle, slices, table, utf8, with_bit
 from coupled_spark.llm.shingles import mix
 
 _rng = np.random.default_rng(20240202)
 _BYTES = [_rng.integers(1, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1) for _ in range(2)]
 _BASES = (0xD1342543DE82EF95, 0xAF251AF3B0F025B5)
-_PLACE = np.uint64((1 << 34) - 1)  # place of a gram within a slice, below its hash
 #: Bytes of text that are parsed, or of phrases that are sorted, at once.
 _SLICE = 500_000
 _tables: dict[int, list[np.ndarray]] = {}
@@ -95,7 +99,7 @@ def sliding_min(x: np.ndarray, width: int) -> np.ndarray:
 
 
 def parse(docs: list[bytes], length: int, gram: int) -> tuple[np.ndarray, ...]:
-    """Phrases of all texts: text number, first window, windows, trigger hash, trigger place in the phrase, two digests."""
+    """Phrases of all texts: text number, first window, number of windows, trigger, two digests."""
     data = np.frombuffer(b"".join(docs), dtype=np.uint8)
     size = np.array([len(d) for d in docs])
     base = np.cumsum(size) - size
@@ -105,7 +109,7 @@ def parse(docs: list[bytes], length: int, gram: int) -> tuple[np.ndarray, ...]:
     h = RollingHash(data)
     at = np.arange(len(data) - gram + 1)
     hashes = h.of(at, at + gram)
-    least = sliding_min((hashes & ~_PLACE) | at.astype(np.uint64), length - gram + 1)
+    least = sliding_min(hashes, length - gram + 1)
     # windows that start within their text early enough to end in it
     open_ = np.zeros(len(data) + 1, dtype=np.int64)
     long_ = size >= length
@@ -114,14 +118,17 @@ def parse(docs: list[bytes], length: int, gram: int) -> tuple[np.ndarray, ...]:
     starts = np.flatnonzero(np.cumsum(open_)[: len(least)] > 0)
     if not len(starts):
         return none
-    trigger = (least[starts] & _PLACE).astype(np.int64)
-    owner = np.searchsorted(base, starts, side="right") - 1
+    trigger = least[starts]
     # empty texts share their base with the next text, which is the one meant
-    first = np.flatnonzero(np.concatenate([[True], (trigger[1:] != trigger[:-1]) | (starts[1:] != starts[:-1] + 1) | (owner[1:] != owner[:-1])]))
+    owner = np.searchsorted(base, starts, side="right") - 1
+    run = np.flatnonzero(np.concatenate([[True], (trigger[1:] != trigger[:-1]) | (starts[1:] != starts[:-1] + 1) | (owner[1:] != owner[:-1])]))
+    # long runs, of periodic text, are cut into phrases of ``length`` windows
+    within = np.arange(len(starts)) - np.repeat(run, np.diff(np.append(run, len(starts))))
+    first = np.flatnonzero(within % length == 0)
     n = np.diff(np.append(first, len(starts)))
     lo, owner = starts[first], owner[first]
     hi = lo + n - 1 + length
-    return owner, lo - base[owner], n, hashes[trigger[first]], h.of(lo, hi), h.of(lo, hi, 1)
+    return owner, lo - base[owner], n, trigger[first], h.of(lo, hi), h.of(lo, hi, 1)
 
 
 def phrase_table(docs: DataFrame, length: int, gram: int) -> DataFrame:
@@ -266,17 +273,29 @@ def count_windows(texts: DataFrame, length: int) -> DataFrame:
     return windows.filter("single").join(twice, ["w1", "w2"]).select("id", F.col("start").alias("from"), (F.col("start") + length).alias("to"))
 
 
+def _repeated_only(parse: DataFrame, part_bits: int = 1 << 27) -> DataFrame:
+    """Phrases whose trigger stands in the parse twice, and a few more."""
+    bits = filter_bits(parse.count())
+    cell = F.pmod(F.xxhash64("h"), F.lit(bits)) + 1
+    if bits > FILTER_PARTS * part_bits:
+        twice = materialise(parse.groupBy("h").agg(F.count("*").alias("c")).filter("c > 1").select("h"), "triggers")
+        return parse.join(twice, "h")
+    crowded = parse.groupBy(cell.alias("c")).agg(F.count("*").alias("hits")).filter("hits > 1")
+    bitmaps = materialise(crowded.groupBy(F.expr("bitmap_bucket_number(c)").alias("bucket")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(c))").alias("bitmap")), "triggers")
+    return with_bit(parse, bitmaps, cell, bits, part_bits, "__twice").filter("__twice").drop("__twice")
+
+
 def repeated_ranges(docs: DataFrame, length: int = 400, gram: int = 32, max_phrases: int = 8_000) -> DataFrame:
     """Byte ranges ``id, from, to`` to remove (they may overlap), from ``docs`` (id, data)."""
-    occurrences = materialise(phrase_table(docs, length, gram), "parse")
-    repeated = occurrences.groupBy("h").agg(F.count("*").alias("c")).filter("c > 1").select("h")
-    occurrences = materialise(occurrences.join(repeated, "h"), "repeated")
+    occurrences = settle(lambda: _repeated_only(materialise(phrase_table(docs, length, gram), "parse")), "repeated")
     key = ["h", "f1", "f2", "n"]
     dictionary = materialise(occurrences.groupBy(*key).agg(F.count("*").alias("occurrences"), F.min(F.struct("id", "start")).alias("first")), "dictionary")
 
-    whole = occurrences.join(dictionary.filter("occurrences > 1").select(*key), key).select("id", F.col("start").alias("from"), (F.col("start") + F.col("n") - 1 + length).alias("to"))
+    often = materialise(dictionary.filter("occurrences > 1").select(*key), "often")
+    whole = occurrences.join(often, key).select("id", F.col("start").alias("from"), (F.col("start") + F.col("n") - 1 + length).alias("to"))
 
     kinds = dictionary.groupBy("h").agg(F.count("*").alias("phrases"), F.min("occurrences").alias("fewest")).filter("phrases > 1 and fewest = 1").select("h", "phrases")
+    kinds = materialise(kinds, "kinds")
     wanted = dictionary.join(kinds, "h").select("h", F.col("first.id").alias("id"), F.col("first.start").alias("start"), "n", "occurrences", (F.col("phrases") > max_phrases).alias("hot"))
     wanted = materialise(wanted, "wanted")
     out = whole.unionByName(sort_dictionary(fetch_phrases(docs, wanted.filter("not hot").drop("hot"), length), length))
@@ -317,10 +336,17 @@ def keep_characters(data: bytes, spans: list[tuple[int, int]]) -> str:
 
 def with_spans(docs: DataFrame, length: int = 400, gram: int = 32, max_phrases: int = 8_000) -> DataFrame:
     """``id, data, ranges`` of every row of ``docs`` (id, data, and any further columns)."""
-    ranges = repeated_ranges(docs.select("id", "data").filter("id is not null"), length, gram, max_phrases)
-    found = materialise(ranges.distinct().groupBy(F.col("id").alias("range_id")).agg(F.collect_list(F.struct("from", "to")).alias("ranges")), "ranges")
-    marked = docs.join(found, docs["id"] == found["range_id"], "left").drop("range_id")
-    return marked.select(*docs.columns, F.coalesce("ranges", F.array().cast("array<struct<from:bigint,to:bigint>>")).alias("ranges"))
+
+    def ranges() -> DataFrame:
+        found = repeated_ranges(docs.select("id", "data").filter("id is not null"), length, gram, max_phrases)
+        return found.distinct().groupBy(F.col("id").alias("range_id")).agg(F.collect_list(F.struct("from", "to")).alias("ranges"))
+
+    found = settle(ranges, "ranges")
+    # texts without a range stay where they are
+    tested = maybe_ids(docs, found.select(F.col("range_id").alias("id")), "id")
+    none = F.array().cast("array<struct<from:bigint,to:bigint>>")
+    marked = tested.filter("__maybe").join(found, F.col("id") == F.col("range_id"), "left").select(*docs.columns, F.coalesce("ranges", none).alias("ranges"))
+    return marked.unionByName(tested.filter("not __maybe").select(*docs.columns, none.alias("ranges")))
 
 
 def remove_digests(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", *, length: int = 400, gram: int = 32, max_phrases: int = 8_000) -> DataFrame:
@@ -344,7 +370,7 @@ def remove_digests(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", *, length: int = 400, gram: int = 32, max_phrases: int = 8_000) -> DataFrame:
     """``df`` with repeated substrings cut from its texts, at whole characters; null texts stay null."""
-    rows = df.select(F.col(id_col).cast("long").alias("id"), utf8(F.col(text_col)).alias("data"), F.struct(*df.columns).alias("row"))
+    rows = df.select(F.col(id_col).cast("long").alias("id"), utf8(F.col(text_col)).alias("data"), F.struct(*plain(df.columns)).alias("row"))
     marked = with_spans(rows, length, gram, max_phrases)
 
     @F.pandas_udf("string")
@@ -353,12 +379,12 @@ def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
         return pd.Series([keep_characters(d, merge_ranges(list(r))) if len(r) else d.decode("utf-8") for d, r in zip(data, ranges, strict=True)])
 
-    text = F.when(F.col(f"row.{text_col}").isNotNull(), cut("data", "ranges"))
+    text = F.when(F.col("row")[text_col].isNotNull(), cut("data", "ranges"))
     return marked.select(*[text.alias(c) if c == text_col else F.col("row")[c].alias(c) for c in df.columns])
 
 
 def op6_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return remove_digests(table(spark, sf_dir, "documents"))
+    return settle(lambda: remove_digests(table(spark, sf_dir, "documents")), "cut")
 
 
 # bytes as hexadecimal digits, two a byte; windows are compared by MD5

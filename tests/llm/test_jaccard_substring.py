@@ -5,7 +5,7 @@ import re
 import numpy as np
 import pytest
 from coupled_spark.llm.components import connected_components
-from coupled_spark.llm.jaccard import jaccard_components, maybe_linked, shown, signature
+from coupled_spark.llm.jaccard import Region, jaccard_components, maybe_linked, shown, signature
 from coupled_spark.llm.shingles import shingle_sets
 from coupled_spark.llm.substring import keep_characters, parse, remove_digests, remove_repeats, sliding_min, window_ranks
 
@@ -61,6 +61,37 @@ def test_components_equal_brute_force(spark, docs_of, max_region):
     assert got == brute(rows)
 
 
+def test_cells_split_again_and_lose_no_link():
+    r = random.Random(12)
+    hot = [f"w{k}" for k in range(90)]
+    rows = []
+    for i in range(260):
+        w = list(hot) if i % 3 == 0 else [f"{i % 23}v{k}" for k in range(60)]
+        for _ in range(r.choice((0, 1, 1, 2, 3, 5))):
+            w[r.randrange(len(w))] = f"x{r.randrange(40)}"
+        rows.append((i, " ".join(w)))
+    packed = {s.tobytes(): i for i, s in reversed(list(enumerate(shingle_sets([t.encode() for _, t in rows], 5))))}
+    ids, sets = list(packed.values()), [np.frombuffer(b, dtype=np.uint64) for b in packed]
+    whole = brute([(i, rows[i][1]) for i in ids])
+    for leaf, pivots in ((1, 2), (3, 8), (16, 8), (10_000, 8)):
+        region = Region(ids, sets, ids, 80, leaf, pivots)
+        split = []
+        join = region.join
+        region.join = lambda cell, join=join, split=split: split.append(len(out := join(cell))) or out
+        root = {i: i for i in ids}
+
+        def find(x, root=root):
+            while root[x] != x:
+                x = root[x]
+            return x
+
+        for a, b in region.links():
+            a, b = find(a), find(b)
+            root[max(a, b)] = min(a, b)
+        assert {i: find(i) for i in ids} == {i: c for i, (_, c) in whole.items()}
+        assert leaf > 100 or sum(map(bool, split)) >= 1
+
+
 def test_jaccard_edges(spark, docs_of):
     assert jaccard_components(docs_of([])).count() == 0
     got = jaccard_components(docs_of([(None, "a b c d e f"), (2, "a b c d e f"), (3, "a b c d e f"), (3, "a b c d e f")])).collect()
@@ -145,6 +176,22 @@ def test_substring_edges(spark, docs_of):
     assert keep_characters("aéb".encode(), [(0, 2)]) == "éb"
 
 
+def test_periodic_text_has_few_phrases():
+    for text in (b"a" * 50_000, b"abcde" * 10_000):
+        owner, start, n, *_ = parse([text], 400, 32)
+        assert n.sum() == len(text) - 399 and len(n) <= len(text) // 400 + 1
+
+
+def test_a_passage_under_the_length_stays_and_one_over_it_goes(spark, docs_of):
+    r = random.Random(21)
+    say = lambda n: " ".join("".join(r.choice("abcdefghij") for _ in range(r.randint(2, 9))) for _ in range(n))
+    passages = [say(n) for n in (51, 55, 60, 70, 80, 95, 110)]
+    rows = [(i, say(40) + " " + passages[i % len(passages)] + " " + say(40)) for i in range(70)]
+    got = {q.doc_id: tuple(q)[1:] for q in remove_digests(docs_of(rows)).collect()}
+    assert got == brute_removed(rows, 400)
+    assert all((got[i][1] > 0) == (len(passages[i % len(passages)]) + 2 >= 400) for i, _ in rows)
+
+
 def test_parse_puts_each_window_in_one_phrase():
     r = random.Random(9)
     docs = ["".join(r.choice("abc") for _ in range(n)).encode() for n in (0, 5, 200, 0, 333)]
