@@ -2,7 +2,7 @@ import hashlib
 
 from coupled_spark.llm.common import filter_bits
 from coupled_spark.llm.exact_dedup import drop_copies, exact_dedup, exact_verdicts, repeated_cells
-from coupled_spark.llm.preference import format_preferences
+from coupled_spark.llm.preference import format_preferences, format_sides, swapped_replies
 from pyspark.sql import functions as F
 
 
@@ -68,6 +68,21 @@ def test_prefix_is_rendered_once(spark):
     assert r.rejected[lo:hi] == "bad!<|end|>"
 
 
+def test_pairs_of_plain_conversations_share_their_turns(spark):
+    rows = [(0, 0, "user", "q0"), (0, 1, "assistant", "a0"), (0, 2, "user", "thanks"), (1, 0, "user", "q1"), (1, 1, "assistant", "a1"), (1, 2, "user", "more"), (1, 3, "assistant", "b1")]
+    rows += [(2, 0, "user", "no neighbour"), (2, 1, "assistant", "x"), (4, 0, "user", "u"), (5, 0, "assistant", "y"), (6, 0, "assistant", "same"), (7, 0, "assistant", "same"), (None, 0, "user", "lost"), (9, 1, "assistant", "z" * 200_000), (8, None, None, None), (8, 1, "assistant", None)]
+    df = turns(spark, rows).selectExpr("*", "'x' AS pair_id", "'x' AS c", "'x' AS at", "'x' AS prompt")
+    got = {r.pair_id: r for r in format_sides(swapped_replies(df)).collect()}
+    assert sorted(got) == [0, 1, 2, 4, 5, 6, 7, 8, 9]
+    assert got[0].n_prompt_turns == 1 and got[0].rejected == "<|assistant|>\nb1<|end|>\n<|user|>\nthanks<|end|>\n"
+    assert got[1].n_prompt_turns == 3 and got[1].chosen == "<|assistant|>\nb1<|end|>\n" and got[1].rejected == "<|assistant|>\na0<|end|>\n"
+    assert got[1].prompt.count("<|end|>") == 3 and got[1].rejected_mask == "14:23"
+    assert got[2].rejected is None and got[4].rejected is None and got[5].rejected is None and got[5].n_prompt_turns == 0
+    assert got[6].n_prompt_turns == 1 and got[6].chosen == got[6].rejected == ""
+    assert got[9].rejected == "<|assistant|>\n<|end|>\n" and len(got[9].chosen) > 200_000
+    assert format_sides(swapped_replies(turns(spark, []))).count() == 0
+
+
 def test_edges_of_preferences(spark):
     rows = [(0, 0, None, None), (1, 0, "", ""), (2, 0, "user", "alone"), (4, 0, "user", "p"), (5, 0, "user", "p"), (5, 1, "assistant", "more"), (6, 1, "user", "b"), (6, 1, "user", "a"), (6, 1, "user", "a"), (7, None, "user", "a")]
     got = formatted(spark, rows)
