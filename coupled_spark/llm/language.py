@@ -10,7 +10,10 @@ language, already interpolated. A gram that no language has backs off.
 A text goes to the language of lowest cross-entropy per symbol. Its score is the
 isotonic probability that this is right, given the margin to the second language
 and the length. A text is rejected when that probability is low, or when its
-cross-entropy is far above what its language shows at that length.
+cross-entropy is far above what its language shows at that length. Both are learned
+from texts that a model has not seen: fold 1 of the known documents, scored by models
+of the others; the models that score everything count all folds. Where fold 1 or the
+others have no known document, the known documents themselves must do.
 
 Bounds: no gram is dropped. Up to ``max_grams`` grams the models are built by the
 driver and sent whole. Beyond, joins over the counts give every gram that the texts
@@ -35,7 +38,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from coupled_spark.llm.boosting import isotonic
-from coupled_spark.llm.common import fold, map_arrow, materialise, slices, table, texts
+from coupled_spark.llm.common import fold, map_arrow, materialise, settle, slices, table, texts
 
 BOUND, START = 2, 1  # symbols for "between words" and "before the text"
 BITS = 16
@@ -185,26 +188,22 @@ def build(counts: dict[str, tuple[np.ndarray, np.ndarray]], order: int) -> Langu
 
 
 def count_grams(rows: DataFrame, order: int) -> DataFrame:
-    """``lang, gram, n`` over all of ``rows`` (columns text and lang)."""
+    """``lang, part, gram, n`` over all of ``rows`` (columns text, lang and part)."""
 
     def make():
         def step(batch):
-            for part in slices(batch, "text", 2 << 20):
-                langs = np.array(part.column("lang").to_pylist(), dtype=object)
-                all_texts = texts(part, "text")
-                for lang in dict.fromkeys(langs):
-                    symbol, _ = symbols([all_texts[i] for i in np.flatnonzero(langs == lang)], order)
+            for slab in slices(batch, "text", 2 << 20):
+                kinds = list(zip(slab.column("lang").to_pylist(), slab.column("part").to_pylist(), strict=True))
+                all_texts = texts(slab, "text")
+                for lang, part in dict.fromkeys(kinds):
+                    symbol, _ = symbols([t for t, kind in zip(all_texts, kinds, strict=True) if kind == (lang, part)], order)
                     keys, n = np.unique(grams(symbol, order)[symbol != START], return_counts=True)
-                    yield pa.RecordBatch.from_arrays([pa.array([lang] * len(keys), pa.string()), pa.array(keys.view(np.int64)), pa.array(n, pa.int64())], names=["lang", "gram", "n"])
+                    yield pa.RecordBatch.from_arrays([pa.array([lang] * len(keys), pa.string()), pa.array([part] * len(keys), pa.int32()), pa.array(keys.view(np.int64)), pa.array(n, pa.int64())], names=["lang", "part", "gram", "n"])
 
         return step
 
-    counted = map_arrow(rows.select("text", "lang"), make, "lang string, gram long, n long")
-    return counted.groupBy("lang", "gram").agg(F.sum("n").alias("n"))
-
-
-def count_learnable(rows: DataFrame, order: int) -> DataFrame:
-    return materialise(count_grams(rows.filter(F.col("lang").isNotNull() & F.col("text").isNotNull()), order), "grams")
+    counted = map_arrow(rows.select("text", "lang", "part"), make, "lang string, part int, gram long, n long")
+    return counted.groupBy("lang", "part", "gram").agg(F.sum("n").alias("n"))
 
 
 def learn(counted: DataFrame, order: int) -> LanguageModels | None:
@@ -223,7 +222,7 @@ def learn(counted: DataFrame, order: int) -> LanguageModels | None:
 
 def _distinct_grams(docs: DataFrame, text_col: str, order: int) -> DataFrame:
     """``gram``: every gram that a text holds, whatever its language."""
-    plain = docs.select(F.col(text_col).alias("text"), F.lit("").alias("lang"))
+    plain = docs.select(F.col(text_col).alias("text"), F.lit("").alias("lang"), F.lit(0).alias("part"))
     return count_grams(plain.filter("text is not null"), order).select("gram")
 
 
@@ -345,18 +344,28 @@ _LENGTH_BIN = "cast(floor(log2(1 + n_symbols)) as int)"
 
 def identify(docs: DataFrame, *, learn_from: DataFrame | None = None, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", order: int = 4, max_grams: int = 600_000, reject_below: float = 0.5, reject_sd: float = 6.0, slack: float = 1.5) -> DataFrame:
     """``doc_id, held_out, lang_pred, score, rejected, entropy`` for every row of ``docs``."""
+    if not 2 <= order <= 64 // BITS:
+        raise ValueError(f"a gram must have 2 to {64 // BITS} symbols")
     base = docs if learn_from is None else learn_from
     known = base.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang")).filter((fold("id") != 2) & F.col("lang").isNotNull())
+    known = known.withColumn("part", (fold("id") == 1).cast("int"))
     held_out = (fold("doc_id") == 2).alias("held_out")
-    counted = count_learnable(known, order)
-    small = counted.count() <= max_grams
-    models = learn(counted, order) if small else None
-    if small and models is None:
+    by_part = materialise(count_grams(known.filter("text is not null"), order), "grams")
+    parts = {r.part for r in by_part.select("part").distinct().collect()}
+    if not parts:
         return docs.select(F.col(id_col).cast("long").alias("doc_id")).select("doc_id", held_out, F.lit(UNKNOWN).alias("lang_pred"), F.lit(0.0).alias("score"), F.lit(True).alias("rejected"), F.lit(None).cast("double").alias("entropy"))
-    scores = score_texts(docs, models, id_col, text_col) if small else score_by_parts(docs, counted, id_col, text_col, order, max_grams)
-    scored = materialise(scores, "languages")
-    truth = known.select(F.col("id").alias("doc_id"), "lang").distinct()
-    judged = scored.filter("best is not null").join(truth, "doc_id").withColumn("bin", F.expr(_MARGIN_BIN)).withColumn("len", F.expr(_LENGTH_BIN))
+
+    def scores(some: DataFrame, counted: DataFrame) -> DataFrame:
+        small = counted.count() <= max_grams
+        return score_texts(some, learn(counted, order), id_col, text_col) if small else score_by_parts(some, counted, id_col, text_col, order, max_grams)
+
+    counted = materialise(by_part.groupBy("lang", "gram").agg(F.sum("n").alias("n")), "grams")
+    scored = materialise(scores(docs, counted), "languages")
+    truth, trial = known.select(F.col("id").alias("doc_id"), "lang").distinct(), scored
+    if parts == {0, 1}:
+        unseen = known.filter("part = 1").select(F.col("id").alias(id_col), F.col("text").alias(text_col))
+        trial = materialise(scores(unseen, by_part.filter("part = 0").select("lang", "gram", "n")), "trial")
+    judged = trial.filter("best is not null").join(truth, "doc_id").withColumn("bin", F.expr(_MARGIN_BIN)).withColumn("len", F.expr(_LENGTH_BIN))
     tally = judged.groupBy("best", "len", "bin").agg(F.count("*").alias("n"), F.sum((F.col("best") == F.col("lang")).cast("long")).alias("right"), F.sum("entropy").alias("h"), F.sum(F.col("entropy") ** 2).alias("hh")).collect()
     calibrated = np.full(96, 0.5)
     if tally:
@@ -378,4 +387,4 @@ def identify(docs: DataFrame, *, learn_from: DataFrame | None = None, id_col: st
 
 
 def op3_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return identify(table(spark, sf_dir, "documents").select("doc_id", "text", "lang"))
+    return settle(lambda: identify(table(spark, sf_dir, "documents").select("doc_id", "text", "lang")), "identified")

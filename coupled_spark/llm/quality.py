@@ -3,8 +3,8 @@
 Each rule looks at a few counts of a text and votes good, bad, or abstains. What
 EM needs from the corpus is how many documents show each pattern of votes: a
 table of at most 3^rules rows, whatever the corpus. From it EM estimates every
-rule's accuracy when it does vote, and the posterior of a pattern takes the place
-of having to pass every filter.
+rule's accuracy on good and on bad documents when it does vote, and the share of good
+documents; the posterior of a pattern takes the place of having to pass every filter.
 
 The texts are read once. Their counts, a few dozen bytes a document, are written
 to the shared folder and serve the pattern counts and the verdicts.
@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coupled_spark.llm.common import map_arrow, materialise, table, texts
+from coupled_spark.llm.common import map_arrow, materialise, settle, slices, table, texts
 
 _WORD = re.compile(r"[^\x20\x09-\x0D]+")
 _BLANK = " \t\n\x0b\x0c\r"
@@ -83,8 +83,9 @@ def count_text(text: str) -> tuple[int, ...]:
 def text_counts(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     def make():
         def step(batch):
-            rows = [count_text(t) for t in texts(batch, text_col)]
-            return pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), *[pa.array(c, pa.int64()) for c in zip(*rows, strict=True)]], names=["doc_id", *_COUNTS])
+            for part in slices(batch, text_col):
+                rows = [count_text(t) for t in texts(part, text_col)]
+                yield pa.RecordBatch.from_arrays([part.column(0).cast(pa.int64()), *[pa.array(c, pa.int64()) for c in zip(*rows, strict=True)]], names=["doc_id", *_COUNTS])
 
         return step
 
@@ -95,19 +96,18 @@ def _vote(bad: str, good: str) -> Column:
     return F.expr(f"CASE WHEN {bad} THEN {BAD} WHEN {good} THEN {GOOD} ELSE {ABSTAIN} END")
 
 
-#: name: what makes the rule vote bad, and what makes it vote good; else it abstains
+#: name: what makes the rule vote bad, and what makes it vote good; between the two it abstains
 RULES = {
-    "length": ("n_words < 20", "false"),
-    "symbols": ("10 * n_symbols > n_words", "false"),
-    "word_length": ("word_chars < 2 * n_words or word_chars > 12 * n_words", "false"),
-    "lines": ("10 * n_dup_lines > 2 * n_lines", "false"),
-    "repetition": ("100 * n_repeat_words > 20 * n_words", "false"),
-    "capitals": ("10 * n_capitals > 4 * n_letters", "false"),
-    "letters": ("10 * n_letters < 7 * word_chars", "false"),
-    "bare_words": ("10 * n_bare_words > 2 * n_words", "false"),
-    "shouting": ("10 * n_exclaimed > 2 * n_words", "false"),
-    "stutter": ("10 * n_stuttered > 3 * n_words", "false"),
-    "prose": ("false", "n_words >= 20 and 10 * n_stuttered <= n_words and 20 * n_symbols <= n_words and 10 * n_capitals <= n_letters and 10 * n_letters >= 8 * word_chars"),
+    "length": ("n_words < 20", "n_words >= 50"),
+    "symbols": ("10 * n_symbols > n_words", "n_words > 0 and 100 * n_symbols <= n_words"),
+    "word_length": ("word_chars < 3 * n_words or word_chars > 10 * n_words", "2 * word_chars >= 7 * n_words and word_chars <= 7 * n_words and n_words > 0"),
+    "lines": ("10 * n_dup_lines > 2 * n_lines", "n_lines > 1 and n_dup_lines = 0"),
+    "repetition": ("100 * n_repeat_words > 20 * n_words", "n_words >= 20 and n_repeat_words = 0"),
+    "capitals": ("10 * n_capitals > 4 * n_letters", "n_letters > 0 and 10 * n_capitals <= n_letters"),
+    "letters": ("10 * n_letters < 7 * word_chars", "word_chars > 0 and 10 * n_letters >= 9 * word_chars"),
+    "bare_words": ("10 * n_bare_words > 2 * n_words", "n_words > 0 and 50 * n_bare_words <= n_words"),
+    "shouting": ("10 * n_exclaimed > 2 * n_words", "n_words > 0 and 50 * n_exclaimed <= n_words"),
+    "stutter": ("10 * n_stuttered > 3 * n_words", "n_words > 0 and 20 * n_stuttered <= n_words"),
 }
 
 
@@ -115,28 +115,34 @@ def base_failed() -> Column:
     return F.expr("n_words < 20 or 100 * n_repeat_words > 30 * n_words")
 
 
-def estimate(patterns: np.ndarray, weights: np.ndarray, share: float = 0.8, believed: float = 0.9, rounds: int = 500) -> tuple[np.ndarray, np.ndarray]:
-    """EM over vote patterns: rule accuracies and the posterior of each pattern.
+#: Belief before any vote: good documents get good votes nearly always, bad ones trip only some rules.
+RIGHT_ON_GOOD, RIGHT_ON_BAD, SHARE = 0.95, 0.3, 0.8
 
-    A rule that votes is right with its accuracy, on either class; abstaining says
-    nothing. The share of good documents is a parameter, as votes that only ever
-    speak against a text cannot tell it. Half of an accuracy is what the posterior
-    says of the rule's votes, half the prior belief, which also fixes which of the
-    two classes is the good one.
+
+def estimate(patterns: np.ndarray, weights: np.ndarray, believed_votes: float = 4.0, rounds: int = 500) -> tuple[np.ndarray, np.ndarray, float]:
+    """EM over vote patterns: accuracies (rule by class: good, bad), each pattern's posterior, the share of good documents.
+
+    A rule that votes is right with one accuracy on good documents and with another on
+    bad ones; abstaining says nothing. Beliefs weigh as ``believed_votes`` votes of a rule
+    and as many documents, so that data soon outweigh them; they say which class is the
+    good one. A rule is never taken to be surer than a thousand to one.
     """
     voted, good = patterns != ABSTAIN, patterns == GOOD
-    n_votes = (voted * weights[:, None]).sum(axis=0)
-    accuracy = np.full(patterns.shape[1], believed)
+    believed = np.repeat([[RIGHT_ON_GOOD], [RIGHT_ON_BAD]], patterns.shape[1], axis=1)
+    accuracy, share = believed, SHARE
     posterior = np.full(len(patterns), share)
     for _ in range(rounds):
-        odds = np.log(share / (1 - share)) + (patterns * np.log(accuracy / (1 - accuracy))).sum(axis=1)
-        posterior = 1 / (1 + np.exp(-odds))
-        right = (np.where(good, posterior[:, None], 1 - posterior[:, None]) * voted * weights[:, None]).sum(axis=0)
+        for_good = np.where(good, np.log(accuracy[0] / (1 - accuracy[1])), np.log((1 - accuracy[0]) / accuracy[1]))
+        odds = np.log(share / (1 - share)) + (for_good * voted).sum(axis=1)
+        posterior = 1 / (1 + np.exp(-np.clip(odds, -500, 500)))
+        of = np.stack([posterior, 1 - posterior]) * weights
+        right = np.stack([of[0] @ good, of[1] @ (voted & ~good)])
         before = accuracy
-        accuracy = np.clip((right + believed * (n_votes + 1)) / (2 * n_votes + 1), 0.55, 0.99)
+        accuracy = np.clip((right + believed_votes * believed) / (of @ voted + believed_votes), 1e-3, 1 - 1e-3)
+        share = float((of[0].sum() + believed_votes * SHARE) / (weights.sum() + believed_votes))
         if np.abs(accuracy - before).max() < 1e-9:
             break
-    return accuracy, posterior
+    return accuracy, posterior, share
 
 
 def judge(counts: DataFrame, keep_at: float = 0.5) -> DataFrame:
@@ -146,7 +152,7 @@ def judge(counts: DataFrame, keep_at: float = 0.5) -> DataFrame:
     if not seen:
         return counts.select("*", base_failed().alias("base_failed"), F.lit(None).cast("double").alias("posterior"), F.lit(False).alias("kept"))
     seen.sort(key=lambda r: r.votes)
-    _, posterior = estimate(np.array([r.votes for r in seen]), np.array([r.n for r in seen], dtype=float))
+    _, posterior, _ = estimate(np.array([r.votes for r in seen]), np.array([r.n for r in seen], dtype=float))
     known = counts.sparkSession.createDataFrame([(r.votes, float(p)) for r, p in zip(seen, posterior, strict=True)], "votes array<int>, posterior double")
     judged = voted.join(F.broadcast(known), "votes")
     return judged.select(*counts.columns, base_failed().alias("base_failed"), "posterior", (~base_failed() & (F.col("posterior") >= keep_at)).alias("kept"))
@@ -157,4 +163,5 @@ def quality(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep_
 
 
 def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return quality(table(spark, sf_dir, "documents")).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "posterior")
+    columns = ["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "posterior"]
+    return settle(lambda: quality(table(spark, sf_dir, "documents")).select(*columns), "verdicts")

@@ -3,8 +3,11 @@
 The features: densities of a weighted lexicon (plain, disguised, near a
 second-person word), shares of capitals, of punctuation and of obfuscated words.
 The lexicon is learned from the labelled rows: words that far more toxic than
-clean documents hold. Trees are fitted on folds 0 and 3 of the labelled rows and
-calibrated isotonically on fold 1; fold 2 is never learned from. At most
+clean documents hold. Trees are fitted on folds 0 and 3 of the labelled rows, each
+fold's features by the lexicon of the other, so that no text is counted by words that
+it has itself put forward. The lexicon of both folds serves fold 1, on which scores
+are calibrated isotonically, and every text that is scored; fold 2 is never learned from.
+Where one fold alone has labels of both kinds, its lexicon serves all. At most
 ``max_labelled`` labelled rows, those with the smallest identifier hashes, are
 used: the bound on what the driver holds, in rows of a few dozen numbers.
 Scoring reads every whole text once and needs no shuffle.
@@ -20,6 +23,7 @@ from __future__ import annotations
 import re
 from collections import Counter
 from dataclasses import dataclass, field
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -27,7 +31,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from coupled_spark.llm.boosting import BoostedTrees
-from coupled_spark.llm.common import fold, map_arrow, table, texts
+from coupled_spark.llm.common import fold, map_arrow, slices, table, texts
 
 _WORD = re.compile(r"[^\x20\x09-\x0D]+")
 # Digits and signs that stand for letters in disguised words.
@@ -127,11 +131,13 @@ def feature_rows(df: DataFrame, lexicon: dict[str, float], id_col: str, text_col
         coder = WordCoder(lexicon)
 
         def step(batch):
-            x = np.array([features(t, coder) for t in texts(batch, text_col)], dtype=float).reshape(-1, len(FEATURES))
-            ids = batch.column(0).cast(pa.int64())
-            if model is None:
-                return pa.RecordBatch.from_arrays([ids, pa.array(list(x), pa.list_(pa.float64()))], names=["doc_id", "x"])
-            return pa.RecordBatch.from_arrays([ids, pa.array(model.score(x), pa.float64())], names=["doc_id", "score"])
+            for part in slices(batch, text_col):
+                x = np.array([features(t, coder) for t in texts(part, text_col)], dtype=float).reshape(-1, len(FEATURES))
+                ids = part.column(0).cast(pa.int64())
+                if model is None:
+                    yield pa.RecordBatch.from_arrays([ids, pa.array(list(x), pa.list_(pa.float64()))], names=["doc_id", "x"])
+                else:
+                    yield pa.RecordBatch.from_arrays([ids, pa.array(model.score(x), pa.float64())], names=["doc_id", "score"])
 
         return step
 
@@ -174,19 +180,22 @@ def fit(docs: DataFrame, labels: DataFrame, *, max_labelled: int = 24_000, id_co
     known = labels.filter(F.col(label_col).isNotNull() & F.col(id_col).isNotNull()).groupBy(F.col(id_col).alias("id")).agg(F.max((F.col(label_col) > 0).cast("int")).alias("toxic")).withColumn("fold", fold("id")).filter("fold <> 2")
     chosen = known.orderBy(F.xxhash64("id"), "id").limit(max_labelled)
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(F.broadcast(chosen), "id").select("id", "text", "toxic", "fold").persist()
-    learn = rows.filter("fold <> 1")
-    counts = {r.toxic: r.n for r in learn.groupBy("toxic").agg(F.count("*").alias("n")).collect()}
-    trees = BoostedTrees()
-    lexicon: dict[str, float] = {}
-    if len(counts) == 2:
-        lexicon = learn_lexicon(learn)
+    counts = {(r.fold, r.toxic) for r in rows.select("fold", "toxic").distinct().collect()}
+    both = lambda *folds: {t for f, t in counts if f in folds} == {0, 1}
+    trees, lexicon = BoostedTrees(), {}
+    if both(0, 3):
+        lexicon = learn_lexicon(rows.filter("fold in (0, 3)"))
     if counts:
-        got = feature_rows(rows, lexicon, "id", "text").join(F.broadcast(chosen), F.col("doc_id") == F.col("id")).select("fold", "toxic", "x").orderBy("doc_id").collect()  # max_labelled rows at most
+        crossed = both(0) and both(3)
+        of = {1: lexicon} | {f: learn_lexicon(rows.filter(F.col("fold") == 3 - f)) if crossed else lexicon for f in (0, 3)}
+        frames = [feature_rows(rows.filter(F.col("fold") == f), words, "id", "text").withColumn("fold", F.lit(f)) for f, words in of.items()]
+        joined = reduce(DataFrame.unionByName, frames).join(F.broadcast(chosen.select("id", "toxic")), F.col("doc_id") == F.col("id"))
+        got = joined.select("fold", "toxic", "x").orderBy("doc_id").collect()  # max_labelled rows at most
         x, y, f = np.array([r.x for r in got]), np.array([r.toxic for r in got]), np.array([r.fold for r in got])
-        if len(counts) == 2:
+        if both(0, 3):
             trees.fit(x[f != 1], y[f != 1])
-        held = x[f == 1] if (f == 1).any() else x
-        trees.calibrate(held, y[f == 1] if (f == 1).any() else y)
+        held = (f == 1) if (f == 1).any() else f >= 0
+        trees.calibrate(x[held], y[held])
     rows.unpersist()
     return ToxicityModel(lexicon, trees)
 

@@ -1,6 +1,9 @@
+import math
 import random
+import zlib
 
 import numpy as np
+import pytest
 from coupled_spark.llm.boosting import BoostedTrees, isotonic
 from coupled_spark.llm.language import build, grams, identify, symbols
 from coupled_spark.llm.quality import base_failed, count_text, estimate, judge, quality, repeated_cover
@@ -31,13 +34,88 @@ def test_counts():
 
 def test_em_learns_who_is_right():
     r = np.random.default_rng(0)
-    good = r.random(4000) < 0.8
-    votes = np.stack([np.where(good, 0, np.where(r.random(4000) < 0.8, -1, 0)) for _ in range(3)] + [np.where(r.random(4000) < 0.1, -1, 0)] + [np.where(good, 1, 0)], axis=1)
+    good = r.random(4000) < 0.7
+    right = [(0.97, 0.6, 0.9), (0.97, 0.5, 0.9), (0.9, 0.7, 0.6), (0.9, 0.1, 1.0)]  # on good, on bad, how often it votes
+    votes = np.stack([np.where(r.random(4000) < c, np.where(r.random(4000) < np.where(good, a, b), np.where(good, 1, -1), np.where(good, -1, 1)), 0) for a, b, c in right], axis=1)
     patterns, n = np.unique(votes, axis=0, return_counts=True)
-    accuracy, posterior = estimate(patterns, n.astype(float))
-    assert accuracy[0] > accuracy[3]
+    accuracy, posterior, share = estimate(patterns, n.astype(float))
+    assert abs(share - 0.7) < 0.05 and np.abs(accuracy - np.array([x[:2] for x in right]).T).max() < 0.08
     by = {tuple(p): x for p, x in zip(patterns, posterior, strict=True)}
-    assert by[0, 0, 0, 0, 1] > 0.5 and by[-1, -1, -1, 0, 0] < 0.2
+    assert by[1, 1, 1, 1] > 0.8 and by[-1, -1, -1, 1] < 0.1
+
+
+def test_em_over_patterns_equals_em_over_documents():
+    r = np.random.default_rng(5)
+    votes = r.choice([-1, 0, 1], (300, 3), p=[0.2, 0.3, 0.5])
+    patterns, inverse, n = np.unique(votes, axis=0, return_inverse=True, return_counts=True)
+    _, posterior, share = estimate(patterns, n.astype(float))
+    a, b, pi = [0.95] * 3, [0.3] * 3, 0.8
+    for _ in range(500):
+        post = []
+        for v in votes:
+            good, bad = pi, 1 - pi
+            for k, x in enumerate(v):
+                good *= a[k] if x == 1 else 1 - a[k] if x == -1 else 1
+                bad *= 1 - b[k] if x == 1 else b[k] if x == -1 else 1
+            post.append(good / (good + bad))
+        bound = lambda x: min(max(x, 1e-3), 1 - 1e-3)
+        a = [bound((sum(p for p, v in zip(post, votes, strict=True) if v[k] == 1) + 4 * 0.95) / (sum(p for p, v in zip(post, votes, strict=True) if v[k]) + 4)) for k in range(3)]
+        b = [bound((sum(1 - p for p, v in zip(post, votes, strict=True) if v[k] == -1) + 4 * 0.3) / (sum(1 - p for p, v in zip(post, votes, strict=True) if v[k]) + 4)) for k in range(3)]
+        pi = (sum(post) + 4 * 0.8) / (len(post) + 4)
+    assert abs(share - pi) < 1e-4 and np.abs(posterior[inverse] - np.array(post)).max() < 1e-4
+
+
+def brute_score(train, text, order=4):
+    """Cross-entropy of a text by the textbook recursion over dictionaries, in nats a symbol."""
+    def stream(t):
+        out, before = ["\x01"] * (order - 1), None
+        for c in t.lower():
+            c = c if c.isalpha() else " "
+            if not (c == " " == before):
+                out.append(c)
+            before = c
+        return out
+
+    counts = {order: {}}
+    for t in train:
+        x = stream(t)
+        for k in range(order - 1, len(x)):
+            g = tuple(x[k - order + 1 : k + 1])
+            counts[order][g] = counts[order].get(g, 0) + 1
+    for n in range(order - 1, 0, -1):
+        counts[n] = {}
+        for g in counts[n + 1]:
+            counts[n][g[1:]] = counts[n].get(g[1:], 0) + 1
+    alphabet = {g[0] for g in counts[1]}
+
+    def discount(n):
+        once, twice = (sum(c == k for c in counts[n].values()) for k in (1, 2))
+        return min(0.95, max(0.1, once / (once + 2 * twice))) if once else 0.5
+
+    def p(g):
+        n = len(g)
+        if not n:
+            return 1 / (len(alphabet) + 1)
+        total = sum(c for k, c in counts[n].items() if k[:-1] == g[:-1])
+        kinds = sum(k[:-1] == g[:-1] for k in counts[n])
+        if not total:
+            return p(g[1:])
+        d = discount(n)
+        return max(counts[n].get(g, 0) - d, 0) / total + d * kinds / total * p(g[1:])
+
+    x = stream(text)
+    return -sum(math.log(p(tuple(x[k - order + 1 : k + 1]))) for k in range(order - 1, len(x))) / (len(x) - order + 1)
+
+
+def test_cross_entropy_equals_brute_force(spark, docs_of):
+    r = random.Random(3)
+    rows = [(i, speak(r, ["ka", "mo", "ti"], 12), "xx") for i in range(30)] + [(500, "Ka mo, tiq 12 zka", None)]
+    by_id = {q.doc_id: q for q in identify(docs_of(rows)).collect()}
+    train = [t for i, t, lang in rows if lang and zlib.crc32(str(i).encode()) % 4 != 2]
+    for i in (500, 4, 7):
+        assert abs(by_id[i].entropy - brute_score(train, dict((a, b) for a, b, _ in rows)[i])) < 1e-4
+    with pytest.raises(ValueError):
+        identify(docs_of(rows), order=5)
 
 
 def test_quality_keeps_prose_and_drops_junk(spark, docs_of):
@@ -84,6 +162,17 @@ def test_models_beyond_one_table_lose_no_gram(spark, docs_of):
     assert all(q.lang_pred == "rare" for q in parts if q.doc_id and 1000 <= q.doc_id < 1006)
 
 
+def test_calibration_sees_unseen_texts_only(spark, docs_of):
+    r = random.Random(2)
+    rows = [(i, speak(r, ["ka", "mo"] if i % 2 else ["mo", "ti"], 3), "aa" if i % 2 else "bb") for i in range(300)]
+    got = {q.doc_id: q for q in identify(docs_of(rows), reject_sd=1e9).collect()}
+    for held in (True, False):
+        some = [i for i, _, _ in rows if got[i].held_out == held]
+        right = np.mean([got[i].lang_pred == rows[i][2] for i in some])
+        if held:
+            assert abs(np.mean([got[i].score for i in some]) - right) < 0.1
+
+
 def test_a_small_model_still_sums_to_one():
     symbol, _ = symbols(["abra cadabra", "abracad"], 3)
     keys, n = np.unique(grams(symbol, 3)[symbol != 1], return_counts=True)
@@ -128,5 +217,10 @@ def test_toxicity_is_learned_and_clean_texts_left_alone(spark, docs_of):
     assert WordCoder(model.lexicon)("Sn4rk") & HIT
     none = fit(docs_of([]), labels.limit(0))
     assert [q.score for q in score(docs_of([(1, "x")]), none).collect()] == [0.0]
+    # words of the other fold alone: noise that a text brings itself earns it nothing
+    noise = [(i, text(False) + f" own{i}") for i in range(400)]
+    marked = fit(docs_of(noise), spark.createDataFrame([(i, 1, i % 3 // 2) for i in range(400)], "doc_id long, quality int, toxic int"))
+    scores = np.array([q.score for q in score(docs_of(noise), marked).orderBy("doc_id").collect()])
+    assert abs(scores[np.arange(400) % 3 == 2].mean() - scores[np.arange(400) % 3 != 2].mean()) < 0.15
     one_kind = fit(docs_of(rows), labels.filter("toxic = 1"))
     assert all(0 <= q.score <= 1 for q in score(docs_of(rows[:3]), one_kind).collect())
