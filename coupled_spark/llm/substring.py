@@ -4,7 +4,7 @@ A byte goes if a string of ``length`` bytes that covers it also starts anywhere
 else in the corpus. Strings lie within documents; copies may overlap.
 
 Parsing. A rolling hash of ``gram`` bytes runs over every document. The smallest hash
-in a window of ``length`` bytes is the window's trigger; neighbouring windows of equal
+in a window of ``length`` bytes (the leftmost of equals) is the window's trigger; neighbouring windows of equal
 triggers make a phrase (of at most ``length`` windows, so that periodic text has few
 phrases, too). Phrases overlap by ``length - 1`` bytes, so each window lies whole in
 exactly one phrase, and equal windows have equal triggers wherever they stand. The
@@ -51,6 +51,7 @@ from coupled_spark.llm.shingles import mix
 _rng = np.random.default_rng(20240202)
 _BYTES = [_rng.integers(1, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1) for _ in range(2)]
 _BASES = (0xD1342543DE82EF95, 0xAF251AF3B0F025B5)
+_PLACE = np.uint64((1 << 34) - 1)  # place of a gram within a slice, below its hash
 #: Bytes of text that are parsed, or of phrases that are sorted, at once.
 _SLICE = 500_000
 _tables: dict[int, list[np.ndarray]] = {}
@@ -99,17 +100,17 @@ def sliding_min(x: np.ndarray, width: int) -> np.ndarray:
 
 
 def parse(docs: list[bytes], length: int, gram: int) -> tuple[np.ndarray, ...]:
-    """Phrases of all texts: text number, first window, number of windows, trigger, two digests."""
+    """Phrases of all texts: text number, first window, number of windows, whether the trigger stands at several places, trigger, two digests."""
     data = np.frombuffer(b"".join(docs), dtype=np.uint8)
     size = np.array([len(d) for d in docs])
     base = np.cumsum(size) - size
-    none = (np.zeros(0, dtype=np.int64),) * 3 + (np.zeros(0, dtype=np.uint64),) * 3
+    none = (np.zeros(0, dtype=np.int64),) * 3 + (np.zeros(0, dtype=bool),) + (np.zeros(0, dtype=np.uint64),) * 3
     if len(data) < length:
         return none
     h = RollingHash(data)
     at = np.arange(len(data) - gram + 1)
     hashes = h.of(at, at + gram)
-    least = sliding_min(hashes, length - gram + 1)
+    least = sliding_min((hashes & ~_PLACE) | at.astype(np.uint64), length - gram + 1)
     # windows that start within their text early enough to end in it
     open_ = np.zeros(len(data) + 1, dtype=np.int64)
     long_ = size >= length
@@ -118,7 +119,8 @@ def parse(docs: list[bytes], length: int, gram: int) -> tuple[np.ndarray, ...]:
     starts = np.flatnonzero(np.cumsum(open_)[: len(least)] > 0)
     if not len(starts):
         return none
-    trigger = least[starts]
+    place = (least[starts] & _PLACE).astype(np.int64)
+    trigger = hashes[place]
     # empty texts share their base with the next text, which is the one meant
     owner = np.searchsorted(base, starts, side="right") - 1
     run = np.flatnonzero(np.concatenate([[True], (trigger[1:] != trigger[:-1]) | (starts[1:] != starts[:-1] + 1) | (owner[1:] != owner[:-1])]))
@@ -128,23 +130,23 @@ def parse(docs: list[bytes], length: int, gram: int) -> tuple[np.ndarray, ...]:
     n = np.diff(np.append(first, len(starts)))
     lo, owner = starts[first], owner[first]
     hi = lo + n - 1 + length
-    return owner, lo - base[owner], n, trigger[first], h.of(lo, hi), h.of(lo, hi, 1)
+    return owner, lo - base[owner], n, place[first] != place[first + n - 1], trigger[first], h.of(lo, hi), h.of(lo, hi, 1)
 
 
 def phrase_table(docs: DataFrame, length: int, gram: int) -> DataFrame:
-    """The parse: ``id, start, n, h, f1, f2`` for every phrase of ``docs`` (id, data)."""
+    """The parse: ``id, start, n, many, h, f1, f2`` for every phrase of ``docs`` (id, data)."""
 
     def make():
         def step(batch):
             for part in slices(batch, "data", _SLICE):
                 ids = part.column(0).to_pylist()
-                owner, start, n, h, f1, f2 = parse(part.column("data").to_pylist(), length, gram)
+                owner, start, n, many, h, f1, f2 = parse(part.column("data").to_pylist(), length, gram)
                 if len(owner):
-                    yield pa.RecordBatch.from_arrays([pa.array([ids[i] for i in owner], pa.int64()), pa.array(start), pa.array(n), *[pa.array(x.view(np.int64)) for x in (h, f1, f2)]], names=["id", "start", "n", "h", "f1", "f2"])
+                    yield pa.RecordBatch.from_arrays([pa.array([ids[i] for i in owner], pa.int64()), pa.array(start), pa.array(n), pa.array(many), *[pa.array(x.view(np.int64)) for x in (h, f1, f2)]], names=["id", "start", "n", "many", "h", "f1", "f2"])
 
         return step
 
-    return map_arrow(docs, make, "id long, start long, n long, h long, f1 long, f2 long")
+    return map_arrow(docs, make, "id long, start long, n long, many boolean, h long, f1 long, f2 long")
 
 
 def window_ranks(data: np.ndarray, length: int) -> np.ndarray:
@@ -274,13 +276,14 @@ def count_windows(texts: DataFrame, length: int) -> DataFrame:
 
 
 def _repeated_only(parse: DataFrame, part_bits: int = 1 << 27) -> DataFrame:
-    """Phrases whose trigger stands in the parse twice, and a few more."""
+    """Phrases whose trigger stands in the corpus twice, and a few more."""
+    places = F.sum(F.when(F.col("many"), 2).otherwise(1))
     bits = filter_bits(parse.count())
     cell = F.pmod(F.xxhash64("h"), F.lit(bits)) + 1
     if bits > FILTER_PARTS * part_bits:
-        twice = materialise(parse.groupBy("h").agg(F.count("*").alias("c")).filter("c > 1").select("h"), "triggers")
+        twice = materialise(parse.groupBy("h").agg(places.alias("c")).filter("c > 1").select("h"), "triggers")
         return parse.join(twice, "h")
-    crowded = parse.groupBy(cell.alias("c")).agg(F.count("*").alias("hits")).filter("hits > 1")
+    crowded = parse.groupBy(cell.alias("c")).agg(places.alias("hits")).filter("hits > 1")
     bitmaps = materialise(crowded.groupBy(F.expr("bitmap_bucket_number(c)").alias("bucket")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(c))").alias("bitmap")), "triggers")
     return with_bit(parse, bitmaps, cell, bits, part_bits, "__twice").filter("__twice").drop("__twice")
 
@@ -289,12 +292,12 @@ def repeated_ranges(docs: DataFrame, length: int = 400, gram: int = 32, max_phra
     """Byte ranges ``id, from, to`` to remove (they may overlap), from ``docs`` (id, data)."""
     occurrences = settle(lambda: _repeated_only(materialise(phrase_table(docs, length, gram), "parse")), "repeated")
     key = ["h", "f1", "f2", "n"]
-    dictionary = materialise(occurrences.groupBy(*key).agg(F.count("*").alias("occurrences"), F.min(F.struct("id", "start")).alias("first")), "dictionary")
+    dictionary = materialise(occurrences.groupBy(*key).agg(F.count("*").alias("occurrences"), F.max("many").alias("many"), F.min(F.struct("id", "start")).alias("first")), "dictionary")
 
     often = materialise(dictionary.filter("occurrences > 1").select(*key), "often")
     whole = occurrences.join(often, key).select("id", F.col("start").alias("from"), (F.col("start") + F.col("n") - 1 + length).alias("to"))
 
-    kinds = dictionary.groupBy("h").agg(F.count("*").alias("phrases"), F.min("occurrences").alias("fewest")).filter("phrases > 1 and fewest = 1").select("h", "phrases")
+    kinds = dictionary.groupBy("h").agg(F.count("*").alias("phrases"), F.min("occurrences").alias("fewest"), F.max("many").alias("many")).filter("(phrases > 1 or many) and fewest = 1").select("h", "phrases")
     kinds = materialise(kinds, "kinds")
     wanted = dictionary.join(kinds, "h").select("h", F.col("first.id").alias("id"), F.col("first.start").alias("start"), "n", "occurrences", (F.col("phrases") > max_phrases).alias("hot"))
     wanted = materialise(wanted, "wanted")

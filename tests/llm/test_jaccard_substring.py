@@ -182,6 +182,15 @@ def test_periodic_text_has_few_phrases():
         assert n.sum() == len(text) - 399 and len(n) <= len(text) // 400 + 1
 
 
+def test_a_periodic_run_that_stands_once_goes(spark, docs_of):
+    r = random.Random(31)
+    say = lambda n: "".join(r.choice("abcdefghijklmnop") for _ in range(n))
+    rows = [(i, say(200) + unit * (n // len(unit)) + say(150)) for i, (unit, n) in enumerate([("x", 24), ("x y", 27), ("qrs", 25), ("The ", 90), (say(13), 60), (say(30), 500), (say(23), 47), (say(23), 46)])]
+    for most in (8000, 1):
+        got = {q.doc_id: tuple(q)[1:] for q in remove_digests(docs_of(rows), length=24, gram=8, max_phrases=most).collect()}
+        assert got == brute_removed(rows, 24)
+
+
 def test_a_passage_under_the_length_stays_and_one_over_it_goes(spark, docs_of):
     r = random.Random(21)
     say = lambda n: " ".join("".join(r.choice("abcdefghij") for _ in range(r.randint(2, 9))) for _ in range(n))
@@ -195,7 +204,7 @@ def test_a_passage_under_the_length_stays_and_one_over_it_goes(spark, docs_of):
 def test_parse_puts_each_window_in_one_phrase():
     r = random.Random(9)
     docs = ["".join(r.choice("abc") for _ in range(n)).encode() for n in (0, 5, 200, 0, 333)]
-    owner, start, n, h, f1, f2 = parse(docs, 30, 8)
+    owner, start, n, *_ = parse(docs, 30, 8)
     windows = sorted((o, s + k) for o, s, c in zip(owner, start, n, strict=True) for k in range(c))
     assert windows == [(i, k) for i, d in enumerate(docs) for k in range(len(d) - 29)]
     x = np.array([5, 3, 9, 1, 7, 7], dtype=np.uint64)
