@@ -50,7 +50,8 @@ class SparseTensor:
 
     def length(self, mode: str) -> int:
         if mode not in self.lengths:
-            self.lengths[mode] = int(self.df.agg(F.max(mode)).first()[0] or -1) + 1
+            largest = self.df.agg(F.max(mode)).first()[0]
+            self.lengths[mode] = 0 if largest is None else int(largest) + 1
         return self.lengths[mode]
 
     def density(self) -> float:

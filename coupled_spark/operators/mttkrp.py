@@ -53,31 +53,36 @@ def _reuse_long(tensor: SparseTensor, factors: dict[str, Factor], plan: MttkrpPl
     return Factor.from_long(summed.select(F.col(plan.mode).alias("idx"), "r", "val"), rank, tensor.length(plan.mode))
 
 
-def _reuse_array(tensor: SparseTensor, factors: dict[str, Factor], plan: MttkrpPlan, rank: int) -> Factor:
+def _running_vectors(tensor: SparseTensor, factors: dict[str, Factor], plan: MttkrpPlan) -> DataFrame:
+    """Rows ``idx, vec`` of the running product: one vector a nonzero, however many modes are multiplied in."""
     rows, left = tensor.df, list(tensor.modes)
     for step, mode in enumerate(plan.order):
         side = factors[mode].as_array().select(F.col("idx").alias(mode), F.col("vec").alias("w"))
         left.remove(mode)
         product = F.transform("w", lambda w: w * F.col("val")) if step == 0 else F.zip_with("vec", "w", lambda a, b: a * b)
         rows = rows.join(side_of(plan, mode, side), mode).select(*left, product.alias("vec"))
-    long = rows.select(F.col(plan.mode).alias("idx"), F.posexplode("vec").alias("r", "val"))
+    return rows.select(F.col(plan.mode).alias("idx"), "vec")
+
+
+def _reuse_array(tensor: SparseTensor, factors: dict[str, Factor], plan: MttkrpPlan, rank: int) -> Factor:
+    long = _running_vectors(tensor, factors, plan).select("idx", F.posexplode("vec").alias("r", "val"))
     return Factor.from_long(long.groupBy("idx", "r").agg(F.sum("val").alias("val")), rank, tensor.length(plan.mode))
 
 
 def _reuse_arrow(tensor: SparseTensor, factors: dict[str, Factor], plan: MttkrpPlan, rank: int) -> Factor:
-    """For large ranks: rows meet by their index, and runs of one index are summed in numpy blocks.
+    """For large ranks: the running vectors of an index are summed in numpy, within each task and then over tasks.
 
-    All factors travel as one packed value a row; only the last exchange, by the
-    index of the mode, carries them.
+    What the one exchange carries is a vector for each index that a task holds: it
+    grows neither with the order nor with how often an index stands in a task.
     """
-    rows, left = tensor.df, list(tensor.modes)
-    for mode in plan.order:
-        side = factors[mode].as_array().select(F.col("idx").alias(mode), F.col("vec").alias(f"v_{mode}"))
-        left.remove(mode)
-        kept = [c for c in rows.columns if c != mode and c in (*left, "val") or c.startswith("v_")]
-        rows = rows.join(side_of(plan, mode, side), mode).select(*kept, f"v_{mode}")
-    vectors = [f"v_{m}" for m in plan.order]
-    rows = rows.select(F.col(plan.mode).alias("idx"), "val", *vectors).repartition("idx").sortWithinPartitions("idx")
+    schema = "idx long, vec array<double>"
+    partial = _running_vectors(tensor, factors, plan).sortWithinPartitions("idx").mapInArrow(_sum_runs(rank), schema)
+    summed = partial.repartition("idx").sortWithinPartitions("idx").mapInArrow(_sum_runs(rank), schema)
+    return Factor.from_array(summed, rank, tensor.length(plan.mode))
+
+
+def _sum_runs(rank: int):
+    """Sums of the vectors of each run of equal indices, over batch bounds."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         carried: tuple[int, np.ndarray] | None = None
@@ -85,9 +90,7 @@ def _reuse_arrow(tensor: SparseTensor, factors: dict[str, Factor], plan: MttkrpP
             if not batch.num_rows:
                 continue
             idx = batch.column(0).to_numpy()
-            block = batch.column(1).to_numpy()[:, None] * np.ones((1, rank))
-            for c in batch.columns[2:]:
-                block *= c.flatten().to_numpy().reshape(-1, rank)
+            block = batch.column(1).flatten().to_numpy().reshape(-1, rank)
             first = np.flatnonzero(np.concatenate([[True], idx[1:] != idx[:-1]]))
             sums, keys = np.add.reduceat(block, first, axis=0), idx[first]
             if carried is not None:
@@ -97,16 +100,16 @@ def _reuse_arrow(tensor: SparseTensor, factors: dict[str, Factor], plan: MttkrpP
                     sums, keys = np.vstack([carried[1], sums]), np.concatenate([[carried[0]], keys])
             carried = (int(keys[-1]), sums[-1].copy())  # its run may go on in the next batch
             if len(keys) > 1:
-                yield _wide_batch(keys[:-1], sums[:-1], rank)
+                yield _vector_batch(keys[:-1], sums[:-1], rank)
         if carried is not None:
-            yield _wide_batch(np.array([carried[0]]), carried[1][None, :], rank)
+            yield _vector_batch(np.array([carried[0]]), carried[1][None, :], rank)
 
-    schema = "idx long, " + ", ".join(f"f{r} double" for r in range(rank))
-    return Factor(rows.mapInArrow(kernel, schema), rank, tensor.length(plan.mode))
+    return kernel
 
 
-def _wide_batch(keys: np.ndarray, sums: np.ndarray, rank: int) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), *[pa.array(np.ascontiguousarray(sums[:, r])) for r in range(rank)]], names=["idx", *[f"f{r}" for r in range(rank)]])
+def _vector_batch(keys: np.ndarray, sums: np.ndarray, rank: int) -> pa.RecordBatch:
+    vectors = pa.ListArray.from_arrays(pa.array(np.arange(len(keys) + 1, dtype=np.int32) * rank), pa.array(np.ascontiguousarray(sums).ravel()))
+    return pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), vectors], names=["idx", "vec"])
 
 
 def _independent(tensor: SparseTensor, factors: dict[str, Factor], mode: str, rank: int) -> Factor:

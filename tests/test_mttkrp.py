@@ -2,6 +2,9 @@ import numpy as np
 import pytest
 from helpers import dense_factor, factor_of, tensor_of
 
+from coupled_spark.model import CoupledProblem, SparseTensor
+from coupled_spark.operators import algebra
+from coupled_spark.operators.als import coupled_als
 from coupled_spark.operators.gram import apply_small, gram, gram_frame, hadamard_grams, pinv_small, pinv_tall
 from coupled_spark.operators.mttkrp import mttkrp
 from coupled_spark.plans.planner import choose_order, exchanges, explain_plan, plan_mttkrp, worth_eager
@@ -43,6 +46,49 @@ def test_arrow_kernel_carries_runs_over_batches(spark):
     assert np.allclose(got, reference(cube, factors, 0))
 
 
+def test_a_mode_of_one_index(spark):
+    """The largest index of a mode may be 0."""
+    df = spark.createDataFrame([(0, 1, 0, 2.0), (1, 2, 0, 3.0)], "a long, b long, c long, val double")
+    t = SparseTensor(df, ("a", "b", "c"))
+    assert [t.length(m) for m in t.modes] == [2, 3, 1] and SparseTensor(df.limit(0), t.modes).length("a") == 0
+    f = [rng.random((n, 2)) for n in (2, 3, 1)]
+    frames = {m: factor_of(spark, x) for m, x in zip(t.modes, f, strict=True)}
+    cube = np.zeros((2, 3, 1))
+    cube[0, 1, 0], cube[1, 2, 0] = 2, 3
+    for n, m in enumerate(t.modes):
+        assert np.allclose(dense_factor(mttkrp(t, frames, m)), reference(cube, f, n))
+    back = algebra.fold(algebra.matricize(t, "a"), t, "a")
+    assert back.df.exceptAll(df.select(*back.df.columns)).count() == 0 and back.df.count() == 2
+    fit = coupled_als(CoupledProblem(t), 1, max_iter=2, tol=0)
+    assert fit.history[-1]["total"] <= fit.history[0]["total"] and fit.factors.tensor["c"].df.count() == 1
+
+
+def test_reuse_at_large_ranks_shuffles_one_vector_an_index_and_task(spark):
+    """What the exchange carries does not grow with the order, nor with the nonzeros of a task."""
+    moved = {}
+    for order in (3, 4, 5):
+        cube = rng.integers(1, 3, (3, 4, 3, 2, 2)[:order]).astype(float)
+        factors = [rng.random((n, 48)) for n in cube.shape]
+        t = tensor_of(spark, cube)
+        frames = {f"m{k}": factor_of(spark, f) for k, f in enumerate(factors)}
+        found = mttkrp(t.with_rows(t.df.repartition(2)), frames, "m0")
+        assert np.allclose(dense_factor(found), reference(cube, factors, 0))
+        plan = found.df._jdf.queryExecution().optimizedPlan().toString()
+        below = plan[plan.index("RepartitionByExpression") :]
+        moved[order] = mttkrp_partial_rows(t, frames)
+        assert "MapInArrow" in below and "zip_with" in below
+    assert all(n <= 3 * 2 for n in moved.values()), moved
+
+
+def mttkrp_partial_rows(t, frames):
+    from coupled_spark.operators.mttkrp import _running_vectors, _sum_runs
+
+    plan = plan_mttkrp(t, frames, "m0")
+    assert plan.layout == "arrow"
+    rows = _running_vectors(t.with_rows(t.df.repartition(2)), frames, plan)
+    return rows.sortWithinPartitions("idx").mapInArrow(_sum_runs(48), "idx long, vec array<double>").count()
+
+
 def test_plan_broadcasts_small_modes_and_shuffles_once(spark):
     t = tensor_of(spark, rng.integers(1, 3, (6, 5, 4)).astype(float))
     frames = {m: factor_of(spark, rng.random((n, 2))) for m, n in zip(t.modes, (6, 5, 4), strict=True)}
