@@ -8,13 +8,14 @@ from dataclasses import dataclass, field
 import numpy as np
 from pyspark import inheritable_thread_target
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from coupled_spark.functions.start import start
 from coupled_spark.model import CoupledProblem, Factor, FactorSet, SparseTensor
 from coupled_spark.operators import algebra
 from coupled_spark.operators.gram import gram
 from coupled_spark.operators.update import all_grams, objective, right_side, update_matrix_factor, update_tensor_factor
-from coupled_spark.sources.store import commit_factor
+from coupled_spark.sources.store import commit_factor, stored
 
 
 @dataclass
@@ -65,7 +66,11 @@ def sweep(problem: CoupledProblem, factors: FactorSet, grams: dict, strategy: st
 
 
 def coupled_als(problem: CoupledProblem, rank: int, max_iter: int = 10, tol: float = 1e-6, init: str | FactorSet = "hash", seed: int = 7, strategy: str = "reuse", gram_strategy: str = "auto", eager: bool = False) -> Fit:
-    """Fit tensor and side factors together; without side matrices this is the plain fit, unnormalised."""
+    """Fit tensor and side factors together; without side matrices this is the plain fit, unnormalised.
+
+    Tensor and matrices are written once at the start: each update, norm and loss scans them.
+    """
+    problem = stored(problem)
     factors = start(problem, rank, init, seed)
     factors = FactorSet(dict(factors.tensor), dict(factors.side))
     grams, norms = all_grams(factors, gram_strategy), {}
@@ -81,6 +86,8 @@ def cp_als(tensor: SparseTensor, rank: int, max_iter: int = 10, tol: float = 1e-
     problem = CoupledProblem(tensor)
     if not normalize:
         return coupled_als(problem, rank, max_iter, tol, init, seed, strategy, gram_strategy)
+    problem = stored(problem)
+    tensor = problem.tensor
     factors = start(problem, rank, init, seed)
     factors = FactorSet(dict(factors.tensor))
     grams, norms, weights = all_grams(factors, gram_strategy), {}, [1.0] * rank
@@ -115,6 +122,19 @@ def canonical(factors: FactorSet) -> tuple[FactorSet, list[float]]:
     return out, weights or []
 
 
+def with_signs(factor: Factor) -> Factor:
+    """Columns turned so that the entry of largest size is positive: products of all factors tell no sign of a single column."""
+    ends = factor.df.agg(*[f(c).alias(f"{k}_{c}") for c in factor.columns for k, f in (("lo", F.min), ("hi", F.max))]).first()
+    turned = [F.col(c) if ends[f"hi_{c}"] is None or ends[f"hi_{c}"] >= -ends[f"lo_{c}"] else (-F.col(c)).alias(c) for c in factor.columns]
+    return Factor(factor.df.select("idx", *turned), factor.rank, factor.length)
+
+
+def rmse(problem: CoupledProblem, losses: dict[str, float]) -> float:
+    """Root of the mean squared error over all cells of the tensor, zeros included."""
+    cells = np.prod([float(problem.tensor.length(m)) for m in problem.tensor.modes])
+    return float(np.sqrt(max(losses["tensor"], 0.0) / cells)) if cells else 0.0
+
+
 def fit_share(problem: CoupledProblem, losses: dict[str, float]) -> float:
     """1 - |X - model| / |X|."""
     return 1 - float(np.sqrt(max(losses["tensor"], 0.0) / problem.tensor.fro2()))

@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from coupled_spark.model import Factor, SideMatrix
+from coupled_spark.operators.als import with_signs
 
 #: An entry counts as present in a column by a rank of at most this, and within its first tenth.
 PRESENT_AT = 50
@@ -20,10 +21,10 @@ def present_rank(factor: Factor, present_at: int = PRESENT_AT) -> int:
 def ranked(factor: Factor, k: int, parts: int = 16) -> DataFrame:
     """``r, idx, val, rank`` of the ``k`` largest entries of every column, ties by index.
 
-    A column is as long as its mode: ranks are taken within hash parts of it first,
+    A column counts with its largest entry positive. It is as long as its mode: ranks are taken within hash parts of it first,
     and only each part's leaders meet.
     """
-    long = factor.as_long()
+    long = with_signs(factor).as_long()
     order = (F.col("val").desc(), F.col("idx"))
     local = long.withColumn("part", F.pmod(F.xxhash64("idx"), F.lit(parts))).withColumn("rank", F.row_number().over(Window.partitionBy("r", "part").orderBy(*order))).filter(F.col("rank") <= k)
     return local.select("r", "idx", "val").withColumn("rank", F.row_number().over(Window.partitionBy("r").orderBy(*order))).filter(F.col("rank") <= k)
@@ -57,8 +58,8 @@ def top_concepts(factors: dict[str, Factor], labels: dict[str, DataFrame], k: in
 
 
 def temporal_profile(time: Factor) -> DataFrame:
-    """``r, idx, score``: every month of a time factor relative to its column's largest."""
-    long = time.as_long()
+    """``r, idx, score``: every month of a time factor relative to its column's largest, which is positive."""
+    long = with_signs(time).as_long()
     best = long.groupBy("r").agg(F.max("val").alias("best"))
     return long.join(F.broadcast(best), "r").select("r", "idx", (F.col("val") / F.col("best")).alias("score"))
 

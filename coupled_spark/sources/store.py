@@ -8,11 +8,15 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coupled_spark.model import Factor, FactorSet, SparseTensor
+from coupled_spark.model import CoupledProblem, Factor, FactorSet, SideMatrix, SparseTensor
 
 
 def shared_dir(spark: SparkSession) -> str:
-    return (spark.conf.get("spark.checkpoint.dir", None) or "/tmp/coupled_spark_shared").rstrip("/")
+    """The folder that driver and executors share; a local one only where all run in one process."""
+    found, master = spark.conf.get("spark.checkpoint.dir", None), spark.sparkContext.master
+    if not found and master != "local" and not master.startswith("local["):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+    return (found or "/tmp/coupled_spark_shared").rstrip("/")
 
 
 _scratch: list[tuple[SparkSession, str]] = []
@@ -46,6 +50,12 @@ def commit_factor(factor: Factor, label: str) -> Factor:
     return Factor(commit(factor.df, label), factor.rank, factor.length)
 
 
+def stored(problem: CoupledProblem) -> CoupledProblem:
+    """A problem whose tensor and matrices are written once: every use of them is a scan, not what made them."""
+    tensor = SparseTensor(commit(problem.tensor.df.select(*problem.tensor.modes, "val"), "tensor"), problem.tensor.modes, dict(problem.tensor.lengths))
+    return CoupledProblem(tensor, {m: [SideMatrix(commit(y.df.select("i", "j", "val"), "side"), y.n_columns) for y in ys] for m, ys in problem.sides.items()})
+
+
 def save_tensor(tensor: SparseTensor, path: str, partition_by: str | None = None) -> None:
     writer = tensor.df.select(*tensor.modes, "val").write.mode("overwrite")
     (writer.partitionBy(partition_by) if partition_by else writer).parquet(path)

@@ -17,7 +17,7 @@ from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 
 from coupled_spark.functions.start import hash_factor, start
-from coupled_spark.model import CoupledProblem, FactorSet, SideMatrix, SparseTensor
+from coupled_spark.model import CoupledProblem, FactorSet, SideMatrix
 from coupled_spark.operators.als import sweep
 from coupled_spark.operators.baselines import block_sgd, gradient_opt
 from coupled_spark.operators.gram import gram
@@ -25,18 +25,12 @@ from coupled_spark.operators.mttkrp import mttkrp
 from coupled_spark.operators.update import all_grams, update_tensor_factor
 from coupled_spark.plans.cost import RunRecord, timed
 from coupled_spark.sources import ingest
-from coupled_spark.sources.store import commit
+from coupled_spark.sources.store import stored
 from coupled_spark.sources.synth import random_problem
 
 RANK = 10
 
 
-def stored(problem: CoupledProblem) -> CoupledProblem:
-    """A problem whose tensor and matrices are written once, so that runs time the method alone."""
-    tensor = SparseTensor(commit(problem.tensor.df, "tensor"), problem.tensor.modes, dict(problem.tensor.lengths))
-    return CoupledProblem(tensor, {m: [SideMatrix(commit(y.df, "side"), y.n_columns) for y in ys] for m, ys in problem.sides.items()})
-
-
 def one_sweep(problem: CoupledProblem, rank: int = RANK, strategy: str = "reuse", gram_strategy: str = "auto") -> int:
     factors = start(problem, rank)
     factors = FactorSet(dict(factors.tensor), dict(factors.side))

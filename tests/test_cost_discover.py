@@ -63,3 +63,11 @@ def test_planted_summer_spike_and_links(spark):
     links = SideMatrix(spark.createDataFrame([(0, 1, 1.0), (1, 0, 1.0), (2, 3, 1.0), (3, 2, 1.0)], "i long, j long, val double"), 10)
     row = discover.linked_share(factor_of(spark, users), links, k=4).first()
     assert (row.pairs, row.linked) == (6, 2)
+
+
+def test_signs_of_columns_do_not_matter(spark):
+    a = np.array([[0.1, 3.0], [0.5, 1.0], [0.9, 2.0]])
+    plain, turned = factor_of(spark, a), factor_of(spark, a * np.array([-1.0, 1.0]))
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    assert rows(discover.ranked(plain, 2)) == rows(discover.ranked(turned, 2))
+    assert rows(discover.temporal_profile(plain)) == rows(discover.temporal_profile(turned))
