@@ -48,7 +48,7 @@ class ChunkEncoder:
     blanks between them, and told apart again by the tokens that end a word.
     """
 
-    def __init__(self, tokenizer_file: str, remember: int = 500_000):
+    def __init__(self, tokenizer_file: str, remember: int = 300_000):
         # a task has one core: the library's own threads would only wait for each other
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
