@@ -111,21 +111,11 @@ def q72(spark, d):
     return s.join(F.broadcast(n), s.s_nationkey == n.n_nationkey).join(F.broadcast(r), n.n_regionkey == r.r_regionkey).select("s_suppkey", "n_name", "r_name")
 
 
-def _customer_orders(spark, d, how):
-    c, o = table(spark, d, "customer").filter("c_custkey % 3 <> 0"), table(spark, d, "orders").filter("o_orderkey % 5 = 0")
-    return c.join(o, c.c_custkey == o.o_custkey, how)
-
-
-CO = "(SELECT * FROM customer WHERE c_custkey % 3 <> 0) c {} JOIN (SELECT * FROM orders WHERE o_orderkey % 5 = 0) o ON c_custkey = o_custkey"
+# Whole customers and whole orders; rows without a partner come from the price.
 for _name, _how, _sql in (("q73_join_left", "left", "LEFT"), ("q74_join_full", "full", "FULL"), ("q74b_join_right", "right", "RIGHT")):
-    query(_name, f"SELECT c_custkey, o_orderkey FROM {CO.format(_sql)}")(lambda spark, d, how=_how: _customer_orders(spark, d, how).select("c_custkey", "o_orderkey"))
-
-
-# The outer joins above leave out customers and orders by their keys; these keep all. Rows without a partner come from the price.
-for _name, _how, _sql in (("q73_join_left_whole", "left", "LEFT"), ("q74_join_full_whole", "full", "FULL"), ("q74b_join_right_whole", "right", "RIGHT")):
 
     @query(_name, f"SELECT c_custkey, o_orderkey FROM customer {_sql} JOIN orders ON c_custkey = o_custkey AND o_totalprice > 300000")
-    def _outer_whole(spark, d, how=_how):
+    def _outer(spark, d, how=_how):
         c, o = table(spark, d, "customer"), table(spark, d, "orders")
         return c.join(o, (c.c_custkey == o.o_custkey) & (o.o_totalprice > 300000), how).select("c_custkey", "o_orderkey")
 
@@ -243,30 +233,18 @@ _sql("q89_grouping_sets", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM
 _sql("q90_agg_filter", "SELECT user_id, count(*) FILTER (WHERE event_type = 'click') AS clicks, count(*) AS n FROM events GROUP BY user_id", ("events",))
 
 
-@query("q91_pivot", f"WITH {T2B} SELECT type, " + ", ".join(f"sum(val) FILTER (nation = {n}) AS n{n}" for n in range(3)) + " FROM t2b GROUP BY type")
-def q91(spark, d):
-    wide = t2b(spark, d).df.groupBy("type").pivot("nation", [0, 1, 2]).agg(F.sum("val"))
-    return wide.select("type", *[F.col(str(n)).alias(f"n{n}") for n in range(3)])
-
-
-@query("q91b_unpivot", f"WITH {T2B} SELECT type, 'n' || nation AS name, sum(val) AS val FROM t2b WHERE nation < 3 GROUP BY ALL")
-def q91b(spark, d):
-    return q91(spark, d).unpivot("type", ["n0", "n1", "n2"], "name", "val").filter("val is not null")
-
-
-#: The pivot above names three nations; this one names all 25.
 ALL_NATIONS = range(25)
 
 
-@query("q91_pivot_whole", f"WITH {T2B} SELECT type, " + ", ".join(f"sum(val) FILTER (nation = {n}) AS n{n}" for n in ALL_NATIONS) + " FROM t2b GROUP BY type")
-def q91_whole(spark, d):
+@query("q91_pivot", f"WITH {T2B} SELECT type, " + ", ".join(f"sum(val) FILTER (nation = {n}) AS n{n}" for n in ALL_NATIONS) + " FROM t2b GROUP BY type")
+def q91(spark, d):
     wide = t2b(spark, d).df.groupBy("type").pivot("nation", list(ALL_NATIONS)).agg(F.sum("val"))
     return wide.select("type", *[F.col(str(n)).alias(f"n{n}") for n in ALL_NATIONS])
 
 
-@query("q91b_unpivot_whole", f"WITH {T2B} SELECT type, 'n' || nation AS name, sum(val) AS val FROM t2b GROUP BY ALL")
-def q91b_whole(spark, d):
-    return q91_whole(spark, d).unpivot("type", [f"n{n}" for n in ALL_NATIONS], "name", "val").filter("val is not null")
+@query("q91b_unpivot", f"WITH {T2B} SELECT type, 'n' || nation AS name, sum(val) AS val FROM t2b GROUP BY ALL")
+def q91b(spark, d):
+    return q91(spark, d).unpivot("type", [f"n{n}" for n in ALL_NATIONS], "name", "val").filter("val is not null")
 
 
 @query("q92_approx_distinct")
@@ -361,16 +339,8 @@ def q107(spark, d):
     return dictionary_at_scale(tokens, "token")
 
 
-@query("q108_sort_nulls", "SELECT c_custkey, n, row_number() OVER (ORDER BY n ASC NULLS LAST, c_custkey) AS place FROM customer LEFT JOIN (SELECT user_id, count(*) AS n FROM events GROUP BY 1) u ON c_custkey = user_id ORDER BY place LIMIT 100")
+@query("q108_sort_nulls", "SELECT c_custkey, n, row_number() OVER (ORDER BY n ASC NULLS LAST, c_custkey) AS place FROM customer LEFT JOIN (SELECT user_id, count(*) AS n FROM events GROUP BY 1) u ON c_custkey = user_id")
 def q108(spark, d):
-    u = table(spark, d, "events").groupBy("user_id").agg(F.count("*").alias("n"))
-    c = table(spark, d, "customer").join(u, F.col("c_custkey") == F.col("user_id"), "left").select("c_custkey", "n")
-    first = c.orderBy(F.asc_nulls_last("n"), "c_custkey").limit(100)
-    return first.withColumn("place", F.row_number().over(Window.orderBy(F.asc_nulls_last("n"), "c_custkey")).cast("long"))
-
-
-@query("q108_sort_nulls_whole", "SELECT c_custkey, n, row_number() OVER (ORDER BY n ASC NULLS LAST, c_custkey) AS place FROM customer LEFT JOIN (SELECT user_id, count(*) AS n FROM events GROUP BY 1) u ON c_custkey = user_id")
-def q108_whole(spark, d):
     u = table(spark, d, "events").groupBy("user_id").agg(F.count("*").alias("n"))
     c = table(spark, d, "customer").join(u, F.col("c_custkey") == F.col("user_id"), "left").select("c_custkey", "n")
     return places_at_scale(c, "place", F.asc_nulls_last("n"), F.asc("c_custkey"))
@@ -392,23 +362,7 @@ def q111(spark, d):
     return table(spark, d, "part").select("p_partkey").orderBy("p_partkey").offset(40).limit(20)
 
 
-def _keys(spark, d):
-    return table(spark, d, "customer").filter("c_custkey < 60").select(F.col("c_nationkey").alias("k")), table(spark, d, "supplier").select(F.col("s_nationkey").alias("k"))
-
-
-A, B = "SELECT c_nationkey AS k FROM customer WHERE c_custkey < 60", "SELECT s_nationkey AS k FROM supplier"
-for _name, _op, _f in (
-    ("q112_union_all", "UNION ALL", lambda a, b: a.unionByName(b)),
-    ("q113_union_distinct", "UNION", lambda a, b: a.unionByName(b).distinct()),
-    ("q114_intersect", "INTERSECT", lambda a, b: a.intersect(b)),
-    ("q114b_intersect_all", "INTERSECT ALL", lambda a, b: a.intersectAll(b)),
-    ("q115_except", "EXCEPT", lambda a, b: a.subtract(b)),
-    ("q116_except_all", "EXCEPT ALL", lambda a, b: a.exceptAll(b)),
-):
-    query(_name, f"{A} {_op} {B}")(lambda spark, d, f=_f: f(*_keys(spark, d)))
-
-
-def _whole_keys(spark, d):
+def _nations(spark, d):
     return table(spark, d, "customer").select(F.col("c_nationkey").alias("k")), table(spark, d, "supplier").select(F.col("s_nationkey").alias("k"))
 
 
@@ -416,16 +370,15 @@ def _customers_and_users(spark, d):
     return table(spark, d, "customer").select(F.col("c_custkey").alias("k")), table(spark, d, "events").select(F.col("user_id").alias("k"))
 
 
-# The set operations above see 59 customers; these see all. The nations of all customers and suppliers
-# are the same, so EXCEPT takes customers without events.
+# The nations of all customers and suppliers are the same, so EXCEPT takes customers without events.
 NATIONS, ACTIVE = ("SELECT c_nationkey AS k FROM customer", "SELECT s_nationkey AS k FROM supplier"), ("SELECT c_custkey AS k FROM customer", "SELECT user_id AS k FROM events")
 for _name, _op, _f, _pair, _sides in (
-    ("q112_union_all_whole", "UNION ALL", lambda a, b: a.unionByName(b), NATIONS, _whole_keys),
-    ("q113_union_distinct_whole", "UNION", lambda a, b: a.unionByName(b).distinct(), NATIONS, _whole_keys),
-    ("q114_intersect_whole", "INTERSECT", lambda a, b: a.intersect(b), NATIONS, _whole_keys),
-    ("q114b_intersect_all_whole", "INTERSECT ALL", lambda a, b: a.intersectAll(b), NATIONS, _whole_keys),
-    ("q115_except_whole", "EXCEPT", lambda a, b: a.subtract(b), ACTIVE, _customers_and_users),
-    ("q116_except_all_whole", "EXCEPT ALL", lambda a, b: a.exceptAll(b), NATIONS, _whole_keys),
+    ("q112_union_all", "UNION ALL", lambda a, b: a.unionByName(b), NATIONS, _nations),
+    ("q113_union_distinct", "UNION", lambda a, b: a.unionByName(b).distinct(), NATIONS, _nations),
+    ("q114_intersect", "INTERSECT", lambda a, b: a.intersect(b), NATIONS, _nations),
+    ("q114b_intersect_all", "INTERSECT ALL", lambda a, b: a.intersectAll(b), NATIONS, _nations),
+    ("q115_except", "EXCEPT", lambda a, b: a.subtract(b), ACTIVE, _customers_and_users),
+    ("q116_except_all", "EXCEPT ALL", lambda a, b: a.exceptAll(b), NATIONS, _nations),
 ):
     query(_name, f" {_op} ".join(_pair))(lambda spark, d, f=_f, sides=_sides: f(*sides(spark, d)))
 

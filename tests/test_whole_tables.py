@@ -26,7 +26,7 @@ def size(table):
 
 @pytest.mark.parametrize("op", ["q112_union_all", "q113_union_distinct", "q114_intersect", "q114b_intersect_all", "q115_except", "q116_except_all"])
 def test_set_operations_take_every_customer(spark, op):
-    got, want = both(spark, f"{op}_whole")
+    got, want = both(spark, op)
     assert got and got == want
     if op == "q112_union_all":
         assert len(got) == size("customer") + size("supplier")
@@ -36,7 +36,7 @@ def test_set_operations_take_every_customer(spark, op):
 
 @pytest.mark.parametrize("join", ["q73_join_left", "q74_join_full", "q74b_join_right"])
 def test_outer_joins_keep_every_row(spark, join):
-    got, want = both(spark, f"{join}_whole")
+    got, want = both(spark, join)
     assert got == want
     customers, orders = {c for c, _ in got if c is not None}, [o for _, o in got if o is not None]
     if join != "q74b_join_right":
@@ -46,16 +46,16 @@ def test_outer_joins_keep_every_row(spark, join):
 
 
 def test_null_placement_shows_the_nulls(spark):
-    got, want = both(spark, "q108_sort_nulls_whole")
+    got, want = both(spark, "q108_sort_nulls")
     assert got == want and len(got) == size("customer")
     by_place = [n for _, n, _ in sorted(got, key=lambda r: r[2])]
     nulls = by_place.count(None)
     assert 0 < nulls < len(got) and by_place[-nulls:] == [None] * nulls
 
 
-@pytest.mark.parametrize("name", ["q91_pivot_whole", "q91b_unpivot_whole"])
+@pytest.mark.parametrize("name", ["q91_pivot", "q91b_unpivot"])
 def test_pivot_names_every_nation(spark, name):
     got, want = both(spark, name)
     assert got == want
-    cells = sum(v is not None for r in got for v in r[:-1]) if name == "q91_pivot_whole" else len(got)
+    cells = sum(v is not None for r in got for v in r[:-1]) if name == "q91_pivot" else len(got)
     assert cells == 6 * 25
