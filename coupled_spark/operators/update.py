@@ -12,7 +12,7 @@ from coupled_spark.model import CoupledProblem, Factor, FactorSet, SideMatrix, S
 from coupled_spark.operators import algebra
 from coupled_spark.operators.gram import apply_small, gram, hadamard_grams, pinv_small
 from coupled_spark.operators.mttkrp import mttkrp, running_rows, sum_rows
-from coupled_spark.plans.planner import BROADCAST_BYTES, plan_mttkrp
+from coupled_spark.plans.planner import BROADCAST_BYTES, WIDE_RANK, choose_order, plan_mttkrp
 
 
 def _near(factor: Factor) -> DataFrame:
@@ -37,7 +37,7 @@ def _zeros(tensor: SparseTensor, mode: str, rank: int) -> DataFrame:
 def right_side(problem: CoupledProblem, factors: FactorSet, mode: str, strategy: str = "reuse", eager: bool = False) -> Factor:
     """M = X(n) H' + sum of Y B, every index present. Tensor rows, side rows and zeros meet before one sum."""
     tensor, rank = problem.tensor, factors.tensor[mode].rank
-    if strategy == "reuse" and rank <= 40:
+    if strategy == "reuse" and rank <= WIDE_RANK:
         rows = running_rows(tensor, factors.tensor, plan_mttkrp(tensor, factors.tensor, mode, "wide", eager=eager))
     else:
         rows = mttkrp(tensor, factors.tensor, mode, strategy).df
@@ -56,10 +56,17 @@ def all_grams(factors: FactorSet, strategy: str = "auto") -> dict:
     return {k: gram(f, strategy) for k, f in [*factors.tensor.items(), *factors.side.items()]}
 
 
+def cheaper_order(problem: CoupledProblem, mode: str, rank: int) -> str:
+    sides = problem.sides.get(mode, [])
+    return choose_order(problem.tensor.nnz(), sum(y.df.count() for y in sides), {m: problem.tensor.length(m) for m in problem.tensor.modes}, sum(y.n_columns for y in sides), mode, rank)
+
+
 def update_tensor_factor(problem: CoupledProblem, factors: FactorSet, mode: str, grams: dict | None = None, *, strategy: str = "reuse", order: str = "sparse_first", eager: bool = False, product: Factor | None = None) -> Factor:
-    """The new factor of one mode. ``product`` may hand in M where it is there already."""
+    """The new factor of one mode. ``product`` may hand in M where it is there already; ``order="auto"`` takes the cheaper one."""
     grams = all_grams(factors) if grams is None else grams
     inverse = pinv_small(normal_matrix(problem, grams, mode))
+    if order == "auto":
+        order = cheaper_order(problem, mode, factors.tensor[mode].rank)
     if order == "sparse_first":
         return apply_small(product or right_side(problem, factors, mode, strategy, eager), inverse)
     if order != "dense_first":

@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import threading
 import time
+import uuid
 from collections.abc import Callable, Iterable
 from dataclasses import dataclass
 from math import prod
 
-from pyspark.sql import DataFrame, Observation
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -49,6 +51,10 @@ def comm_block_sgd(machines: int, order: int, length: int, rank: int) -> int:
     return machines ** (order - 2) * order * length * rank
 
 
+#: What Spark's errors say of memory that ran out.
+OUT_OF_MEMORY = ("OutOfMemoryError", "UNABLE_TO_ACQUIRE_MEMORY", "Cannot allocate memory", "MemoryError", "maxResultSize")
+
+
 @dataclass
 class RunRecord:
     """One timed run: seconds and how it ended (ok, out of memory, out of time, refused, failed)."""
@@ -61,16 +67,37 @@ class RunRecord:
     rows: int | None = None
 
 
-def timed(workload: str, method: str, size: float, run: Callable[[], int | None], limit_s: float = 86_400) -> RunRecord:
-    began = time.perf_counter()
+def timed(workload: str, method: str, size: float, run: Callable[[], int | None], limit_s: float = 86_400, spark: SparkSession | None = None) -> RunRecord:
+    """Run and record. With a session, its jobs of this run are cancelled when the time is over; memory that ran out is a status, not an error."""
+    began, over, ended = time.perf_counter(), threading.Event(), threading.Event()
+    group = f"timed-{uuid.uuid4().hex}"
+
+    def watch() -> None:
+        if not ended.wait(limit_s):
+            over.set()
+            while not ended.wait(0.2):  # a run of many jobs is stopped at whichever comes next
+                spark.sparkContext.cancelJobGroup(group)
+
+    if spark is not None:
+        spark.sparkContext.setJobGroup(group, f"{workload} {method} {size}", interruptOnCancel=True)
+        threading.Thread(target=watch, daemon=True).start()
     try:
         rows, status = run(), "ok"
     except (MemoryError, OverflowError):
         rows, status = None, "o.o.m."
     except ValueError as e:
         rows, status = None, f"refused: {e}"
+    except Exception as e:  # noqa: BLE001  told apart below, raised again if it is neither time nor memory
+        rows, status = None, "o.o.m." if any(w in str(e) for w in OUT_OF_MEMORY) else "failed"
+        if status == "failed" and not over.is_set():
+            raise
+    finally:
+        ended.set()
+        if spark is not None:
+            for key in ("spark.jobGroup.id", "spark.job.description", "spark.job.interruptOnCancel"):
+                spark.sparkContext.setLocalProperty(key, None)
     seconds = time.perf_counter() - began
-    return RunRecord(workload, method, size, seconds, "o.o.t." if seconds > limit_s else status, rows)
+    return RunRecord(workload, method, size, seconds, "o.o.t." if over.is_set() or seconds > limit_s else status, rows)
 
 
 def speedup(records: Iterable[RunRecord]) -> list[tuple[float, float, float]]:

@@ -27,14 +27,15 @@ class MttkrpPlan:
     eager: bool = False
 
 
-def plan_mttkrp(tensor: SparseTensor, factors: dict[str, Factor], mode: str, layout: str = "auto", mode_order: str | tuple[str, ...] = "auto", eager: bool = False, broadcast_bytes: int = BROADCAST_BYTES) -> MttkrpPlan:
-    """Small factors first: they join without an exchange while rows are still narrow."""
+def plan_mttkrp(tensor: SparseTensor, factors: dict[str, Factor], mode: str, layout: str = "auto", mode_order: str | tuple[str, ...] = "auto", eager: bool | str = False, broadcast_bytes: int = BROADCAST_BYTES) -> MttkrpPlan:
+    """Small factors first: they join without an exchange while rows are still narrow. ``eager="auto"`` looks whether it pays."""
     others = tensor.others(mode)
     order = tuple(sorted(others, key=lambda m: factors[m].bytes())) if mode_order == "auto" else tuple(mode_order)
     if set(order) != set(others):
         raise ValueError(f"mode order {order} must hold each of {others}")
     rank = factors[order[0]].rank
     chosen = ("wide" if rank <= WIDE_RANK else "arrow") if layout == "auto" else layout
+    eager = worth_eager(tensor, mode, order[0]) if eager == "auto" else eager
     return MttkrpPlan(mode, order, frozenset(m for m in order if factors[m].bytes() <= broadcast_bytes), chosen, eager)
 
 

@@ -12,7 +12,7 @@ from coupled_spark.operators.als import coupled_als
 from coupled_spark.operators.gram import gram_frame
 from coupled_spark.plans import sqlapi
 from coupled_spark.queries.relational import TOKENS
-from coupled_spark.queries.tensor import MONTH, T1, T1_MODES, T2B, T3, YCC, f_, mttkrp_sql, problem_cn, starts, t1, t2b, t3, update_sql
+from coupled_spark.queries.tensor import MONTH, T1, T1_MODES, T2B, T3, YCC, f_, mttkrp_sql, starts, t1, t2b, t3, update_sql
 from coupled_spark.sources import ingest
 from coupled_spark.sources.ingest import table
 from coupled_spark.streaming import stream
@@ -225,10 +225,21 @@ query("q_disc_reviews")(lambda spark, d: _concepts(spark, reviews(spark, d), {"p
 
 @query("q_temporal_profile")
 def temporal_profile(spark, d):
-    fit = coupled_als(problem_cn(spark, d), 2, max_iter=SWEEPS)
+    """Of the fit with links among customers and categories of parts."""
+    fit = coupled_als(reviews(spark, d), 2, max_iter=SWEEPS)
     return discover.temporal_profile(fit.factors.tensor["month"])
 
 
+@query("q_coupled_vs_plain")
+def coupled_vs_plain(spark, d):
+    """Linked share of the first customers of each concept, of fits with and without side matrices from one start."""
+    p, out = reviews(spark, d), []
+    for name, problem in (("coupled", p), ("plain", CoupledProblem(p.tensor))):
+        users = coupled_als(problem, 3, max_iter=SWEEPS).factors.tensor["customer"]
+        out.append(discover.linked_share(users, p.sides["customer"][0], 20).select(F.lit(name).alias("fit"), "*"))
+    return out[0].unionByName(out[1])
+
+
 @query("q_extra_events_input", f"WITH {T3} SELECT * FROM t3")
 def extra_events_input(spark, d):
     return t3(spark, d).df
@@ -240,6 +251,16 @@ def extra_events(spark, d):
     return coupled_als(CoupledProblem(t3(spark, d), {"user": [users]}), 3, max_iter=SWEEPS).history_frame(spark)
 
 
+@query("q_extra_events_keys_input", f"WITH {T3.split(', t3 AS')[0]} SELECT user_id AS \"user\", idx AS type, CAST(date_diff('day', DATE '2024-01-01', CAST(ts AS DATE)) AS BIGINT) AS day, CAST(regexp_extract(props, '[0-9]+') AS BIGINT) AS k, CAST(count(*) AS DOUBLE) AS val FROM events JOIN etype ON event_type = key GROUP BY ALL")
+def extra_events_keys_input(spark, d):
+    return ingest.user_type_day_key(spark, d).df
+
+
+@query("q_extra_events_keys")
+def extra_events_keys(spark, d):
+    return coupled_als(CoupledProblem(ingest.user_type_day_key(spark, d)), 3, max_iter=SWEEPS).history_frame(spark)
+
+
 def _token_tensor(rows: DataFrame, modes: tuple[str, ...]) -> SparseTensor:
     """``modes`` of a table with a text: token ids come from the dictionary of all tokens."""
     spread = rows.withColumn("token", F.explode(F.split(F.lower("text"), "[^a-z0-9]+"))).filter("token <> ''")

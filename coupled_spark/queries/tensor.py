@@ -14,14 +14,16 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from coupled_spark.functions.start import SIDE_SLOT, dyadic, dyadic_sql, hash_factor, start
-from coupled_spark.model import CoupledProblem, Factor, SparseTensor
+from coupled_spark.model import CoupledProblem, Factor, FactorSet, SparseTensor
 from coupled_spark.operators import algebra, baselines, discover
-from coupled_spark.operators.als import coupled_als, cp_als
+from coupled_spark.operators.als import coupled_als, cp_als, sweep
 from coupled_spark.operators.gram import gram, gram_frame, hadamard_grams, pinv_small
-from coupled_spark.operators.mttkrp import mttkrp
+from coupled_spark.operators.mttkrp import mttkrp, running_rows
 from coupled_spark.operators.update import all_grams, objective, side_product, update_matrix_factor, update_tensor_factor
 from coupled_spark.plans import cost
+from coupled_spark.plans.planner import plan_mttkrp
 from coupled_spark.sources import ingest
+from coupled_spark.sources.store import stored
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -226,6 +228,7 @@ def q22(spark, d):
     return reduce(DataFrame.unionByName, pairs).agg(F.count("*").alias("differing"))
 
 
+query("q22b_mttkrp_rank80", f"WITH {T1} {mttkrp_sql('t1', T1_MODES, 'customer', 80)}")(lambda spark, d: mttkrp(t1(spark, d), starts(t1(spark, d), 80), "customer").df)
 query("q23_mttkrp_eager", f"WITH {T1} {mttkrp_sql('t1', T1_MODES, 'customer', 3)}")(lambda spark, d: mttkrp(t1(spark, d), starts(t1(spark, d), 3), "customer", eager=True).df)
 
 for _n in (4, 5, 6):
@@ -342,13 +345,43 @@ def q35(spark, d):
     return spark.createDataFrame([(k, round(v, 3), round(v**0.5, 3)) for k, v in losses.items()], "part string, squared double, norm double")
 
 
-@query("q36_als_one_sweep")
+def sweep_sql() -> str:
+    """A whole sweep of rank 2, update after update: every factor, its Gram matrix and the next one's products from it."""
+    steps, table_of = [], {"customer": "s0", "part": "s1", "month": "s2", "nation": "sn"}
+    sizes = {"customer": N_CUST, "part": N_PART, "month": "83", "nation": "25"}
+    for (mode, name), slot in zip(table_of.items(), (0, 1, 2, SIDE_SLOT), strict=True):
+        steps.append(f"{name} AS (SELECT range AS idx, {f_(slot, 0, 'range')} AS f0, {f_(slot, 1, 'range')} AS f1 FROM range({sizes[mode]}))")
+
+    def grams(name: str) -> str:
+        return f"g_{name} AS (SELECT sum(f0 * f0) AS a, sum(f0 * f1) AS b, sum(f1 * f1) AS c FROM {name})"
+
+    steps += [grams(x) for x in table_of.values()]
+    for k, mode in enumerate(T1_MODES):
+        p, q = (table_of[m] for m in T1_MODES if m != mode)
+        pm, qm = (m for m in T1_MODES if m != mode)
+        side = k == 0
+        plus = {c: f" + n.{c}" if side else "" for c in "abc"}
+        steps.append(f"v{k} AS (SELECT " + ", ".join(f"p.{c} * q.{c}{plus[c]} AS {c}" for c in "abc") + f" FROM g_{p} p, g_{q} q{', g_sn n' if side else ''})")
+        rows = f"SELECT t.{mode} AS idx, val * p.f0 * q.f0 AS f0, val * p.f1 * q.f1 AS f1 FROM t1 t JOIN {p} p ON p.idx = t.{pm} JOIN {q} q ON q.idx = t.{qm} UNION ALL SELECT range, 0, 0 FROM range({sizes[mode]})"
+        rows += " UNION ALL SELECT i, val * sn.f0, val * sn.f1 FROM ycn JOIN sn ON sn.idx = j" if side else ""
+        steps.append(f"m{k} AS (SELECT idx, sum(f0) AS m0, sum(f1) AS m1 FROM ({rows}) GROUP BY idx)")
+        steps.append(f"a{k} AS (SELECT idx, (m0 * c - m1 * b) / (a * c - b * b) AS f0, (m1 * a - m0 * b) / (a * c - b * b) AS f1 FROM m{k}, v{k})")
+        table_of[mode] = f"a{k}"
+        steps.append(grams(f"a{k}"))
+    steps.append("mn AS (SELECT idx, sum(f0) AS m0, sum(f1) AS m1 FROM (SELECT j AS idx, val * x.f0 AS f0, val * x.f1 AS f1 FROM ycn JOIN a0 x ON x.idx = i UNION ALL SELECT range, 0, 0 FROM range(25)) GROUP BY idx)")
+    steps.append("an AS (SELECT idx, (m0 * c - m1 * b) / (a * c - b * b) AS f0, (m1 * a - m0 * b) / (a * c - b * b) AS f1 FROM mn, g_a0)")
+    out = " UNION ALL ".join(f"SELECT '{m}' AS factor, idx, {r}::INT AS r, round(f{r}, 4) + 0.0 AS val FROM {x}" for m, x in (("customer", "a0"), ("part", "a1"), ("month", "a2"), ("nation", "an")) for r in range(2))
+    return f"WITH {T1}, {YCN}, {', '.join(steps)} {out}"
+
+
+@query("q36_als_one_sweep", sweep_sql())
 def q36(spark, d):
     p = problem_cn(spark, d)
-    fit = coupled_als(p, 2, max_iter=1)
-    parts = [f.as_long().select(F.lit(m).alias("factor"), "idx", "r", F.round("val", 4).alias("val")) for m, f in fit.factors.tensor.items()]
-    parts.append(fit.factors.side["customer", 0].as_long().select(F.lit("nation").alias("factor"), "idx", "r", F.round("val", 4).alias("val")))
-    return reduce(DataFrame.unionByName, parts)
+    factors = start(p, 2)
+    factors = FactorSet(dict(factors.tensor), dict(factors.side))
+    sweep(stored(p), factors, all_grams(factors))
+    named = [*factors.tensor.items(), ("nation", factors.side["customer", 0])]
+    return reduce(DataFrame.unionByName, [f.as_long().select(F.lit(m).alias("factor"), "idx", "r", (F.round("val", 4) + 0.0).alias("val")) for m, f in named])
 
 
 query("q37_als_fit_history")(lambda spark, d: coupled_als(problem_cn(spark, d), 3, max_iter=5).history_frame(spark))
@@ -397,7 +430,7 @@ def q43(spark, d):
     return discover.temporal_profile(hash_factor(spark, 83, 3, 2)).select("r", "idx", F.round("score", 6).alias("score"))
 
 
-@query("q43b_seasonality")
+@query("q43b_seasonality", f"WITH long AS ({' UNION ALL '.join(f'SELECT {r} AS r, range AS idx, {f_(2, r, "range")} AS val FROM range(83)' for r in range(3))}), score AS (SELECT r, idx, val / max(val) OVER (PARTITION BY r) AS score FROM long), months AS (SELECT r, idx % 12 AS month, avg(score) AS score FROM score GROUP BY ALL) SELECT r::INT AS r, round(max(score) / avg(score), 6) AS peak_to_mean FROM months GROUP BY r")
 def q43b(spark, d):
     return discover.seasonality(discover.temporal_profile(hash_factor(spark, 83, 3, 2))).select("r", F.round("peak_to_mean", 6).alias("peak_to_mean"))
 
@@ -487,3 +520,20 @@ def q53(spark, d):
 def q54(spark, d):
     t, y = t1(spark, d), ingest.customer_nation(spark, d)
     return algebra.hconcat(algebra.matricize(t, "customer"), y.df.select(F.col("i").alias("row"), F.col("j").alias("col"), "val"), t.length("part") * 83)
+
+
+ORDER_MODES = ("customer", "part", "month", "supplier", "priority", "flag")
+
+
+@query("q_bench_intermediate", f"WITH {HIGH} " + " UNION ALL ".join(f"SELECT '{m}' AS method, {n}::INT AS n_modes, {k} * count(*)::BIGINT AS live_values FROM (SELECT DISTINCT {', '.join(ORDER_MODES[:n])} FROM t6)" for n in (3, 4, 5, 6) for m, k in (("reuse", 2), ("independent", 2 * (n - 1)))))
+def q_bench_intermediate(spark, d):
+    """Counted, not by formula: values between the products of one customer update at rank 2, by method and order."""
+    out = []
+    for n in (3, 4, 5, 6):
+        t = ingest.higher_order(spark, d, n)
+        f = starts(t, 2)
+        reuse = running_rows(t, f, plan_mttkrp(t, f, "customer")).select(F.array("f0", "f1").alias("v"))
+        apart = reduce(DataFrame.unionByName, [algebra.expand(t, m, f[m]).df.select(F.array("val").alias("v")) for m in t.others("customer")])
+        for method, rows in (("reuse", reuse), ("independent", apart)):
+            out.append(rows.agg(F.sum(F.size("v")).cast("long").alias("live_values")).select(F.lit(method).alias("method"), F.lit(n).alias("n_modes"), "live_values"))
+    return reduce(DataFrame.unionByName, out)

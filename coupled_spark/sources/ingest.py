@@ -90,6 +90,14 @@ def user_type_day(spark: SparkSession, sf_dir: str) -> SparseTensor:
     return SparseTensor.from_frame(rows, ("user", "type", "day"), "one", lengths={"user": table(spark, sf_dir, "customer").count(), "type": 5, "day": 30})
 
 
+def user_type_day_key(spark: SparkSession, sf_dir: str) -> SparseTensor:
+    """As ``user_type_day``, with the number in the event's JSON as a fourth mode."""
+    events = table(spark, sf_dir, "events")
+    kinds = F.broadcast(dictionary(events, "event_type"))
+    rows = events.join(kinds, F.col("event_type") == F.col("key")).select(F.col("user_id").alias("user"), F.col("idx").alias("type"), F.datediff(F.col("ts").cast("date"), F.lit("2024-01-01").cast("date")).cast("long").alias("day"), F.get_json_object("props", "$.k").cast("long").alias("k"), F.lit(1.0).alias("one"))
+    return SparseTensor.from_frame(rows, ("user", "type", "day", "k"), "one", lengths={"user": table(spark, sf_dir, "customer").count(), "type": 5, "day": 30, "k": 100})
+
+
 def higher_order(spark: SparkSession, sf_dir: str, order: int) -> SparseTensor:
     """Customer, part, month, then supplier, order priority and return flag for orders 4 to 6."""
     line, orders = table(spark, sf_dir, "lineitem"), table(spark, sf_dir, "orders")

@@ -29,6 +29,8 @@ from coupled_spark.sources.store import stored
 from coupled_spark.sources.synth import random_problem
 
 RANK = 10
+#: Seconds after which a run counts as out of time.
+LIMIT_S = float(os.environ.get("SWEEP_LIMIT_S", 600))
 
 
 def one_sweep(problem: CoupledProblem, rank: int = RANK, strategy: str = "reuse", gram_strategy: str = "auto") -> int:
@@ -58,7 +60,7 @@ def sweep_length(spark: SparkSession, lengths: Iterable[int] = (1_000, 10_000, 1
     out = []
     for n in lengths:
         p = stored(random_problem(spark, n))
-        out += [timed("length", m, n, run) for m, run in methods(p).items()]
+        out += [timed("length", m, n, run, LIMIT_S, spark) for m, run in methods(p).items()]
     return out
 
 
@@ -69,13 +71,14 @@ def sweep_density(spark: SparkSession, sf_dir: str, percents: Iterable[int] = (1
         keep = F.pmod(F.col("customer") * 31 + F.col("part") * 7 + F.col("month"), F.lit(100)) < p
         thin = SideMatrix(side.df.filter(F.pmod(F.col("i") * 31 + F.col("j") * 7, F.lit(100)) < p), side.n_columns)
         problem = stored(CoupledProblem(whole.with_rows(whole.df.filter(keep)), {"customer": [thin]}))
-        out += [timed("density", m, p, run) for m, run in methods(problem).items()]
-    return out
+        out += [timed("density", m, p, run, LIMIT_S, spark) for m, run in methods(problem).items()]
+    dense = stored(CoupledProblem(ingest.type_nation_month(spark, sf_dir)))  # nearly every cell has a value
+    return out + [timed("dense end", m, dense.tensor.density(), run, LIMIT_S, spark) for m, run in methods(dense).items()]
 
 
 def sweep_rank(spark: SparkSession, sf_dir: str, ranks: Iterable[int] = (10, 20, 40, 80, 160)) -> list[RunRecord]:
     p = stored(CoupledProblem(ingest.customer_part_month(spark, sf_dir), {"customer": [ingest.customer_nation(spark, sf_dir)]}))
-    return [timed("rank", m, r, run) for r in ranks for m, run in methods(p, r).items()]
+    return [timed("rank", m, r, run, LIMIT_S, spark) for r in ranks for m, run in methods(p, r).items()]
 
 
 def sweep_order(spark: SparkSession, sf_dir: str, orders: Iterable[int] = (3, 4, 5, 6), max_strata: int = 64) -> list[RunRecord]:
@@ -84,8 +87,8 @@ def sweep_order(spark: SparkSession, sf_dir: str, orders: Iterable[int] = (3, 4,
     for n in orders:
         tensor = ingest.customer_part_month(spark, sf_dir) if n == 3 else ingest.higher_order(spark, sf_dir, n)
         p = stored(CoupledProblem(tensor))
-        out.append(timed("order", "reuse", n, lambda p=p: one_sweep(p)))
-        out.append(timed("order", "block_sgd", n, lambda p=p: len(block_sgd(p, RANK, blocks=4, epochs=1, max_strata=max_strata)[1])))
+        out.append(timed("order", "reuse", n, lambda p=p: one_sweep(p), LIMIT_S, spark))
+        out.append(timed("order", "block_sgd", n, lambda p=p: len(block_sgd(p, RANK, blocks=4, epochs=1, max_strata=max_strata)[1]), LIMIT_S, spark))
     return out
 
 

@@ -3,7 +3,7 @@ import pytest
 from helpers import dense, dense_factor, factor_of, tensor_of
 
 from coupled_spark.model import CoupledProblem, FactorSet, SideMatrix
-from coupled_spark.operators.als import canonical, coupled_als, cp_als, factor_match, fit_share, should_stop, to_numpy
+from coupled_spark.operators.als import canonical, coupled_als, cp_als, factor_match, fit_share, rmse, should_stop, to_numpy
 from coupled_spark.operators.baselines import block_sgd, block_strata, gradient_frames, gradient_opt, n_strata
 from coupled_spark.operators.update import all_grams, objective, update_matrix_factor, update_tensor_factor
 from coupled_spark.sources.store import load_factors, save_factors
@@ -36,7 +36,7 @@ def test_single_updates_match_numpy_and_never_raise_the_loss(spark):
         v = (f[others[0]].T @ f[others[0]]) * (f[others[1]].T @ f[others[1]])
         if n == 0:
             m, v = m + y @ b, v + b.T @ b
-        for order in ("sparse_first", "dense_first"):
+        for order in ("sparse_first", "dense_first", "auto"):
             assert np.allclose(dense_factor(update_tensor_factor(problem, fs, f"m{n}", order=order)), m @ np.linalg.pinv(v))
         f[n] = m @ np.linalg.pinv(v)
         fs.tensor[f"m{n}"] = factor_of(spark, f[n])
@@ -55,6 +55,8 @@ def test_coupled_fit_recovers_planted_factors(spark):
     assert all(b <= a * (1 + 1e-9) for a, b in zip(losses, losses[1:], strict=False))
     assert fit_share(problem, fit.history[-1]) > 0.95
     assert factor_match([to_numpy(fit.factors.tensor[m]) for m in problem.tensor.modes], true) > 0.8
+    cells = np.prod([problem.tensor.length(m) for m in problem.tensor.modes])
+    assert rmse(problem, fit.history[-1]) == pytest.approx((max(fit.history[-1]["tensor"], 0) / cells) ** 0.5)
     unit, weights = canonical(fit.factors)
     assert np.allclose(dense_factor(unit.tensor["m0"]) @ dense_factor(unit.side["m0", 0]).T, dense_factor(fit.factors.tensor["m0"]) @ dense_factor(fit.factors.side["m0", 0]).T)
     assert len(weights) == 2
@@ -76,6 +78,22 @@ def test_plain_fit_is_the_coupled_fit_without_sides(spark):
         assert cp_als(t, 2, max_iter=1, tol=0, strategy=strategy, gram_strategy="per_row").history[-1]["total"] == pytest.approx(cp_als(t, 2, max_iter=1, tol=0).history[-1]["total"])
 
 
+def test_a_fit_reads_its_tensor_once(spark):
+    """What makes the tensor is run when it is stored, not in every update and loss."""
+    seen = spark.sparkContext.accumulator(0)
+
+    def count(batches):
+        for b in batches:
+            seen.add(b.num_rows)
+            yield b
+
+    cube = rng.random((4, 3, 2))
+    t = tensor_of(spark, cube)
+    made = t.with_rows(t.df.mapInArrow(count, t.df.schema))
+    coupled_als(CoupledProblem(made), 2, max_iter=2, tol=0)
+    assert seen.value == 24
+
+
 def test_stop_rules():
     assert should_stop([5.0], 1e-3, 0)
     assert not should_stop([5.0], 1e-3, 1)

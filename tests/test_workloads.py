@@ -4,6 +4,7 @@ import pytest
 
 from coupled_spark import workloads
 from coupled_spark.model import CoupledProblem
+from coupled_spark.plans.cost import timed
 from coupled_spark.sources import ingest
 from coupled_spark.sources.random_source import RandomTensorSource
 from coupled_spark.sources.store import load_tensor, save_bucketed, save_tensor
@@ -45,6 +46,27 @@ def test_out_of_memory_and_refusals_are_recorded(spark):
     assert run
 
 
+def test_time_and_memory_that_run_out_are_statuses(spark):
+    import time
+
+    def endless():
+        while True:
+            spark.range(1 << 40).selectExpr("sum(id % 7)").collect()
+
+    began = time.perf_counter()
+    assert timed("w", "endless", 1, endless, 2.0, spark).status == "o.o.t." and time.perf_counter() - began < 60
+
+    def full():
+        raise RuntimeError("java.lang.OutOfMemoryError: Java heap space")
+
+    def broken():
+        raise RuntimeError("something else")
+
+    assert timed("w", "full", 1, full).status == "o.o.m." and timed("w", "fine", 1, lambda: 3, 60, spark).rows == 3
+    with pytest.raises(RuntimeError, match="something else"):
+        timed("w", "broken", 1, broken)
+
+
 def test_tensor_stores(spark, tmp_path):
     t = random_problem(spark, 40, 200).tensor
     save_tensor(t, str(tmp_path / "t"), partition_by="m2")
