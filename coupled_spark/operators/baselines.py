@@ -43,25 +43,47 @@ def block_strata(tensor: SparseTensor, blocks: int) -> DataFrame:
     return tensor.df.select(*tensor.modes, "val", first.alias("block"), stratum.alias("stratum"))
 
 
+def independent_batches(own: np.ndarray) -> list[np.ndarray]:
+    """Cells (rows of factor row numbers) in batches in which no factor row stands twice.
+
+    A cell comes one batch after the last cell that shares a row with it, so batches in
+    turn give what the cells in turn give.
+    """
+    last, level = [0] * (int(own.max(initial=-1)) + 1), np.empty(len(own), dtype=np.int64)
+    for k, cell in enumerate(own.tolist()):
+        level[k] = now = 1 + max(map(last.__getitem__, cell))
+        for i in cell:
+            last[i] = now
+    order = np.argsort(level, kind="stable")
+    return np.split(order, np.flatnonzero(np.diff(level[order])) + 1) if len(order) else []
+
+
+def descend(values: np.ndarray, own: np.ndarray, val: np.ndarray, step: float) -> None:
+    """One step a cell on the factor rows ``own`` of ``values``, in place."""
+    for batch in independent_batches(own):
+        x = values[own[batch]]  # cell, mode, rank
+        gap = val[batch] - x.prod(axis=1).sum(axis=1)
+        others = np.stack([np.delete(x, k, axis=1).prod(axis=1) for k in range(x.shape[1])], axis=1)
+        scale = 1.0 + (others**2).sum(axis=(1, 2))  # a step that no large row can overshoot
+        values[own[batch]] += (step * gap / scale)[:, None, None] * others
+
+
 def _sgd(order: int, rank: int, step: float):
     """Descent over the cells of one block and the side cells beside it, on local factor rows."""
 
     def run(cells: pd.DataFrame, rows: pd.DataFrame) -> pd.DataFrame:
         values = np.stack(rows["vec"].to_numpy()) if len(rows) else np.zeros((0, rank))
-        place = {key: k for k, key in enumerate(zip(rows["part"], rows["idx"], strict=True))}
-        for kind in (0, 1):
+        part, idx = rows["part"].to_numpy(), rows["idx"].to_numpy()
+        for kind, parts in enumerate([[*range(order)], [0, order]]):
             mine = cells[cells["kind"] == kind]
-            for at, v in zip(mine["at"], mine["val"], strict=True):
-                parts = range(order) if kind == 0 else (0, order)
-                own = [place[p, i] for p, i in zip(parts, at, strict=False) if (p, i) in place]
-                if len(own) != len(parts):
-                    continue
-                x = values[own]
-                gap = v - x.prod(axis=0).sum()
-                others = [np.delete(x, k, axis=0).prod(axis=0) for k in range(len(own))]
-                scale = 1.0 + sum(float((o * o).sum()) for o in others)  # a step that no large row can overshoot
-                for k, o in zip(own, others, strict=True):
-                    values[k] += step * gap * o / scale
+            if not len(mine):
+                continue
+            at, own = np.stack(mine["at"].to_numpy()), np.empty((len(mine), len(parts)), dtype=np.int64)
+            for k, p in enumerate(parts):
+                here = np.flatnonzero(part == p)
+                own[:, k] = pd.Series(here, index=idx[here]).reindex(at[:, k], fill_value=-1)
+            known = (own >= 0).all(axis=1)
+            descend(values, own[known], mine["val"].to_numpy()[known], step)
         return pd.DataFrame({"part": rows["part"], "idx": rows["idx"], "vec": list(values)})
 
     return run

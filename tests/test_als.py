@@ -4,7 +4,7 @@ from helpers import dense, dense_factor, factor_of, tensor_of
 
 from coupled_spark.model import CoupledProblem, FactorSet, SideMatrix
 from coupled_spark.operators.als import canonical, coupled_als, cp_als, factor_match, fit_share, rmse, should_stop, to_numpy
-from coupled_spark.operators.baselines import block_sgd, block_strata, gradient_frames, gradient_opt, n_strata
+from coupled_spark.operators.baselines import block_sgd, block_strata, descend, gradient_frames, gradient_opt, independent_batches, n_strata
 from coupled_spark.operators.update import all_grams, objective, update_matrix_factor, update_tensor_factor
 from coupled_spark.sources.store import load_factors, save_factors
 from coupled_spark.sources.synth import planted, random_problem
@@ -140,6 +140,25 @@ def test_block_descent(spark):
         block_sgd(CoupledProblem(cube4.tensor), 2, blocks=10)
 
 
+def test_batches_of_cells_give_what_cells_in_turn_give():
+    own = np.stack([rng.integers(0, 6, 80), rng.integers(6, 10, 80), rng.integers(10, 12, 80)], axis=1)
+    val, got = rng.random(80), rng.random((12, 3))
+    want = got.copy()
+    for cell, v in zip(own, val, strict=True):
+        x = want[cell]
+        others = [np.delete(x, k, axis=0).prod(axis=0) for k in range(3)]
+        scale = 1 + sum((o * o).sum() for o in others)
+        for k, o in zip(cell, others, strict=True):
+            want[k] += 0.5 * (v - x.prod(axis=0).sum()) * o / scale
+    batches = independent_batches(own)
+    assert sorted(np.concatenate(batches)) == list(range(80)) and len(batches) < 80
+    assert all(len(np.unique(own[b])) == own[b].size for b in batches)
+    descend(got, own, val, 0.5)
+    assert np.allclose(got, want)
+    descend(got, own[:0], val[:0], 0.5)
+    assert np.allclose(got, want) and independent_batches(own[:0]) == []
+
+
 def test_gradients_against_differences(spark):
     cube, y, problem = small(spark)
     f, b = [rng.random((n, 2)) for n in cube.shape], rng.random((4, 2))
