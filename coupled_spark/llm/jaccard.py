@@ -47,7 +47,7 @@ from coupled_spark.llm.shingles import set_digest, shingle_sets
 
 
 #: Bytes of text whose shingles are made at once.
-_SLICE = 500_000
+_SLICE = 250_000
 
 
 def shown(n: int, percent: int) -> int:

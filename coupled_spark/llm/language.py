@@ -262,6 +262,8 @@ def log_probabilities(counted: DataFrame, wanted: DataFrame, languages: list[str
     return lower.groupBy(F.col("k").alias("gram")).agg(F.array(*[F.max(F.when(F.col("li") == j, F.log("p"))).cast("float") for j in range(len(languages))]).alias("logp"))
 
 
+#: Bytes of text that are scored at once.
+_SCORED_BYTES = 1 << 19
 _SCORED = "doc_id long, best string, entropy double, margin double, n_symbols long"
 
 
@@ -278,7 +280,7 @@ def score_texts(df: DataFrame, models: LanguageModels, id_col: str, text_col: st
 
     def make():
         def step(batch):
-            for part in slices(batch, text_col):
+            for part in slices(batch, text_col, _SCORED_BYTES):
                 h, size, letters = models.entropies(texts(part, text_col))
                 yield _scored(part.column(0), h, size, letters, models.languages)
 
@@ -292,7 +294,7 @@ def _sums(rows: DataFrame, keys: np.ndarray, logp: np.ndarray, order: int, first
 
     def make():
         def step(batch):
-            for part in slices(batch, "text"):
+            for part in slices(batch, "text", _SCORED_BYTES):
                 symbol, owner = symbols(texts(part, "text"), order)
                 real = symbol != START
                 gram, owner, letter = grams(symbol, order)[real], owner[real], symbol[real] != BOUND

@@ -14,7 +14,7 @@ the list of phrases of every document.
 Order. A phrase that the parse holds twice repeats whole: all its windows go, by
 counts alone. For the rest, phrases of one trigger are brought together, and the
 suffixes of these dictionary phrases are sorted to ``length`` bytes by doubling
-ranks (suffix arrays in numpy, about half a MB of phrases at a time). As a window never
+ranks (suffix arrays in numpy, about a quarter of a MB of phrases at a time). As a window never
 leaves its phrase, the order of the parse can settle no tie: ties are settled in the
 dictionary and the parse adds how often each phrase stands in the corpus. Both
 together order all windows of the corpus to ``length`` bytes,
@@ -53,7 +53,7 @@ _BYTES = [_rng.integers(1, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.ui
 _BASES = (0xD1342543DE82EF95, 0xAF251AF3B0F025B5)
 _PLACE = np.uint64((1 << 34) - 1)  # place of a gram within a slice, below its hash
 #: Bytes of text that are parsed, or of phrases that are sorted, at once.
-_SLICE = 500_000
+_SLICE = 250_000
 _tables: dict[int, list[np.ndarray]] = {}
 
 
