@@ -337,24 +337,33 @@ def keep_characters(data: bytes, spans: list[tuple[int, int]]) -> str:
     return keep_bytes(data, inner).decode("utf-8")
 
 
-def with_spans(docs: DataFrame, length: int = 400, gram: int = 32, max_phrases: int = 8_000) -> DataFrame:
-    """``id, data, ranges`` of every row of ``docs`` (id, data, and any further columns)."""
+def spans_found(docs: DataFrame, length: int = 400, gram: int = 32, max_phrases: int = 8_000) -> DataFrame:
+    """``range_id, ranges`` of the identifiers in ``docs`` (id, data) that lose something."""
 
     def ranges() -> DataFrame:
-        found = repeated_ranges(docs.select("id", "data").filter("id is not null"), length, gram, max_phrases)
+        found = repeated_ranges(docs.filter("id is not null"), length, gram, max_phrases)
         return found.distinct().groupBy(F.col("id").alias("range_id")).agg(F.collect_list(F.struct("from", "to")).alias("ranges"))
 
-    found = settle(ranges, "ranges")
-    # texts without a range stay where they are
-    tested = maybe_ids(docs, found.select(F.col("range_id").alias("id")), "id")
+    return settle(ranges, "ranges")
+
+
+def with_ranges(rows: DataFrame, found: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """``rows`` (id and others) that may lose something, with their ``ranges``, and those that surely do not.
+
+    The latter stay where they are.
+    """
+    tested = maybe_ids(rows, found.select(F.col("range_id").alias("id")), "id")
     none = F.array().cast("array<struct<from:bigint,to:bigint>>")
-    marked = tested.filter("__maybe").join(found, F.col("id") == F.col("range_id"), "left").select(*docs.columns, F.coalesce("ranges", none).alias("ranges"))
-    return marked.unionByName(tested.filter("not __maybe").select(*docs.columns, none.alias("ranges")))
+    near = tested.filter("__maybe").join(found, F.col("id") == F.col("range_id"), "left").select(*rows.columns, F.coalesce("ranges", none).alias("ranges"))
+    return near, tested.filter("not __maybe").select(*rows.columns)
 
 
 def remove_digests(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", *, length: int = 400, gram: int = 32, max_phrases: int = 8_000) -> DataFrame:
     """``doc_id, n_bytes, n_removed, n_spans, kept_sha256`` of every document."""
-    marked = with_spans(df.select(F.col(id_col).cast("long").alias("id"), utf8(F.col(text_col)).alias("data")), length, gram, max_phrases)
+    docs = df.select(F.col(id_col).cast("long").alias("id"), utf8(F.col(text_col)).alias("data"))
+    near, others = with_ranges(docs, spans_found(docs, length, gram, max_phrases))
+    none = F.array().cast("array<struct<from:bigint,to:bigint>>")
+    marked = near.unionByName(others.withColumn("ranges", none))
 
     def make():
         def step(batch):
@@ -373,17 +382,20 @@ def remove_digests(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", *, length: int = 400, gram: int = 32, max_phrases: int = 8_000) -> DataFrame:
     """``df`` with repeated substrings cut from its texts, at whole characters; null texts stay null."""
-    rows = df.select(F.col(id_col).cast("long").alias("id"), utf8(F.col(text_col)).alias("data"), F.struct(*plain(df.columns)).alias("row"))
-    marked = with_spans(rows, length, gram, max_phrases)
-
-    @F.pandas_udf("string")
-    def cut(data, ranges):
-        import pandas as pd
-
-        return pd.Series([keep_characters(d, merge_ranges(list(r))) if len(r) else d.decode("utf-8") for d, r in zip(data, ranges, strict=True)])
+    number, text = F.col(id_col).cast("long").alias("id"), F.col("row")[text_col]
+    found = spans_found(df.select(number, utf8(F.col(text_col)).alias("data")), length, gram, max_phrases)
+    near, others = with_ranges(df.select(number, F.struct(*plain(df.columns)).alias("row")), found)
+
+    # text by text, and without pandas: workers outlive the stage
+    @F.arrow_udf("string")
+    def cut(data: pa.Array, ranges: pa.Array) -> pa.Array:
+        out = pa.array((keep_characters(d.as_py(), merge_ranges(r.as_py())) for d, r in zip(data, ranges, strict=True)), pa.string())
+        give_back()
+        return out
 
-    text = F.when(F.col("row")[text_col].isNotNull(), cut("data", "ranges"))
-    return marked.select(*[text.alias(c) if c == text_col else F.col("row")[c].alias(c) for c in df.columns])
+    left = F.when(text.isNotNull(), cut(utf8(text), F.col("ranges")))
+    shorter = near.select(*[left.alias(c) if c == text_col else F.col("row")[c].alias(c) for c in df.columns])
+    return shorter.unionByName(others.select(*[F.col("row")[c].alias(c) for c in df.columns]))
 
 
 def op6_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
