@@ -20,7 +20,8 @@ pivot's cell and, at a boundary, to each whose distance exceeds the nearest by a
 twice the radius. Cells are joined in the same way, recursively, until they are small
 or dense (all of them near all pivots). There each member left over is a pivot in
 turn and meets only members inside its triangle-inequality window, |d(x,p) - d(y,p)| <=
-radius, of a fitting size and not yet in its component. A region of more than
+radius, of a fitting size, not yet in its component and not proved too far by their
+parity signatures. A region of more than
 ``max_region`` members is split into cells by tasks of their own, cells that are still
 large again with fresh pivots; where boundaries would copy too much, the
 region is dense: its blocks are joined one by one around shared pivots, and what
@@ -186,6 +187,27 @@ class Region:
         self.tokens = np.concatenate(self.sets)
         known: dict[int, int] = {}
         self.group = np.array([known.setdefault(labels[i], k) for k, i in enumerate(order)])
+        self.bits: np.ndarray | None = None
+
+    def signatures(self) -> np.ndarray:
+        """Parity signatures of one width for all members, about four bits a shingle of the median set."""
+        cells = 1 << max(6, int(4 * np.median(self.size)).bit_length())
+        out = np.zeros((len(self.sets), cells // 64), dtype=np.uint64)
+        each = max(1, (1 << 20) // cells)
+        for lo in range(0, len(self.sets), each):
+            n = min(each, len(self.sets) - lo)
+            flat = self.tokens[self.bounds[lo] : self.bounds[lo + n]] & np.uint64(cells - 1)
+            rows = np.repeat(np.arange(n), self.size[lo : lo + n])
+            odd = np.bincount(rows * cells + flat.astype(np.int64), minlength=n * cells) & 1
+            out[lo : lo + n] = np.packbits(odd.astype(np.uint8).reshape(n, cells), axis=1, bitorder="little").view(np.uint64)
+        return out
+
+    def maybe_near(self, p: int, members: np.ndarray) -> np.ndarray:
+        """Those of ``members`` whose signatures do not prove them further from ``p`` than the radius."""
+        if self.bits is None:
+            self.bits = self.signatures()
+        apart = np.bitwise_count(self.bits[members] ^ self.bits[p]).sum(axis=1, dtype=np.int64)
+        return members[(100 + self.percent) * apart <= (100 - self.percent) * (self.size[members] + self.size[p])]
 
     def overlaps(self, p: int, members: np.ndarray) -> np.ndarray:
         mine = self.sets[p]
@@ -235,6 +257,8 @@ class Region:
             p = cell[i]
             fits = (100 * self.size[cell] >= self.percent * self.size[p]) & (100 * self.size[p] >= self.percent * self.size[cell])
             members = cell[fits & (np.abs(near - near[i]) <= self.radius) & (self.group[cell] != self.group[p])]
+            if len(members) > self.leaf:
+                members = self.maybe_near(p, members)
             if len(members):
                 self.meet(p, members)
         return []

@@ -111,6 +111,39 @@ def test_signatures_never_hide_a_link():
     assert shown(5, 80) == 2 and shown(0, 80) == 0 and shown(1, 80) == 1
 
 
+@pytest.mark.parametrize("size", [400, 30])
+def test_loose_members_of_a_dense_region_are_told_apart_by_signatures(size):
+    """Of edited copies that mostly do not link few pairs are measured, and no link is lost."""
+    rng = np.random.default_rng(5)
+    base, sets = rng.integers(0, 1 << 64, size, dtype=np.uint64), []
+    for _ in range(300):
+        m = int(rng.integers(0, size * 2 // 5))
+        sets.append(np.unique(np.concatenate([base[rng.permutation(size)[m:]], rng.integers(0, 1 << 64, m, dtype=np.uint64)])))
+    measured = 0
+
+    class Counted(Region):
+        def overlaps(self, p, members):
+            nonlocal measured
+            measured += len(members)
+            return super().overlaps(p, members)
+
+    ids = list(range(len(sets)))
+    region = Counted(ids, sets, ids, 80)
+    links = region.links()
+    root = ids[:]
+    for i in ids:
+        held = np.array([len(np.intersect1d(sets[i], s)) for s in sets])
+        for j in np.flatnonzero(100 * held >= 80 * (len(sets[i]) + np.array([len(s) for s in sets]) - held)):
+            a, b = root[i], root[j]
+            root = [min(a, b) if r in (a, b) else r for r in root]
+    found = ids[:]
+    for a, b in links:
+        x, y = found[a], found[b]
+        found = [min(x, y) if r in (x, y) else r for r in found]
+    assert found == root and 1 < len(set(root)) < len(ids)
+    assert measured < 0.2 * len(ids) ** 2
+
+
 def test_shingles_ignore_separators_and_neighbours():
     a, b = shingle_sets([b"one two three four five six", b"ONE\ttwo  three\nfour five six"], 5)
     assert (a == b).all() and len(a) == 2
