@@ -1,4 +1,5 @@
 import os
+import re
 
 import duckdb
 import pytest
@@ -59,3 +60,16 @@ def test_pivot_names_every_nation(spark, name):
     assert got == want
     cells = sum(v is not None for r in got for v in r[:-1]) if name == "q91_pivot" else len(got)
     assert cells == 6 * 25
+
+
+def test_self_join_meets_only_keys_that_are_near(spark, tmp_path):
+    """Keys of one nation and segment, negative, repeated and far ones among them: only neighbouring stretches meet."""
+    keys = [*range(-150, 4000, 3), 99, 100, 199, 200, 200, 10**15, 10**15 + 100, 10**15 + 101, None]
+    rows = [(k, None if k == 6 else 1, "A") for k in keys]
+    spark.createDataFrame(rows, "c_custkey long, c_nationkey int, c_mktsegment string").write.parquet(f"{tmp_path}/customer.parquet")
+    got = entry.queries()["q81_join_self"](spark, str(tmp_path))
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW customer AS SELECT * FROM read_parquet('{tmp_path}/customer.parquet/*.parquet')")
+    assert sorted(map(tuple, got.collect())) == sorted(con.sql(entry.oracle_sql()["q81_join_self"]).fetchall())
+    joins = re.findall(r"Join \[([^]]*)\]", got._jdf.queryExecution().executedPlan().toString())
+    assert any("stretch" in j for j in joins)
