@@ -32,7 +32,7 @@ def others(spark, tmp_path_factory):
     return write(spark, tmp_path_factory.mktemp("others"), 1)
 
 
-NAMES = ("q08_kron",)
+NAMES = ("q08_kron", "q09_khatri_rao",)
 
 
 @pytest.mark.parametrize("name", NAMES)
