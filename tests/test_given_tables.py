@@ -32,7 +32,7 @@ def others(spark, tmp_path_factory):
     return write(spark, tmp_path_factory.mktemp("others"), 1)
 
 
-NAMES = ("q08_kron", "q09_khatri_rao",)
+NAMES = ("q08_kron", "q09_khatri_rao", "q140_udf_scalar", "q141_pandas_udf", "q142_udaf_vecsum", "q143_udtf_rank_rows", "q144_map_in_arrow",)
 
 
 @pytest.mark.parametrize("name", NAMES)
