@@ -32,7 +32,7 @@ def others(spark, tmp_path_factory):
     return write(spark, tmp_path_factory.mktemp("others"), 1)
 
 
-NAMES = ("q08_kron", "q09_khatri_rao", "q140_udf_scalar", "q141_pandas_udf", "q142_udaf_vecsum", "q143_udtf_rank_rows", "q144_map_in_arrow", "q170_random_source",)
+NAMES = ("q08_kron", "q09_khatri_rao", "q140_udf_scalar", "q141_pandas_udf", "q142_udaf_vecsum", "q143_udtf_rank_rows", "q144_map_in_arrow", "q170_random_source", "q26_gram_partition", "q27_gram_per_row", "q28_gram_self_join", "q28b_gram_native")
 
 
 @pytest.mark.parametrize("name", NAMES)
